@@ -11,7 +11,8 @@ Documents whose shingle sets are equal are one node. Nodes that agree in a whole
 bucket every node meets the bucket's two leaders (least and greatest by a hash of bucket and node); links are
 checked exactly on the shingle sets. Then nodes outside a bucket's commonest component meet all of the
 bucket, so no pair of a bucket that could join two components stays untested, though a large group of
-near copies makes a number of pairs in proportion to its size.
+near copies makes a number of pairs in proportion to its size. Before these meet, shingles that only one
+node has bound the overlap it can have with any other, so variants too far from each other make no pairs.
 
 Defined cases: words are split at white space after lower-casing; a text of fewer than five words is one
 shingle; null texts, texts without a word and rows without an id are alone in their class; ids must be unique (rows repeated with
@@ -172,8 +173,15 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     label = components(links)
     named = stage(members.select("key", "tid", "n").join(label, members.tid == label.node, "left").select("key", "tid", "n", F.coalesce("label", "tid").alias("label")), "named")
     split = named.groupBy("key", "label").agg(F.count(F.lit(1)).alias("c")).groupBy("key").agg(F.max_by("label", "c").alias("most"), F.count(F.lit(1)).alias("labels")).where("labels > 1").drop("labels")
-    others = named.join(split, "key").where("label <> most").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"))
-    second = pair(named.join(others, "key").where("label <> olabel")).distinct().join(first, ["a", "b"], "left_anti")
+    open_ = stage(named.join(split, "key"), "open")
+    # A shingle that no other open node has is in no intersection; what is left bounds the overlap of any pair.
+    shingles = lists.join(open_.select("tid").distinct(), "tid", "left_semi").select("tid", F.explode("cells").alias("cell"))
+    alone = shingles.groupBy("cell").agg(F.count(F.lit(1)).alias("c"), F.min("tid").alias("tid")).where("c = 1").groupBy("tid").agg(F.count(F.lit(1)).alias("alone"))
+    bounded = stage(open_.join(alone, "tid", "left").withColumn("most_common", F.col("n") - F.coalesce("alone", F.lit(0))).drop("alone"), "bounded")
+    others = bounded.where("label <> most").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"), F.col("most_common").alias("omost"))
+    overlap = F.least("most_common", "omost")
+    second = bounded.join(others, "key").where((F.col("label") != F.col("olabel")) & (overlap >= similarity * (F.col("n") + F.col("m") - overlap)))
+    second = pair(second).distinct().join(first, ["a", "b"], "left_anti")
     links = stage(links.union(checked(second, lists, similarity)), "alllinks")
 
     label = components(links)
