@@ -1,9 +1,558 @@
-"""Registered queries of the graph engine."""
+"""The six workloads as plans, and the registered queries of the graph engine with their SQL."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from . import algebra as A
+from .algebra import ForEach, Iterate, Rows, let, pairs, scan, var
+from .functions import baselines, graphops
+from .operators import relational as R
+from .plans import census, lower, rewrite
+from .plans.lower import Lowering
+from .store import apply_changes, build_adjacency, from_chunked, stage, to_chunked, to_flat, to_nested
+from .tradegraph import TradeGraph, const, natural
+
+START = const("customer", 0)
+
+
+# ---- workloads
+
+
+def direct(start: int) -> A.Plan:
+    return scan("out.knows").select(f"k = {start}").project("v", "v")
+
+
+def within_two(start: int) -> A.Plan:
+    """Friends and friends of friends of the start, keyed by themselves."""
+    h1 = scan("out.knows").select(f"k = {start}")
+    h2 = scan("out.knows").semijoin(h1, ("k", "v"))
+    return h1.project("v", "v").union(h2.project("v", "v")).select(f"k <> {start}")
+
+
+def w1_named_within_three(start: int = START, segment: str = "MACHINERY", limit: int = 20) -> A.Plan:
+    links = scan("out.knows")
+    l1 = links.select(f"k = {start}").project("v", "v")
+    l2 = links.semijoin(l1, ("k", "v")).project("v", "v").select(f"k <> {start}").minus(l1, ("v", "v"))
+    l3 = links.semijoin(l2, ("k", "v")).project("v", "v").select(f"k <> {start}").minus(l1, ("v", "v")).minus(l2, ("v", "v"))
+    levels = l1.project("k", "1").union(l2.project("k", "2")).union(l3.project("k", "3"))
+    named = scan("attr.inv.customer.c_mktsegment").select(f"k = '{segment}'")
+    kept = levels.semijoin(named, ("k", "v"))
+    full = kept.equijoin(scan("attr.fwd.customer.c_name")).equijoin(scan("attr.fwd.customer.c_acctbal")).equijoin(scan("out.customer_in"))
+    nation = full.project("v4", "k", "v", "v2", "v3").equijoin(scan("attr.fwd.nation.n_name")).equijoin(scan("out.nation_in"))
+    region = nation.project("v6", "v", "v2", "v3", "v4", "v5", "k").equijoin(scan("attr.fwd.region.r_name"))
+    return region.project("v", "v2", "v3", "v4", "v5", "v7").sort("v", "v2", "k").limit(limit)
+
+
+def w2_recent_by_friends(start: int = START, before: str = "2000-01-01", limit: int = 20) -> A.Plan:
+    h1 = direct(start)
+    lines = scan("out.line_by").semijoin(h1, ("v", "k")).semijoin(scan("attr.fwd.line.shipdate").select(f"v < timestamp_ntz'{before}'"), ("k", "k"))
+    latest = lines.equijoin(scan("attr.fwd.line.shipdate")).equijoin(scan("out.line_of")).sort("v2 desc", "k").limit(limit)
+    by = latest.project("v", "k", "v2", "v3").equijoin(scan("attr.fwd.customer.c_name"))
+    return by.project("v3", "v", "k", "v2", "v4").equijoin(scan("attr.fwd.part.p_name")).project("v", "v2", "v4", "v5", "v3").sort("v4 desc", "k").limit(limit)
+
+
+def w3_two_places(start: int = START, x: int = 0, y: int = 24, lo: str = "1998-01-01", hi: str = "2001-01-01", limit: int = 20) -> A.Plan:
+    dated = scan("attr.fwd.line.orderdate").select(f"v >= timestamp_ntz'{lo}' and v < timestamp_ntz'{hi}'")
+    mine = scan("out.line_by").semijoin(var("h2"), ("v", "k")).semijoin(dated, ("k", "k"))
+
+    def place(nation: int) -> A.Plan:
+        there = scan("in.supplier_in").select(f"k = {const('nation', nation)}")
+        sold = scan("out.sold_in").semijoin(there, ("k", "v"))
+        return var("mine").semijoin(sold, ("k", "v")).swap().group(("k",), v="count(v)")
+
+    both = place(x).equijoin(place(y)).project("k", "v", "v2", "v + v2").sort("v3 desc", "k").limit(limit)
+    return let(both, h2=within_two(start), mine=mine)
+
+
+def w4_new_topics(start: int = START, lo: str = "2000-01-01", hi: str = "2001-01-01", limit: int = 20) -> A.Plan:
+    mine = scan("out.line_by").semijoin(direct(start), ("v", "k"))
+    when = scan("attr.fwd.line.orderdate")
+    during = var("mine").semijoin(when.select(f"v >= timestamp_ntz'{lo}' and v < timestamp_ntz'{hi}'"), ("k", "k"))
+    earlier = var("mine").semijoin(when.select(f"v < timestamp_ntz'{lo}'"), ("k", "k"))
+    part = lambda lines: scan("out.line_of").semijoin(lines, ("k", "k"))
+    new = part(during).minus(part(earlier), ("v", "v")).swap().group(("k",), v="count(v)")
+    return let(new.equijoin(scan("attr.fwd.part.p_name")).sort("v desc", "k").limit(limit), mine=mine)
+
+
+def w5_new_groups(start: int = START, after: str = "2000-01-01", joint: bool = True, limit: int = 20) -> A.Plan:
+    """joint: lines count only where their customer joined that supplier; else each side is tested by itself."""
+    joined = scan("attr.fwd.member_of.joined").select(f"v >= timestamp_ntz'{after}'")
+    edges = scan("tail.inv.member_of").semijoin(var("h2"), ("k", "k")).semijoin(joined, ("v", "k"))
+    groups = scan("head.fwd.member_of").semijoin(var("edges"), ("k", "v"))
+    lines = scan("out.line_by").semijoin(var("h2"), ("v", "k")).equijoin(scan("in.sold_in"))  # line -> customer, supplier
+    if joint:
+        members = var("edges").swap().equijoin(groups).project("k", "struct(v, v2)")
+        kept = lines.project("k", "v2", "struct(v, v2)").semijoin(members, ("v2", "v")).project("v", "k")
+    else:
+        kept = lines.semijoin(groups, ("v2", "v")).semijoin(var("edges"), ("v", "k")).project("v2", "k")
+    out = kept.group(("k",), v="count(v)").equijoin(scan("attr.fwd.supplier.s_name")).sort("v desc", "k").limit(limit)
+    return let(out, h2=within_two(start), edges=edges)
+
+
+def w6_co_topics(start: int = START, brand: str = "Brand#2", limit: int = 20) -> A.Plan:
+    placed = scan("out.placed").semijoin(within_two(start), ("k", "k"))
+    own = scan("attr.inv.part.p_brand").select(f"k = '{brand}'")
+    orders = scan("out.contains").semijoin(own, ("v", "v")).semijoin(placed, ("k", "v"))
+    others = scan("out.contains").semijoin(orders, ("k", "k")).minus(own, ("v", "v"))
+    counted = others.swap().equijoin(scan("attr.fwd.part.p_brand")).project("v2", "v").group(("k",), v="count(v)")
+    return counted.sort("v desc", "k").limit(limit)
+
+
+WORKLOADS = {"w1": w1_named_within_three, "w2": w2_recent_by_friends, "w3": w3_two_places, "w4": w4_new_topics, "w5": w5_new_groups, "w6": w6_co_topics}
+
+# ---- registered queries
+
+_found: dict = {}
+_sql: dict[str, str] = {}
+
+
+def q(sql: str | None = None, name: str | None = None):
+    """Register fn(graph) under its name, with DuckDB SQL."""
+
+    def keep(fn):
+        n = name or fn.__name__
+        _found[n] = lambda spark, sf_dir: fn(TradeGraph.of(spark, sf_dir))
+        if sql:
+            _sql[n] = sql
+        return fn
+
+    return keep
+
+
+def plain(df: DataFrame, /, **cols: str) -> DataFrame:
+    """Output columns; names that begin with # are object ids and come out as natural numbers."""
+    return df.select(*(natural(e[1:]).alias(n) if e.startswith("#") else F.expr(e).alias(n) for n, e in cols.items()))
+
+
+def plan_query(name: str, plan: A.Plan, sql: str | None, /, **cols: str) -> None:
+    q(sql, name)(lambda g: plain(Lowering(g)(plan), **cols))
+
+
+LINES = "lines as (select row_number() over (order by l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate) - 1 as n, l_orderkey as ord, o_custkey as cust, l_partkey as part, l_suppkey as supp, l_quantity as qty, l_shipdate as ship, o_orderdate as od from lineitem join orders on l_orderkey = o_orderkey)"
+KNOWS = f"{LINES}, bought as (select distinct part, date_trunc('month', ship) as month, cust from lines), knows as (select a.cust as k, b.cust as v, min(a.month) as since from bought a join bought b on a.part = b.part and a.month = b.month and a.cust <> b.cust group by 1, 2)"
+H1 = f"{KNOWS}, h1 as (select v as c from knows where k = 0)"
+H2 = f"{H1}, h2 as (select c from h1 union select v from knows join h1 on k = c where v <> 0)"
+LEVELS = f"with recursive {KNOWS}, walk(node, level) as (select 0::bigint, 0 union select v, level + 1 from walk join knows on node = k where level < 7), depth as (select node, min(level) as depth from walk group by node)"
+
+W_SQL = {
+    "w1": f"with {H1}, l2 as (select distinct v as c from knows join h1 on k = c where v <> 0 and v not in (select c from h1)), l3 as (select distinct v as c from knows join l2 on k = c where v <> 0 and v not in (select c from h1) and v not in (select c from l2)), l as (select c, 1 as d from h1 union all select c, 2 from l2 union all select c, 3 from l3) select c as customer, d as distance, c_name as name, c_acctbal as acctbal, n_name as nation, r_name as region from l join customer on c = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey where c_mktsegment = 'MACHINERY' order by d, c_name, c limit 20",
+    "w2": f"with {H1} select n as line, cust as customer, c_name as name, p_name as part, cast(ship as varchar) as shipdate from lines join h1 on cust = c join customer on cust = c_custkey join part on part = p_partkey where ship < timestamp '2000-01-01' order by ship desc, n limit 20",
+    "w3": f"with {H2}, s as (select cust, count(*) filter (where s_nationkey = (select min(s_nationkey) from supplier)) as cnt_x, count(*) filter (where s_nationkey = (select max(s_nationkey) from supplier)) as cnt_y from lines join supplier on supp = s_suppkey join h2 on cust = c where od >= timestamp '1998-01-01' and od < timestamp '2001-01-01' group by 1) select cust as customer, cnt_x, cnt_y, cnt_x + cnt_y as total from s where cnt_x > 0 and cnt_y > 0 order by total desc, cust limit 20",
+    "w4": f"with {H1}, l as (select part, od from lines join h1 on cust = c) select part, p_name as name, count(*) as cnt from l join part on part = p_partkey where od >= timestamp '2000-01-01' and od < timestamp '2001-01-01' and part not in (select part from l where od < timestamp '2000-01-01') group by 1, 2 order by cnt desc, part limit 20",
+    "w5": f"with {H2}, m as (select cust, supp from lines group by 1, 2 having min(od) >= timestamp '2000-01-01'), l as (select lines.supp from lines join m on lines.cust = m.cust and lines.supp = m.supp join h2 on lines.cust = c) select supp as supplier, s_name as name, count(*) as cnt from l join supplier on supp = s_suppkey group by 1, 2 order by cnt desc, supp limit 20",
+    "w5_chain": f"with {H2}, m as (select cust, supp from lines join h2 on cust = c group by 1, 2 having min(od) >= timestamp '2000-01-01') select supp as supplier, s_name as name, count(*) as cnt from lines join supplier on supp = s_suppkey where cust in (select cust from m) and supp in (select supp from m) group by 1, 2 order by cnt desc, supp limit 20",
+    "w6": f"with {H2}, o as (select distinct ord from lines join h2 on cust = c join part on part = p_partkey where p_brand = 'Brand#2') select p_brand as brand, count(distinct ord) as cnt from lines join part on part = p_partkey where ord in (select ord from o) and p_brand <> 'Brand#2' group by 1 order by cnt desc, brand limit 20",
+}
+W_COLS = {
+    "w1": {"customer": "#k", "distance": "v", "name": "v2", "acctbal": "v3", "nation": "v4", "region": "v5"},
+    "w2": {"line": "#k", "customer": "#v", "name": "v2", "part": "v3", "shipdate": "cast(v4 as string)"},
+    "w3": {"customer": "#k", "cnt_x": "v", "cnt_y": "v2", "total": "v3"},
+    "w4": {"part": "#k", "name": "v2", "cnt": "v"},
+    "w5": {"supplier": "#k", "name": "v2", "cnt": "v"},
+    "w6": {"brand": "k", "cnt": "v"},
+}
+W_NAMES = {"w1": "w1_named_within_three", "w2": "w2_recent_by_friends", "w4": "w4_new_topics", "w5": "w5_new_groups", "w6": "w6_co_topics"}
+for _w, _name in W_NAMES.items():
+    plan_query(_name, WORKLOADS[_w](), W_SQL[_w], **W_COLS[_w])
+plan_query("w5_chain_only", w5_new_groups(joint=False), W_SQL["w5_chain"], **W_COLS["w5"])
+
+
+@q(W_SQL["w3"])
+def w3_two_places_query(g):
+    x, y = g.table("supplier").agg(F.min("s_nationkey"), F.max("s_nationkey")).first()
+    return plain(Lowering(g)(w3_two_places(x=x, y=y)), **W_COLS["w3"])
+
+
+_found["w3_two_places"], _sql["w3_two_places"] = _found.pop("w3_two_places_query"), _sql.pop("w3_two_places_query")
+
+# A1, A2, K1, K2, G1-G5, G12, G13
+plan_query("scan_forward", scan("attr.fwd.customer.c_mktsegment"), "select c_custkey as customer, c_mktsegment as segment from customer", customer="#k", segment="v")
+plan_query("scan_inverted", scan("attr.inv.part.p_brand"), "select p_brand as brand, p_partkey as part from part", brand="k", part="#v")
+plan_query("select_key", scan("out.placed").select(f"k = {const('customer', 7)}"), "select o_custkey as customer, o_orderkey as ord from orders where o_custkey = 7", customer="#k", ord="#v")
+plan_query("select_value", scan("attr.fwd.part.p_brand").select("v = 'Brand#2'"), "select p_partkey as part from part where p_brand = 'Brand#2'", part="#k")
+plan_query("select_range", scan("attr.fwd.supplier.s_acctbal").select("v between 0 and 5000"), "select s_suppkey as supplier, s_acctbal as balance from supplier where s_acctbal between 0 and 5000", supplier="#k", balance="v")
+plan_query("objects_of_type", graphops.objects_of_type("supplier"), "select 'supplier' as label, s_suppkey as node from supplier", label="k", node="#v")
+plan_query("type_of", graphops.type_of(const("part", 5)), "select p_partkey as node, 'part' as label from part where p_partkey = 5", node="#k", label="v")
+FRIENDS = graphops.nodes(*(const("customer", i) for i in range(0, 50, 7)))
+PLACED_BY = "o_custkey in (0, 7, 14, 21, 28, 35, 42, 49)"
+plan_query("edges_from_one", graphops.edges_from(START, "placed"), "select o_custkey as node, o_orderkey as edge from orders where o_custkey = 0", node="#k", edge="#v")
+plan_query("edges_from_set", graphops.edges_from(FRIENDS, "placed"), f"select o_custkey as node, o_orderkey as edge from orders where {PLACED_BY}", node="#k", edge="#v")
+plan_query("edges_into_one", graphops.edges_into(const("nation", 3), "customer_in"), "select c_nationkey::bigint as node, c_custkey as edge from customer where c_nationkey = 3", node="#k", edge="#v")
+plan_query("edges_into_set", graphops.edges_into(graphops.nodes(const("nation", 3), const("nation", 9)), "customer_in"), "select c_nationkey::bigint as node, c_custkey as edge from customer where c_nationkey in (3, 9)", node="#k", edge="#v")
+plan_query("edge_ends", graphops.ends(graphops.edges_from(FRIENDS, "placed"), "placed", "head", "v"), f"select o_orderkey as edge, o_orderkey as node from orders where {PLACED_BY}", edge="#k", node="#v")
+plan_query("attribute_get", graphops.attribute(FRIENDS, "customer", "c_acctbal"), f"select c_custkey as node, c_acctbal as value from customer where {PLACED_BY.replace('o_', 'c_')}", node="#k", value="v")
+plan_query("attribute_find", graphops.objects_with("document", "lang", "k = 'de'"), "select doc_id as node from documents where lang = 'de'", node="#v")
+plan_query("attribute_range", graphops.objects_with("part", "p_size", "k > 40"), "select p_size as size, p_partkey as node from part where p_size > 40", size="k", node="#v")
+
+# A3: semijoin classes, comparisons, strategies
+BRAND = scan("attr.inv.part.p_brand").select("k = 'Brand#2'")
+SOLD = scan("out.supplies").select(f"k in ({const('supplier', 0)}, {const('supplier', 1)})")
+plan_query("semi_kk", scan("attr.fwd.customer.c_name").semijoin(FRIENDS, ("k", "k")), f"select c_custkey as k, c_name as v from customer where {PLACED_BY.replace('o_', 'c_')}", k="#k", v="v")
+KV_SQL = "select p_partkey as k, p_name as v from part where p_partkey in (select l_partkey from lineitem where l_suppkey in (0, 1))"
+for _s in ("auto", "probe_each", "broadcast", "shuffled_hash", "sort_merge", "bit_array", "bitmap", "bloom", "index_temp"):
+    plan_query("semi_kv" if _s == "auto" else f"semi_kv_{_s}", scan("attr.fwd.part.p_name").semijoin(SOLD, ("k", "v"), strategy=_s), KV_SQL, k="#k", v="v")
+VK = scan("out.supplies").semijoin(scan("attr.fwd.part.p_size").select("v > 45"), ("v", "k"))
+plan_query("semi_vk", VK, "select distinct l_suppkey as k, l_partkey as v from lineitem join part on l_partkey = p_partkey where p_size > 45", k="#k", v="#v")
+plan_query("semi_vk_inverted", rewrite.choose_link(VK), _sql["semi_vk"], k="#k", v="#v")
+VV_SQL = "select distinct l_suppkey as k, l_partkey as v from lineitem where l_partkey {} (select p_partkey from part where p_brand = 'Brand#2')"
+plan_query("semi_vv", scan("out.supplies").semijoin(BRAND, ("v", "v")), VV_SQL.format("in"), k="#k", v="#v")
+plan_query("semi_vv_bitmap", scan("out.supplies").semijoin(BRAND, ("v", "v"), strategy="bitmap"), VV_SQL.format("in"), k="#k", v="#v")
+plan_query("semi_vv_minus", scan("out.supplies").minus(BRAND, ("v", "v")), VV_SQL.format("not in"), k="#k", v="#v")
+plan_query("semi_keep_pairs", scan("out.placed").semijoin(graphops.objects_with("order", "o_orderpriority", "k = '1-URGENT'"), ("v", "v"), keep="pairs"), "select o_custkey as k, o_orderkey as v from orders where o_custkey in (select o_custkey from orders where o_orderpriority = '1-URGENT')", k="#k", v="#v")
+plan_query("semi_keep_members", scan("out.placed").semijoin(graphops.objects_with("order", "o_orderpriority", "k = '1-URGENT'"), ("v", "v")), "select o_custkey as k, o_orderkey as v from orders where o_orderpriority = '1-URGENT'", k="#k", v="#v")
+SIZES = scan("attr.fwd.part.p_size")
+for _op, _sign in (("differs", "<>"), ("lt", "<"), ("le", "<="), ("gt", ">"), ("ge", ">=")):
+    plan_query(f"semi_{_op}", SIZES.semijoin(scan("attr.fwd.part.p_size").select(f"k < {const('part', 20)}"), ("v", "v"), _op), f"select p_partkey as k, p_size as v from part a where exists (select 1 from part b where b.p_partkey < 20 and a.p_size {_sign} b.p_size)", k="#k", v="v")
+plan_query("semi_multi", scan("out.supplies").project("k", "struct(k, v)").semijoin(scan("out.supplies").select("v % 3 = 0").project("k", "struct(k, v)"), ("v", "v")), f"select distinct l_suppkey as k, l_partkey as v from lineitem where ({const('part', 0)} + l_partkey) % 3 = 0", k="#k", v="#v.v")
+
+# A4-A12
+plan_query("equijoin", scan("attr.fwd.customer.c_name").equijoin(scan("attr.fwd.customer.c_acctbal")), "select c_custkey as k, c_name as v, c_acctbal as v2 from customer", k="#k", v="v", v2="v2")
+plan_query("equijoin_attrs", scan("out.placed").equijoin(scan("attr.fwd.customer.c_mktsegment")), "select c_custkey as k, o_orderkey as v, c_mktsegment as v2 from customer join orders on c_custkey = o_custkey", k="#k", v="#v", v2="v2")
+plan_query("group_by_value", scan("attr.fwd.customer.c_mktsegment").group(("v",), n="count(k)"), "select c_mktsegment as k, count(*) as n from customer group by 1", k="k", n="n")
+plan_query("group_global", scan("attr.fwd.customer.c_acctbal").group((), hi="max(v)", n="count(v)"), "select max(c_acctbal) as hi, count(*) as n from customer", hi="hi", n="n")
+plan_query("group_two_columns", scan("attr.fwd.part.p_brand").equijoin(SIZES).group(("v", "v2"), n="count(k)"), "select row_number() over (order by p_brand, p_size) - 1 as k, p_brand as v, p_size as v2, count(*) as n from part group by p_brand, p_size", k="k", v="v", v2="v2", n="n")
+plan_query("sort_limit", scan("attr.fwd.order.o_totalprice").sort("v desc").limit(10), "select o_orderkey as k, o_totalprice as v from orders order by v desc, k limit 10", k="#k", v="v")
+plan_query("project_swap", scan("out.placed").swap(), "select o_orderkey as k, o_custkey as v from orders", k="#k", v="#v")
+plan_query("project_unnest", scan("out.supplies").project("v", "k"), "select distinct l_partkey as k, l_suppkey as v from lineitem", k="#k", v="#v")
+plan_query("project_first", scan("out.supplies").project("v", "k", on_conflict="first"), "select l_partkey as k, min(l_suppkey) as v from lineitem group by 1", k="#k", v="#v")
+ACT = {e: scan(f"out.act_{e}").project("v", "v") for e in ("view", "click")}
+ACT_SQL = "select cast(json_extract_string(props, '$.k') as bigint) as k from events where event_type = '{}'"
+for _n, _p, _o in (("set_union", ACT["view"].union(ACT["click"]), "union"), ("set_intersection", ACT["view"].intersection(ACT["click"]), "intersect"), ("set_difference", scan("out.act_view").difference(scan("out.act_click")), None)):
+    if _o:
+        plan_query(_n, _p, f"{ACT_SQL.format('view')} {_o} {ACT_SQL.format('click')}", k="#k")
+    else:
+        _e = "select user_id as k, cast(json_extract_string(props, '$.k') as bigint) as v from events where event_type = '{}'"
+        plan_query(_n, _p, f"{_e.format('view')} except {_e.format('click')}", k="#k", v="#v")
+plan_query("product", scan("attr.fwd.region.r_name").product(scan("attr.fwd.nation.n_name")), "select row_number() over (order by r_regionkey, n_nationkey) as k, r_name as lv, n_name as rv from region, nation", k="k", lv="lv", rv="rv")
+
+# G6-G18
+for _n, _i in (("neighbours_plain", False), ("neighbours_indexed", True)):
+    plan_query(_n, graphops.neighbours(FRIENDS, "placed", index=_i), f"select o_custkey as k, o_orderkey as v from orders where {PLACED_BY}", k="#k", v="#v")
+plan_query("neighbours_rewritten", rewrite.use_index(graphops.neighbours(FRIENDS, "placed"), {"placed"}), _sql["neighbours_plain"], k="#k", v="#v")
+plan_query("neighbours_one", graphops.neighbours(START, "knows"), f"with {KNOWS} select k, v from knows where k = 0", k="#k", v="#v")
+plan_query("neighbours_in", graphops.neighbours(graphops.nodes(const("part", 3), const("part", 4)), "contains", "in"), "select distinct l_partkey as k, l_orderkey as v from lineitem where l_partkey in (3, 4)", k="#k", v="#v")
+plan_query("neighbours_both", graphops.neighbours(START, "knows", "both", index=True), f"with {KNOWS} select k, v from knows where k = 0 union select v, k from knows where v = 0", k="#k", v="#v")
+plan_query("neighbours_multi", graphops.neighbours(FRIENDS, ["act_view", "act_click"], index=True), f"select distinct user_id as k, cast(json_extract_string(props, '$.k') as bigint) as v from events where event_type in ('view', 'click') and {PLACED_BY.replace('o_custkey', 'user_id')}", k="#k", v="#v")
+plan_query("k_hop_1", graphops.k_hop(START, "knows", 1), f"with {KNOWS} select k, v from knows where k = 0", k="#k", v="#v")
+plan_query("k_hop_2", graphops.k_hop(START, "knows", 2), f"with {H1} select k, v from knows where k in (select c from h1)", k="#k", v="#v")
+plan_query("k_hop_3", graphops.k_hop(START, "knows", 3), f"with {H1} select k, v from knows where k in (select v from knows where k in (select c from h1))", k="#k", v="#v")
+plan_query("k_hop_within", graphops.k_hop(START, "knows", 2, within=True), f"with {H1} select c as k from h1 union select v from knows where k in (select c from h1)", k="#k")
+plan_query("two_hop_keyed", graphops.two_hop(START, "knows", "keyed"), f"with {H1} select k, v from knows where k in (select c from h1) and k <> 0", k="#k", v="#v")
+plan_query("two_hop_set", graphops.two_hop(START, "knows", exclude=()), f"with {H1} select distinct v as k from knows where k in (select c from h1)", k="#k")
+plan_query("two_hop_strict", graphops.two_hop(START, "knows"), f"with {H1} select distinct v as k from knows where k in (select c from h1) and v <> 0 and v not in (select c from h1)", k="#k")
+plan_query("two_hop_within", graphops.two_hop(START, "knows", exclude=("start",), include_direct=True), f"with {H2} select c as k from h2", k="#k")
+plan_query("degree_edges", graphops.degree(None, "contains", "out", "edges"), "select l_orderkey as k, count(*) as v from lineitem group by 1", k="#k", v="v")
+plan_query("degree_neighbours", graphops.degree(None, "contains"), "select l_orderkey as k, count(distinct l_partkey) as v from lineitem group by 1", k="#k", v="v")
+plan_query("degree_in", graphops.degree(None, "contains", "in"), "select l_partkey as k, count(distinct l_orderkey) as v from lineitem group by 1", k="#k", v="v")
+plan_query("largest_hub", graphops.largest_hub("customer", "knows"), f"with {KNOWS}, d as (select k, count(*) as v from knows group by 1) select k, v from d where v = (select max(v) from d)", k="#k", v="v")
+plan_query("foreach_degree", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).group((), v="count(v)")), f"with {KNOWS} select k, count(*) as v from knows where {PLACED_BY.replace('o_custkey', 'k')} group by 1", k="#k", v="v2")
+plan_query("foreach_topk", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).project("v", "v").sort("k desc").limit(3)), f"with {KNOWS}, r as (select k, v, row_number() over (partition by k order by v desc) as r from knows where {PLACED_BY.replace('o_custkey', 'k')}) select k, v from r where r <= 3", k="#k", v="#v")
+plan_query("bfs_frontier", graphops.bfs_plan(graphops.nodes(START), "knows", 2), f"with {H1} select distinct v as k from knows where k in (select c from h1)", k="#k")
+plan_query("pattern_member_since", graphops.match_path(None, graphops.nodes(START), [("knows", "out", None), ("member_of", "out", None), ("supplier_in", "out", "k is not null")]), f"with {H1} select distinct s_nationkey::bigint as k from lines join h1 on cust = c join supplier on supp = s_suppkey", k="#k")
+plan_query("pattern_two_vars", graphops.match_path(None, FRIENDS, [("placed", "out", None), ("contains", "out", None)], "ends"), f"select distinct l_partkey as part, o_custkey as customer from orders join lineitem on o_orderkey = l_orderkey where {PLACED_BY}", customer="#k", part="#v")
+plan_query("adjacency_out", scan("out.contains"), "select distinct l_orderkey as k, l_partkey as v from lineitem", k="#k", v="#v")
+plan_query("adjacency_in", scan("in.contains"), "select distinct l_partkey as k, l_orderkey as v from lineitem", k="#k", v="#v")
+plan_query("link_forward", scan("head.fwd.contains"), f"with {LINES} select n as k, part as v from lines", k="#k", v="#v")
+plan_query("link_inverted", scan("head.inv.contains"), f"with {LINES} select part as k, n as v from lines", k="#k", v="#v")
+plan_query("stats_labels", scan("label.fwd").group(("v",), n="count(k)"), "select * from (select 'region' as label, count(*) as n from region union all select 'nation', count(*) from nation union all select 'customer', count(*) from customer union all select 'supplier', count(*) from supplier union all select 'part', count(*) from part union all select 'order', count(*) from orders union all select 'document', count(*) from documents)", label="k", n="n")
+plan_query("degree_distribution", scan("out.knows").group(("k",), v="count(v)").group(("v",), n="count(k)"), f"with {KNOWS}, d as (select k, count(*) as degree from knows group by 1) select degree, count(*) as n from d group by 1", degree="k", n="n")
+
+
+@q(f"{LEVELS} select node, depth::int as depth from depth")
+def bfs_levels(g):
+    return plain(graphops.bfs(g, g.spark.createDataFrame([(0, START)], "ctx long, k long"), "knows"), node="#k", depth="depth")
+
+
+@q(f"{LEVELS} select node from depth where depth <= 2")
+def bfs_visited(g):
+    return plain(graphops.bfs(g, g.spark.createDataFrame([(0, START)], "ctx long, k long"), "knows", 2), node="#k")
+
+
+@q(f"with recursive {KNOWS}, walk(src, node, level) as (select c_custkey, c_custkey, 0 from customer where c_custkey % 100 = 0 and c_custkey in (select k from knows) union select src, v, level + 1 from walk join knows on node = k where level < 3) select src, node, min(level)::int as depth from walk group by 1, 2")
+def bfs_multi(g):
+    ids = g.link("out.knows").select("k").distinct().where(natural("k") % 100 == 0)
+    return plain(graphops.bfs(g, ids.select(F.col("k").alias("ctx"), "k"), "knows", 3), src="#ctx", node="#k", depth="depth")
+
+
+@q(f"{LEVELS} select depth::int as depth from depth where node = 1")
+def hop_distance(g):
+    return graphops.bfs(g, g.spark.createDataFrame([(0, START)], "ctx long, k long"), "knows").where(F.col("k") == const("customer", 1)).select("depth")
+
+
+@q(f"with {KNOWS}, e as (select k, v from knows where k < v) select a.k as a, a.v as b, b.v as c from e a join e b on a.v = b.k join e c on c.k = a.k and c.v = b.v")
+def triangles(g):
+    t = graphops.triangles(g, "knows").select(F.array_sort(F.array("a", "b", "c")).alias("t"))
+    return plain(t.select(F.col("t")[0].alias("a"), F.col("t")[1].alias("b"), F.col("t")[2].alias("c")), a="#a", b="#b", c="#c")
+
+
+@q(f"with {KNOWS}, t as (select a.k from knows a join knows b on a.v = b.k join knows c on c.k = b.v and c.v = a.k) select k, cast(count(*) / 2 as bigint) as n from t group by 1")
+def triangles_per_node(g):
+    t = graphops.triangles(g, "knows").select(F.explode(F.array("a", "b", "c")).alias("k"))
+    return plain(t.groupBy("k").agg(F.count(F.lit(1)).alias("n")), k="#k", n="n")
+
+
+@q("select conv_id * 1024 + turn as k, conv_id * 1024 as label from conversations where conv_id in (select conv_id from conversations where turn > 0)")
+def components(g):
+    return plain(graphops.components(g, "reply_of"), k="#k", label="#label")
+
+
+def _rank_sql(iters: int = 10) -> str:
+    out = f"with {KNOWS}, d as (select k, count(*) as d from knows group by 1), r0 as (select k, 1.0::double as r from d)"
+    for i in range(iters):
+        out += f", r{i + 1} as (select v as k, 0.15 + 0.85 * sum(r / d) as r from knows join r{i} using (k) join d using (k) group by 1)"
+    return out + f" select k, round(r, 6) as score from r{iters}"
+
+
+@q(_rank_sql())
+def rank_10(g):
+    return plain(graphops.rank(g, "knows", 10), k="#k", score="round(rank, 6)")
+
+
+# P2 variants, on a plan that moves along knows
+def _moving(steps=None, until=None) -> A.Plan:
+    move = scan("out.knows").semijoin(var("at"), ("k", "k")).project("v", "v").minus(var("seen"), ("k", "k"))
+    grown = var("seen").union(var("at"))
+    return Iterate((("at", graphops.nodes(START)), ("seen", graphops.nodes(START))), (("at", move), ("seen", grown)), until, steps, "seen")
+
+
+plan_query("iterate_until", _moving(until=var("at")), f"{LEVELS} select node as k from depth", k="#k")
+plan_query("iterate_cap", _moving(2), f"{LEVELS} select node as k from depth where depth <= 2", k="#k")
+plan_query("iterate_both", _moving(3, var("at")), f"{LEVELS} select node as k from depth where depth <= 3", k="#k")
+plan_query("iterate_once", _moving(), f"{LEVELS} select node as k from depth where depth <= 1", k="#k")
+
+
+# K4-K8
+@q("select l_orderkey as k, l_partkey as v, count(*) as mult from lineitem where l_orderkey % 100 <> 3 group by 1, 2")
+def adjacency_after_changes(g):
+    """Index of most orders, then orders of remainder 5 come and those of remainder 3 go."""
+    e = g.edges("contains").select(F.col("tail").alias("k"), F.col("head").alias("v"))
+    n = natural("k") % 100
+    old = e.where(n != 5).groupBy("k", "v").agg(F.count(F.lit(1)).alias("mult"))
+    return plain(apply_changes(old, e.where(n == 5), e.where(n == 3)), k="#k", v="#v", mult="mult")
+
+
+@q("select distinct l_suppkey as k, l_partkey as v from lineitem where l_suppkey < 5")
+def layout_roundtrip(g):
+    flat = g.link("out.supplies").select("k", "v").where(natural("k") < 5)
+    return plain(from_chunked(to_chunked(to_flat(to_nested(flat)))), k="#k", v="#v")
+
+
+@q(f"with {LINES} select n, ord, part from lines")
+def line_oids(g):
+    return g.lines().select("n", F.col("order").alias("ord"), "part")
+
+
+@q("select 'out.placed' as link, count(*) as pairs, count(distinct o_custkey) as keys, (select max(n) from (select count(*) as n from orders group by o_custkey)) as most from orders")
+def stats_links(g):
+    from .store import link_stats
+
+    return link_stats("out.placed", g.link("out.placed"))
+
+
+# Baselines
+@q(f"with {H1} select distinct v as node from knows where k in (select c from h1)")
+def base_navigate(g):
+    return plain(g.spark.createDataFrame([(x,) for x in sorted(baselines.navigate(g, START, "knows", 2))], "node long"), node="#node")
+
+
+@q(f"with {H1} select b.v as node from knows b join h1 on b.k = c")
+def base_pipeline(g):
+    return plain(baselines.pipeline(g, START, "knows", 2), node="#at")
+
+
+@q(f"{LEVELS} select node, depth::int as depth from depth")
+def base_supersteps_bfs(g):
+    return plain(baselines.supersteps_bfs(g, START, "knows"), node="#k", depth="depth")
+
+
+@q(f"{LEVELS} select node, depth::int as depth from depth where depth <= 2")
+def base_recursive_sql(g):
+    return plain(baselines.recursive_sql(g, START, "knows", 2), node="#node", depth="depth")
+
+
+def _spark(g, sql: str) -> DataFrame:
+    """SQL over the given tables, under their own names."""
+    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "conversations", "embeddings", "labels", "pages"):
+        g.table(t).createOrReplaceTempView(t)
+    return g.spark.sql(sql)
+
+
+for _w in ("w2", "w4", "w5", "w6"):
+    q(W_SQL[_w], f"base_join_{_w}")(lambda g, s=W_SQL[_w].replace("as varchar", "as string").replace("timestamp '", "timestamp_ntz '"): _spark(g, s))
+
+# C1-C5 over the six workloads, from the plans alone
+_all = {w: f() for w, f in WORKLOADS.items()}
+
+
+@q()
+def census_operators(g):
+    rows = [(w, op, n) for w, p in _all.items() for op, n in sorted(census.operator_census(p).items())]
+    return g.spark.createDataFrame(rows, "workload string, operator string, n long")
+
+
+@q()
+def census_classes(g):
+    rows = [(w, c, n) for w, p in _all.items() for c, n in sorted(census.semijoin_classes(p).items())]
+    return g.spark.createDataFrame(rows, "workload string, class string, n long")
+
+
+@q()
+def census_lengths(g):
+    rows = [(w, by, k, n) for w, p in _all.items() for by in ("paths", "chains") for k, n in sorted(census.program_lengths(p, by).items())]
+    return g.spark.createDataFrame(rows, "workload string, counted string, length long, n long")
+
+
+@q()
+def census_shares(g):
+    return g.spark.createDataFrame([(k, float(v)) for k, v in census.census_shares(list(_all.values())).items()] + [("shared_semijoins", float(sum(map(census.shared_semijoins, _all.values()))))], "share string, value double")
+
+
+@q("select 9::bigint as n")
+def census_toy(g):
+    """A hand-counted plan: 4 scans, 3 semijoins, 1 select, 1 union."""
+    h = scan("out.knows").select("k = 1")
+    p = scan("out.knows").semijoin(h).union(scan("tail.fwd.knows").semijoin(h).semijoin(scan("label.fwd")))
+    return g.spark.createDataFrame([(sum(census.operator_census(p).values()),)], "n long")
+
+
+@q()
+def sizes_join_and_semijoin(g):
+    """M7 and C6: rows after the operators of W5, and rows of the joins that answer it without semijoins."""
+    rows = [("semijoin", i, op, n) for i, (op, n) in enumerate(census.trace_sizes(g, _all["w5"]))]
+    walks = baselines.pipeline(g, START, "knows", 2).count()
+    return g.spark.createDataFrame([*rows, ("join", 0, "two hops", walks)], "form string, step int, operator string, n long")
+
+
+@q()
+def transfer_join_and_semijoin(g):
+    """C8: bytes that exchanges and broadcasts of both forms of the two-hop report."""
+    semi = Lowering(g)(graphops.two_hop(START, "knows", exclude=()))
+    return g.spark.createDataFrame([("semijoin", census.transfer_bytes(semi)), ("join", census.transfer_bytes(baselines.pipeline(g, START, "knows", 2).distinct()))], "form string, bytes long")
+
+
+@q("select 'probe_each' as strategy, count(*) as probes from (select distinct l_suppkey, l_partkey from lineitem where l_suppkey in (0, 1)) union all select 'auto', count(*) from part")
+def probes(g):
+    """M5 and C7: membership tests, each member of each right collection against each left key once."""
+    left, right = Lowering(g)(scan("attr.fwd.part.p_name")), Lowering(g)(SOLD)
+    return g.spark.createDataFrame([(s, census.count_probes(left, right, ("k", "v"), s)) for s in ("probe_each", "auto")], "strategy string, probes long")
+
+
+# M8: the order of filters
+def swapped(order: str) -> A.Plan:
+    filters = {
+        "o": lambda p: p.semijoin(scan("out.placed").semijoin(FRIENDS, ("k", "k")).project("v", "v"), ("v", "k")),
+        "p": lambda p: p.semijoin(scan("attr.fwd.part.p_size").select("v > 25").project("k", "v"), ("k", "k")),
+    }
+    out = scan("in.contains")
+    for f in order:
+        out = filters[f](out)
+    return out
+
+
+for _order in ("op", "po"):
+    plan_query(f"m8_swap_{_order}", swapped(_order), f"select distinct l_partkey as k, l_orderkey as v from lineitem join orders on l_orderkey = o_orderkey join part on l_partkey = p_partkey where p_size > 25 and {PLACED_BY}", k="#k", v="#v")
+
+
+@q("select count(*) as before, count(*) filter (where l_orderkey in (select o_orderkey from orders where o_custkey < 10)) as exact from lineitem")
+def m9_prefilter(g):
+    """Candidates of the exact semijoin without a bit-array filter, and rows that survive both."""
+    lines = g.edges("contains").select(F.col("tail").alias("k"), F.col("edge").alias("v"))
+    right = g.link("out.placed").where(natural("k") < 10).select("k", "v")
+    exact = lower.semijoin(lines, right, ("k", "v"), strategy="bit_array")
+    return lines.agg(F.count(F.lit(1)).alias("before")).crossJoin(exact.agg(F.count(F.lit(1)).alias("exact")))
+
+
+# ---- surrounding operators: the same SQL on both sides, or an operator of the library
+def sql_query(name: str, sql: str, spark_sql: str | None = None) -> None:
+    q(sql, name)(lambda g, s=spark_sql or sql: _spark(g, s))
+
+
+sql_query("src_parquet", "select l_orderkey, l_partkey from lineitem where l_quantity > 48 and l_returnflag = 'R'")
+sql_query("filter_logic", "select c_custkey from customer where (c_acctbal between 0 and 1000 or c_nationkey in (1, 2, 3)) and not c_mktsegment = 'BUILDING' and c_name is not null")
+sql_query("filter_text", "select p_partkey, p_name from part where p_name like '%1%' and p_brand <> 'Brand#1'")
+sql_query("project_exprs", "select o_orderkey, case when o_totalprice > 100000 then 'big' else 'small' end as kind, cast(floor(o_totalprice) as bigint) as price, coalesce(o_orderstatus, '?') as status from orders where o_totalprice = floor(o_totalprice) or o_orderkey % 2 = 0")
+sql_query("join_left", "select p_partkey, count(user_id) as n from part left join events on p_partkey = user_id and event_type = 'click' group by 1")
+sql_query("join_full", "select coalesce(c_nationkey, s_nationkey) as nation, count(*) as n from (select c_nationkey from customer where c_nationkey < 15) a full join (select distinct s_nationkey from supplier where s_nationkey > 5) b on c_nationkey = s_nationkey group by 1")
+sql_query("join_anti", "select p_partkey from part where not exists (select 1 from lineitem where l_partkey = p_partkey and l_quantity > 40)")
+sql_query("join_cross", "select r_name, t from region cross join (select distinct p_type as t from part) x")
+sql_query("join_lateral", "select c_custkey, o_orderkey from customer, lateral (select o_orderkey from orders where o_custkey = c_custkey order by o_totalprice desc, o_orderkey limit 2) x")
+sql_query("agg_basic", "select l_returnflag, count(*) as n, round(sum(l_quantity), 2) as qty, round(avg(l_extendedprice), 4) as price, min(l_tax) as lo, max(l_tax) as hi from lineitem group by 1")
+sql_query("agg_distinct", "select l_suppkey, count(distinct l_partkey) as parts, count(*) filter (where l_returnflag = 'R') as returned from lineitem group by 1")
+sql_query("agg_having", "select l_suppkey, count(*) as n from lineitem group by 1 having count(*) > 500")
+sql_query("agg_gsets", "select c_nationkey, c_mktsegment, count(*) as n from customer group by grouping sets ((c_nationkey), (c_mktsegment), ())")
+sql_query("agg_cube", "select c_nationkey, c_mktsegment, count(*) as n from customer group by cube (c_nationkey, c_mktsegment)")
+sql_query("agg_rollup", "select c_nationkey, c_mktsegment, count(*) as n from customer group by rollup (c_nationkey, c_mktsegment)")
+sql_query("agg_argmax", "select o_custkey, max(o_orderkey) as last_order, bool_or(o_orderstatus = 'F') as any_f from orders group by 1")
+sql_query("win_rank", "select o_orderkey, row_number() over w as rn, rank() over (partition by o_custkey order by o_orderpriority) as rk, dense_rank() over (partition by o_custkey order by o_orderpriority) as dr, ntile(3) over w as nt from orders window w as (partition by o_custkey order by o_orderkey)")
+sql_query("win_offset", "select event_id, lag(event_id) over w as before, lead(event_id) over w as after, first_value(event_id) over w as first from events window w as (partition by user_id order by ts, event_id)")
+sql_query("win_rows", "select event_id, count(*) over (partition by user_id order by ts, event_id rows between 2 preceding and current row) as n, max(event_id) over (partition by user_id order by ts, event_id rows between unbounded preceding and current row) as hi from events")
+sql_query("win_range", "select o_orderkey, count(*) over (partition by o_custkey order by o_orderkey range between 1000 preceding and current row) as n from orders")
+sql_query("topk_global", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 25")
+sql_query("topk_offset", "select o_orderkey from orders order by o_totalprice desc, o_orderkey limit 10 offset 20")
+sql_query("set_union_all", "select s_nationkey as n from supplier union all select c_nationkey from customer")
+sql_query("set_intersect_all", "select s_nationkey as n from supplier intersect all select c_nationkey from customer")
+sql_query("set_except_all", "select c_nationkey as n from customer except all select s_nationkey from supplier")
+sql_query("fn_string", "select c_custkey, upper(substr(c_name, 1, 4)) as a, trim(concat(' ', c_name)) as b, length(c_name) as n, replace(c_name, '0', 'o') as r from customer")
+sql_query("fn_date", "select o_orderkey, year(o_orderdate) as y, month(o_orderdate) as m, cast(cast(o_orderdate as date) as varchar) as d from orders", "select o_orderkey, year(o_orderdate) as y, month(o_orderdate) as m, cast(cast(o_orderdate as date) as string) as d from orders")
+sql_query("fn_math", "select s_suppkey, abs(s_acctbal) as a, floor(s_acctbal) as f, round(sqrt(abs(s_acctbal)), 6) as r, greatest(s_acctbal, 0) as g, s_suppkey % 7 as m from supplier", "select s_suppkey, abs(s_acctbal) as a, double(floor(s_acctbal)) as f, round(sqrt(abs(s_acctbal)), 6) as r, greatest(s_acctbal, 0) as g, s_suppkey % 7 as m from supplier")
+sql_query("fn_json", "select event_id, cast(json_extract_string(props, '$.k') as bigint) as part from events", "select event_id, cast(get_json_object(props, '$.k') as bigint) as part from events")
+sql_query("fn_array", "select vec_id, len(embedding) as n, embedding[1] as x from embeddings", "select vec_id, size(embedding) as n, element_at(embedding, 1) as x from embeddings")
+sql_query("agg_pivot", "select user_id, count(*) filter (where event_type = 'click') as click, count(*) filter (where event_type = 'view') as view from events group by 1", "select user_id, coalesce(click, 0) as click, coalesce(view, 0) as view from (select user_id, event_type, event_id from events) pivot (count(event_id) for event_type in ('click' as click, 'view' as view))")
+
+
+@q("select c_custkey, o_orderkey from customer join orders on c_custkey = o_custkey")
+def join_hints(g):
+    return R.join(g.table("customer"), g.table("orders").withColumnRenamed("o_custkey", "c_custkey"), "c_custkey", hint="shuffle_merge").select("c_custkey", "o_orderkey")
+
+
+@q("select a.l_orderkey, p_partkey from (select distinct l_orderkey, cast(l_extendedprice as bigint) as x from lineitem where l_orderkey % 50 = 0) a join (select p_partkey, cast(p_retailprice as bigint) * 20 as lo, cast(p_retailprice as bigint) * 20 + 500 as hi from part where p_partkey % 10 = 0) b on x between lo and hi")
+def join_range(g):
+    points = g.table("lineitem").where("l_orderkey % 50 = 0").select("l_orderkey", F.expr("cast(round(l_extendedprice, 0) as bigint)").alias("x")).distinct()
+    iv = g.table("part").where("p_partkey % 10 = 0").select("p_partkey", F.expr("cast(round(p_retailprice, 0) as bigint) * 20").alias("lo")).withColumn("hi", F.col("lo") + 500)
+    return R.range_join(points, iv, "x", "lo", "hi", 500).select("l_orderkey", "p_partkey")
+
+
+@q("select p.event_id, (select max_by(v.event_id, (v.ts, v.event_id)) from events v where v.event_type = 'view' and v.user_id = p.user_id and v.ts <= p.ts) as seen_before from events p where p.event_type = 'purchase'")
+def join_asof(g):
+    ev = g.table("events")
+    views = ev.where("event_type = 'view'").select("user_id", "ts", F.col("event_id").alias("seen"))
+    return R.asof_join(ev.where("event_type = 'purchase'").select("event_id", "user_id", "ts"), views, "user_id", "ts", "seen").select("event_id", "seen_before")
+
+
+@q("select o_custkey, o_orderkey, r::int as rank from (select *, row_number() over (partition by o_custkey order by o_totalprice desc, o_orderkey) as r from orders) where r <= 3")
+def topk_per_key(g):
+    return R.top_per_key(g.table("orders").select("o_custkey", "o_orderkey", "o_totalprice"), ["o_custkey"], [F.desc("o_totalprice"), F.col("o_orderkey")], 3).select("o_custkey", "o_orderkey", "rank")
+
+
+@q()
+def agg_approx(g):
+    return g.table("lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_quantity", 0.5).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("l_orderkey")).alias("orders"))
+
+
+@q()
+def fn_cosine(g):
+    one = g.table("embeddings").where("vec_id = 0").first().embedding
+    return R.cosine_nearest(g.table("embeddings"), "vec_id", "embedding", one, 10)
+
+
+@q()
+def sample_nodes(g):
+    return R.sample_nodes(g.table("customer"), "c_custkey", 10).select("c_custkey")
+
+
+# Batch twins of the streams
+sql_query("ev_window_tumbling", "select user_id, cast(cast(ts as date) as varchar) as day, count(*) as n from events group by 1, 2", "select user_id, cast(cast(window.start as date) as string) as day, count(*) as n from events group by user_id, window(ts, '1 day')")
+sql_query("ev_dedup", "select event_id, user_id from events", "select distinct event_id, user_id from events")
+sql_query("ev_semi_static", "select event_id from events where user_id in (select c_custkey from customer where c_mktsegment = 'BUILDING')")
+sql_query("ev_semi_within", "select event_id from events a where event_type = 'view' and exists (select 1 from events b where b.event_type = 'purchase' and b.user_id = a.user_id and b.ts >= a.ts and b.ts <= a.ts + interval 1 hour)")
+sql_query("ev_session", "with s as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 6 hour then 0 else 1 end as new from events), g as (select user_id, sum(new) over (partition by user_id order by ts rows unbounded preceding) as sid from s) select user_id, count(*) as n from (select user_id, sid from g group by 1, 2) group by 1", "select user_id, count(*) as n from (select user_id, session_window(ts, '6 hours') as w from events group by 1, session_window(ts, '6 hours')) group by 1")
 
 
 def queries() -> dict:
-    return {}
+    return dict(_found)
 
 
-def oracle_sql() -> dict:
-    return {}
+def oracle_sql() -> dict[str, str]:
+    return dict(_sql)
