@@ -9,7 +9,8 @@ their product. Two sets agree in a coordinate with a chance equal to their weigh
 
 Documents whose shingle sets are equal are one node. Nodes that agree in a whole band share a bucket. In a
 bucket every node meets the bucket's two leaders (least and greatest by a hash of bucket and node); links are
-checked exactly on the shingle sets. Then nodes outside a bucket's commonest component meet all of the
+checked exactly on the shingle sets. In buckets that still hold several components, all meet the two nodes
+with least of their own; at last nodes outside a bucket's commonest component meet all of the
 bucket, so no pair of a bucket that could join two components stays untested, though a large group of
 near copies makes a number of pairs in proportion to its size. Before these meet, shingles that only one
 node has bound the overlap it can have with any other, so variants too far from each other make no pairs.
@@ -149,6 +150,17 @@ def checked(pairs: DataFrame, lists: DataFrame, similarity: float) -> DataFrame:
     return both.where(F.col("common") >= similarity * (F.size("ca") + F.size("cb") - F.col("common"))).select("a", "b")
 
 
+def labelled(members: DataFrame, label: DataFrame) -> DataFrame:
+    """Members with the label of their component; a node without links is its own."""
+    return members.join(label, members.tid == label.node, "left").drop("node").withColumn("label", F.coalesce("label", "tid"))
+
+
+def unsettled(members: DataFrame) -> DataFrame:
+    """Members of buckets that hold several components, with the commonest label of their bucket."""
+    split = members.groupBy("key", "label").agg(F.count(F.lit(1)).alias("c")).groupBy("key").agg(F.max_by("label", "c").alias("most"), F.count(F.lit(1)).alias("labels"))
+    return members.join(split.where("labels > 1").drop("labels"), "key")
+
+
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS, words: int = WORDS, weight: str = "set") -> DataFrame:
     """One row per document: doc_id, class_id (least id of its class), class_size, kept (it is that one).
 
@@ -170,18 +182,27 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     lists = stage(source.join(wanted, source.doc_id == wanted.tid, "left_semi").mapInPandas(cell_lists(words, weight), "tid long, cells array<long>"), "cells")
     links = stage(checked(first, lists, similarity), "links")
 
-    label = components(links)
-    named = stage(members.select("key", "tid", "n").join(label, members.tid == label.node, "left").select("key", "tid", "n", F.coalesce("label", "tid").alias("label")), "named")
-    split = named.groupBy("key", "label").agg(F.count(F.lit(1)).alias("c")).groupBy("key").agg(F.max_by("label", "c").alias("most"), F.count(F.lit(1)).alias("labels")).where("labels > 1").drop("labels")
-    open_ = stage(named.join(split, "key"), "open")
+    named = stage(labelled(members.select("key", "tid", "n"), components(links)), "named")
+    open_ = stage(unsettled(named), "open")
     # A shingle that no other open node has is in no intersection; what is left bounds the overlap of any pair.
     shingles = lists.join(open_.select("tid").distinct(), "tid", "left_semi").select("tid", F.explode("cells").alias("cell"))
     alone = shingles.groupBy("cell").agg(F.count(F.lit(1)).alias("c"), F.min("tid").alias("tid")).where("c = 1").groupBy("tid").agg(F.count(F.lit(1)).alias("alone"))
-    bounded = stage(open_.join(alone, "tid", "left").withColumn("most_common", F.col("n") - F.coalesce("alone", F.lit(0))).drop("alone"), "bounded")
-    others = bounded.where("label <> most").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"), F.col("most_common").alias("omost"))
+    bounded = open_.join(alone, "tid", "left").withColumn("most_common", F.col("n") - F.coalesce("alone", F.lit(0))).drop("alone", "most")
+    bounded = stage(bounded.withColumn("o", F.xxhash64("tid", "key")), "bounded")
+    # Variants of one text lie nearest to those with least of their own: all meet the two most central nodes of the bucket.
+    node, share = F.struct("tid", "n", "label", "most_common"), F.col("most_common") / F.col("n")
+    central = bounded.groupBy("key").agg(F.max_by(node, F.struct(share, "o")).alias("l1"), F.max_by(node, F.struct(share, -F.col("o"))).alias("l2"))
+    towards = bounded.join(central, "key").select("tid", "n", "label", "most_common", F.explode(F.array("l1", "l2")).alias("l"))
+    towards = towards.select("tid", "n", "label", "most_common", F.col("l.tid").alias("other"), F.col("l.n").alias("m"), F.col("l.label").alias("olabel"), F.col("l.most_common").alias("omost"))
     overlap = F.least("most_common", "omost")
-    second = bounded.join(others, "key").where((F.col("label") != F.col("olabel")) & (overlap >= similarity * (F.col("n") + F.col("m") - overlap)))
-    second = pair(second).distinct().join(first, ["a", "b"], "left_anti")
+    may = (F.col("label") != F.col("olabel")) & (overlap >= similarity * (F.col("n") + F.col("m") - overlap))
+    central_pairs = stage(pair(towards.where(may)).distinct().join(first, ["a", "b"], "left_anti"), "central")
+    links = stage(links.union(checked(central_pairs, lists, similarity)), "links2")
+
+    bounded = unsettled(labelled(bounded.drop("label", "o"), components(links)))
+    bounded = stage(bounded, "still")
+    others = bounded.where("label <> most").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"), F.col("most_common").alias("omost"))
+    second = pair(bounded.join(others, "key").where(may)).distinct().join(first.union(central_pairs), ["a", "b"], "left_anti")
     links = stage(links.union(checked(second, lists, similarity)), "alllinks")
 
     label = components(links)
