@@ -12,8 +12,8 @@ bucket every node meets the bucket's two leaders (least and greatest by a hash o
 checked exactly on the shingle sets. In buckets that still hold several components, all meet the two nodes
 with least of their own; at last nodes outside a bucket's commonest component meet all of the
 bucket, so no pair of a bucket that could join two components stays untested, though a large group of
-near copies makes a number of pairs in proportion to its size. Before these meet, shingles that only one
-node has bound the overlap it can have with any other, so variants too far from each other make no pairs.
+near copies makes a number of pairs in proportion to its size. Before these meet, counts of their shared
+shingles by parts bound the overlap of two nodes, so variants too far from each other make no pairs.
 
 Defined cases: words are split at white space after lower-casing; a text of fewer than five words is one
 shingle; null texts, texts without a word and rows without an id are alone in their class; ids must be unique (rows repeated with
@@ -27,13 +27,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import components, stage
 
-BANDS, ROWS, WORDS, SIMILARITY = 25, 5, 5, 0.8
+BANDS, ROWS, WORDS, SIMILARITY, SPREAD = 25, 5, 5, 0.8, 128
 M = np.uint64
 
 
@@ -143,6 +144,19 @@ def cell_lists(words: int, weight: str):
     return run
 
 
+def spread_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """How many of a node's shared cells fall in each of SPREAD parts: the sum of the lesser counts of two nodes
+    bounds their overlap, and what different ones of their shingles are missing adds up in it."""
+    for b in batches:
+        out = []
+        for cells_, alone in zip(b.column(1), b.column(2), strict=True):
+            c = np.asarray(cells_.values)
+            if alone.is_valid:
+                c = np.setdiff1d(c, np.asarray(alone.values), assume_unique=True)
+            out.append(np.bincount((c % SPREAD).astype(np.int64), minlength=SPREAD).astype(np.int32))
+        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.list_(pa.int32()))], ["tid", "spread"])
+
+
 def checked(pairs: DataFrame, lists: DataFrame, similarity: float) -> DataFrame:
     """The pairs (a, b) whose cells overlap enough: intersection over union, exactly."""
     left, right = lists.select(F.col("tid").alias("a"), F.col("cells").alias("ca")), lists.select(F.col("tid").alias("b"), F.col("cells").alias("cb"))
@@ -186,22 +200,23 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     open_ = stage(unsettled(named), "open")
     # A shingle that no other open node has is in no intersection; what is left bounds the overlap of any pair.
     shingles = lists.join(open_.select("tid").distinct(), "tid", "left_semi").select("tid", F.explode("cells").alias("cell"))
-    alone = shingles.groupBy("cell").agg(F.count(F.lit(1)).alias("c"), F.min("tid").alias("tid")).where("c = 1").groupBy("tid").agg(F.count(F.lit(1)).alias("alone"))
-    bounded = open_.join(alone, "tid", "left").withColumn("most_common", F.col("n") - F.coalesce("alone", F.lit(0))).drop("alone", "most")
-    bounded = stage(bounded.withColumn("o", F.xxhash64("tid", "key")), "bounded")
+    alone = shingles.groupBy("cell").agg(F.count(F.lit(1)).alias("c"), F.min("tid").alias("tid")).where("c = 1").groupBy("tid").agg(F.collect_list("cell").alias("alone"))
+    marks = lists.join(open_.select("tid").distinct(), "tid", "left_semi").join(alone, "tid", "left").select("tid", "cells", "alone").mapInArrow(spread_counts, "tid long, spread array<int>")
+    bounded = stage(open_.drop("most").join(marks, "tid").withColumn("o", F.xxhash64("tid", "key")), "bounded")
     # Variants of one text lie nearest to those with least of their own: all meet the two most central nodes of the bucket.
-    node, share = F.struct("tid", "n", "label", "most_common"), F.col("most_common") / F.col("n")
+    total = lambda x: F.aggregate(x, F.lit(0), lambda s, v: s + v)
+    node, share = F.struct("tid", "n", "label", "spread"), total("spread") / F.col("n")
     central = bounded.groupBy("key").agg(F.max_by(node, F.struct(share, "o")).alias("l1"), F.max_by(node, F.struct(share, -F.col("o"))).alias("l2"))
-    towards = bounded.join(central, "key").select("tid", "n", "label", "most_common", F.explode(F.array("l1", "l2")).alias("l"))
-    towards = towards.select("tid", "n", "label", "most_common", F.col("l.tid").alias("other"), F.col("l.n").alias("m"), F.col("l.label").alias("olabel"), F.col("l.most_common").alias("omost"))
-    overlap = F.least("most_common", "omost")
-    may = (F.col("label") != F.col("olabel")) & (overlap >= similarity * (F.col("n") + F.col("m") - overlap))
+    towards = bounded.join(central, "key").select("tid", "n", "label", "spread", F.explode(F.array("l1", "l2")).alias("l"))
+    towards = towards.select("tid", "n", "label", "spread", F.col("l.tid").alias("other"), F.col("l.n").alias("m"), F.col("l.label").alias("olabel"), F.col("l.spread").alias("ospread"))
+    overlap = total(F.zip_with("spread", "ospread", lambda a, b: F.least(a, b)))
+    may = (F.col("label") != F.col("olabel")) & like & (overlap >= similarity * (F.col("n") + F.col("m") - overlap))
     central_pairs = stage(pair(towards.where(may)).distinct().join(first, ["a", "b"], "left_anti"), "central")
     links = stage(links.union(checked(central_pairs, lists, similarity)), "links2")
 
     bounded = unsettled(labelled(bounded.drop("label", "o"), components(links)))
     bounded = stage(bounded, "still")
-    others = bounded.where("label <> most").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"), F.col("most_common").alias("omost"))
+    others = bounded.where("label <> most").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"), F.col("spread").alias("ospread"))
     second = pair(bounded.join(others, "key").where(may)).distinct().join(first.union(central_pairs), ["a", "b"], "left_anti")
     links = stage(links.union(checked(second, lists, similarity)), "alllinks")
 
