@@ -214,7 +214,7 @@ def test_census_shapes():
     assert census.program_lengths(p) == {2: 1, 1: 1} and census.program_lengths(p, "chains") == {2: 1, 1: 1}
     plans = [f() for f in workloads.WORKLOADS.values()]
     ops = [census.operator_census(p) for p in plans]
-    # leads every operator but scan in four of the six; W1 and W3 have more projections and joins (see README)
+    # leads every operator but scan in four of the six; W1 and W2 have more projections and joins (see README)
     assert sum(o["semijoin"] == max(v for k, v in o.items() if k != "scan") for o in ops) == 4
     written, chosen = census.census_shares(plans), census.census_shares([rewrite.choose_link(p) for p in plans])
     assert 0.45 < written["scan_and_semijoin"] < 0.5 and 0.6 < written["key_on_the_left"] < 0.7
