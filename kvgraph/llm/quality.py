@@ -1,8 +1,8 @@
 """Document quality from weak labels.
 
-Overlapping heuristics vote bad, good or abstain on every document. Expectation-maximisation over the counts
-of vote patterns (at most 3^m rows, counted over all documents) estimates each heuristic's chances to vote
-either way on good and on bad text, and the share of good text. The posterior of a document's pattern labels
+Overlapping labellers, each of a few heuristics, vote bad, good or abstain on every document.
+Expectation-maximisation over the counts of vote patterns (at most 3^m rows, counted over all documents)
+estimates each labeller's chances to vote either way on good and on bad text, and the share of good text. The posterior of a document's pattern labels
 it; a hashed linear scorer is fitted on a bounded sample (``SAMPLE`` documents) of these soft labels and scores
 every whole text.
 
@@ -16,6 +16,7 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
@@ -24,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .features import bounded_sample, char_ngrams
 
-DIMS, SAMPLE, EPOCHS, KEEP = 1 << 14, 4000, 3, 0.5
+DIMS, SAMPLE, EPOCHS, KEEP = 1 << 14, 4000, 3, 0.4
 WORDS = re.compile(r"[^\W\d_]+")
 JUNK = re.compile(r"[#$%&*@^~|\\<>{}=_+]{2,}")
 
@@ -33,45 +34,60 @@ def vote(x: float, bad_above: float, good_below: float) -> int:
     return -1 if x >= bad_above else 1 if x <= good_below else 0
 
 
-#: name -> (bad from, good up to), of a measure that is high for bad text; between them a heuristic abstains.
+#: measure -> (labeller, bad from, good up to), of a measure that is high for bad text. Measures that move together
+#: are one labeller, for the estimate takes labellers as independent: one that is bad makes it vote bad, it votes
+#: good where all of them are good, else it abstains.
 THRESHOLDS = {
-    "symbols": (0.08, 0.045),
-    "digits": (0.08, 0.02),
-    "capitals": (0.4, 0.12),
-    "shouting": (0.02, 0.002),
-    "repeated words": (0.75, 0.6),
-    "repeated lines": (0.35, 0.05),
-    "junk runs": (0.01, 0.0),
-    "odd words": (0.12, 0.03),
+    "symbols": ("noise", 0.08, 0.02),
+    "digits": ("noise", 0.4, 0.1),
+    "junk runs": ("noise", 0.02, 0.0),
+    "odd words": ("noise", 0.25, 0.05),
+    "capitals": ("shouting", 0.4, 0.12),
+    "exclamations": ("shouting", 0.02, 0.002),
+    "repeated words": ("repetition", 0.75, 0.6),
+    "words said twice": ("repetition", 0.3, 0.05),
+    "repeated lines": ("repetition", 0.35, 0.05),
 }
+LABELLERS = list(dict.fromkeys(name for name, _, _ in THRESHOLDS.values()))
+#: What a labeller is taken to be before it is seen: of so many good texts it calls one bad.
+FALSE_ALARMS = 0.001
+#: Marks of ordinary sentences, which are no symbols however short the text.
+ORDINARY = ".,;:?!'\"-()"
 
 
 def measures(text: str) -> list[float]:
-    """What the heuristics look at, each high for bad text, over the whole text."""
+    """What the labellers look at, each high for bad text, over the whole text."""
     n = len(text)
     words = text.split()
     letters = WORDS.findall(text)
     alpha = sum(map(len, letters))
-    spaces = sum(map(str.isspace, text)) if n < 1 else n - len("".join(words))
+    spaces = n - sum(map(len, words))
     digits = sum(text.count(d) for d in "0123456789")
+    ordinary = sum(text.count(c) for c in ORDINARY)
     capitals = sum(1 for w in letters if len(w) > 1 and w.isupper())
     lines = [x for x in text.split("\n") if x.strip()]
     trigrams = Counter(zip(words, words[1:], words[2:], strict=False))
     again = sum(c for c in trigrams.values() if c > 1)
+    twice = sum(a == b for a, b in pairwise(words))
     return [
-        max(0, n - alpha - spaces - digits) / n,
+        max(0, n - alpha - spaces - digits - ordinary) / n,
         digits / n,
+        len(JUNK.findall(text)) / max(1, len(words)),
+        sum(1 for w in words if len(w) > 30 or (len(w) > 1 and not w[0].isalnum() and w[-1].isalnum())) / max(1, len(words)),
         capitals / max(1, len(letters)),
         text.count("!") / n,
         again / max(1, len(words) - 2),
+        twice / max(1, len(words) - 1),
         1 - len(set(lines)) / max(1, len(lines)),
-        len(JUNK.findall(text)) / max(1, len(words)),
-        sum(1 for w in words if len(w) > 30 or (len(w) > 1 and not w[0].isalnum() and w[-1].isalnum())) / max(1, len(words)),
     ]
 
 
 def votes(text: str) -> list[int]:
-    return [vote(x, bad, good) for x, (bad, good) in zip(measures(text), THRESHOLDS.values(), strict=True)]
+    """A vote of each labeller: -1 bad, 1 good, 0 neither."""
+    out = dict.fromkeys(LABELLERS, 1)
+    for x, (name, bad, good) in zip(measures(text), THRESHOLDS.values(), strict=True):
+        out[name] = min(out[name], vote(x, bad, good))
+    return list(out.values())
 
 
 def pattern(text: str | None) -> int:
@@ -88,18 +104,26 @@ def unpack(p: int, m: int) -> list[int]:
     return [p // 3 ** (m - 1 - k) % 3 for k in range(m)]
 
 
-def expectation_maximisation(patterns: np.ndarray, counts: np.ndarray, rounds: int = 200) -> tuple[np.ndarray, np.ndarray, float]:
+def expectation_maximisation(patterns: np.ndarray, counts: np.ndarray, rounds: int = 500, false_alarms: float | None = None) -> tuple[np.ndarray, np.ndarray, float]:
     """Posterior chance of good for each pattern, chances[class, labeller, vote], share of good.
 
-    Starts from the majority of the votes; a little is added to every count, so none becomes 0.
+    Starts from the majority of the votes; a little is added to every count, so none becomes 0. false_alarms
+    is a prior with the weight of as many texts as there are: the share of good text that a labeller calls bad.
+    With it, texts that any labeller calls bad start as bad; without it, those that only one labeller knows
+    may pass for good ones that it is wrong about.
     """
     one = np.eye(3)[patterns]  # pattern x labeller x vote
     lean = (patterns - 1).sum(1)
     good = 1 / (1 + np.exp(-lean.astype(float)))
+    if false_alarms is not None:
+        good = np.where((patterns == 0).any(1), 0.1, good)
     chances, share = np.empty((2, patterns.shape[1], 3)), 0.5
     for _ in range(rounds):
         for k, w in enumerate(((1 - good) * counts, good * counts)):
             t = np.tensordot(w, one, 1) + 0.5
+            if k and false_alarms is not None:
+                rest = t[:, 1:] / t[:, 1:].sum(1, keepdims=True)
+                t += counts.sum() * np.concatenate([np.full((len(t), 1), false_alarms), (1 - false_alarms) * rest], axis=1)
             chances[k] = t / t.sum(1, keepdims=True)
         share = float(((good * counts).sum() + 1) / (counts.sum() + 2))
         logit = np.log(share / (1 - share)) + np.einsum("plv,lv->p", one, np.log(chances[1] / chances[0]))
@@ -141,8 +165,8 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample:
     if not found:
         return scorer
     found.sort()
-    m = len(THRESHOLDS)
-    good, _, _ = expectation_maximisation(np.array([unpack(p, m) for p, _ in found]), np.array([n for _, n in found], float))
+    m = len(LABELLERS)
+    good, _, _ = expectation_maximisation(np.array([unpack(p, m) for p, _ in found]), np.array([n for _, n in found], float), false_alarms=FALSE_ALARMS)
     scorer.posterior = {p: float(g) for (p, _), g in zip(found, good, strict=True)}
     picked = sorted(((r.doc_id is None, r.doc_id or 0, r.text) for r in bounded_sample(rows, "doc_id", sample, seed).collect() if r.text and r.text.split()), key=lambda r: r)
     data = [(*scorer.features(t), scorer.posterior[pattern(t)]) for _, _, t in picked]

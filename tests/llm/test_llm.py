@@ -205,7 +205,22 @@ def test_quality_agrees_with_labels(spark):
     rank = got["score"].rank()
     good = got["quality"] == 1
     auc = (rank[good].sum() - good.sum() * (good.sum() + 1) / 2) / (good.sum() * (~good).sum())
-    assert auc > 0.8 and got[good]["kept"].mean() > 0.97
+    assert auc > 0.95 and got[good]["kept"].mean() > 0.995 and got[~good]["kept"].mean() < 0.2
+
+
+def test_labellers_leave_short_and_numbered_texts_alone():
+    for text in ("Yes.", "It's here, isn't it?", "Call +1 (555) 010-9999 at 10.", "One line.\nAnother line."):
+        assert min(quality.votes(text)) >= 0, text
+    for text, labeller in (("@@## $$%% &&** ~~", "noise"), ("BUY NOW!!! BEST OFFER!!!", "shouting"), ("so so so it it it goes goes goes on on on", "repetition")):
+        assert quality.votes(text)[quality.LABELLERS.index(labeller)] == -1, text
+
+
+def test_prior_finds_bad_texts_that_one_labeller_knows():
+    """Three kinds of bad text, each seen by one labeller only."""
+    patterns = np.array([[2, 2, 2], [0, 2, 2], [2, 0, 2], [2, 2, 0], [0, 0, 2]])
+    counts = np.array([900.0, 30, 30, 30, 10])
+    good, _, _ = quality.expectation_maximisation(patterns, counts, false_alarms=0.001)
+    assert good[0] > 0.9 and good[1:].max() < 0.1
 
 
 def test_expectation_maximisation_finds_accuracies():
