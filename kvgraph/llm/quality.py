@@ -39,7 +39,7 @@ def vote(x: float, bad_above: float, good_below: float) -> int:
 #: good where all of them are good, else it abstains.
 THRESHOLDS = {
     "symbols": ("noise", 0.08, 0.02),
-    "digits": ("noise", 0.4, 0.1),
+    "digits": ("noise", 0.6, 0.2),
     "junk runs": ("noise", 0.02, 0.0),
     "odd words": ("noise", 0.25, 0.05),
     "capitals": ("shouting", 0.4, 0.12),
