@@ -107,30 +107,36 @@ def unpack(p: int, m: int) -> list[int]:
 def expectation_maximisation(patterns: np.ndarray, counts: np.ndarray, rounds: int = 500, false_alarms: float | None = None) -> tuple[np.ndarray, np.ndarray, float]:
     """Posterior chance of good for each pattern, chances[class, labeller, vote], share of good.
 
-    Starts from the majority of the votes; a little is added to every count, so none becomes 0. false_alarms
-    is a prior with the weight of as many texts as there are: the share of good text that a labeller calls bad.
-    With it, texts that any labeller calls bad start as bad; without it, those that only one labeller knows
-    may pass for good ones that it is wrong about.
+    Starts from the majority of the votes; a little is added to every count, so none becomes 0. With
+    false_alarms, bad text is of as many kinds as there are labellers, each starting with what its labeller
+    calls bad, and priors with the weight of as many texts as there are say what share of good text a labeller
+    calls bad, and what share of its own kind it misses (the same). Without, bad text is one class, and bad texts of which one labeller alone knows may
+    pass for good ones that it is wrong about.
     """
-    one = np.eye(3)[patterns]  # pattern x labeller x vote
-    lean = (patterns - 1).sum(1)
-    good = 1 / (1 + np.exp(-lean.astype(float)))
-    if false_alarms is not None:
-        good = np.where((patterns == 0).any(1), 0.1, good)
-    chances, share = np.empty((2, patterns.shape[1], 3)), 0.5
+    one, total, m = np.eye(3)[patterns], counts.sum(), patterns.shape[1]  # one: pattern x labeller x vote
+    good = 1 / (1 + np.exp(-(patterns - 1).sum(1).astype(float)))
+    if false_alarms is None:
+        belongs = np.stack([1 - good, good])
+    else:
+        called = (patterns == 0).T.astype(float)
+        good = np.where(called.any(0), 0.1, 0.9)
+        belongs = np.concatenate([(1 - good) * np.where(called.any(0), called / np.maximum(1, called.sum(0)), 1 / m), good[None]])
     for _ in range(rounds):
-        for k, w in enumerate(((1 - good) * counts, good * counts)):
-            t = np.tensordot(w, one, 1) + 0.5
-            if k and false_alarms is not None:
-                rest = t[:, 1:] / t[:, 1:].sum(1, keepdims=True)
-                t += counts.sum() * np.concatenate([np.full((len(t), 1), false_alarms), (1 - false_alarms) * rest], axis=1)
-            chances[k] = t / t.sum(1, keepdims=True)
-        share = float(((good * counts).sum() + 1) / (counts.sum() + 2))
-        logit = np.log(share / (1 - share)) + np.einsum("plv,lv->p", one, np.log(chances[1] / chances[0]))
-        then, good = good, 1 / (1 + np.exp(-np.clip(logit, -50, 50)))
-        if np.abs(good - then).max() < 1e-9:
+        weight = belongs * counts
+        chances = np.tensordot(weight, one, 1) + 0.5  # class x labeller x vote
+        if false_alarms is not None:
+            rest = chances[-1, :, 1:] / chances[-1, :, 1:].sum(1, keepdims=True)
+            chances[-1] += total * np.concatenate([np.full((m, 1), false_alarms), (1 - false_alarms) * rest], axis=1)
+            chances[range(m), range(m)] += total * np.array([1 - false_alarms, false_alarms / 2, false_alarms / 2])
+        chances /= chances.sum(2, keepdims=True)
+        share = (weight.sum(1) + 1) / (total + len(weight))
+        logs = np.log(share)[:, None] + np.einsum("plv,clv->cp", one, np.log(chances))
+        then, belongs = belongs, np.exp(logs - logs.max(0))
+        belongs /= belongs.sum(0)
+        if np.abs(belongs - then).max() < 1e-9:
             break
-    return good, chances, share
+    bad = np.tensordot(share[:-1] / share[:-1].sum(), chances[:-1], 1)
+    return belongs[-1], np.stack([bad, chances[-1]]), float(share[-1])
 
 
 @dataclass
