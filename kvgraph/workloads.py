@@ -6,12 +6,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import algebra as A
+from . import sources
 from .algebra import ForEach, Iterate, Rows, let, pairs, scan, var
 from .functions import baselines, graphops
 from .operators import relational as R
 from .plans import census, lower, rewrite
 from .plans.lower import Lowering
-from .store import apply_changes, build_adjacency, from_chunked, stage, to_chunked, to_flat, to_nested
+from .store import apply_changes, build_adjacency, fresh_path, from_chunked, stage, to_chunked, to_flat, to_nested
 from .tradegraph import TradeGraph, const, natural
 
 START = const("customer", 0)
@@ -249,6 +250,11 @@ plan_query("degree_in", graphops.degree(None, "contains", "in"), "select l_partk
 plan_query("largest_hub", graphops.largest_hub("customer", "knows"), f"with {KNOWS}, d as (select k, count(*) as v from knows group by 1) select k, v from d where v = (select max(v) from d)", k="#k", v="v")
 plan_query("foreach_degree", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).group((), v="count(v)")), f"with {KNOWS} select k, count(*) as v from knows where {PLACED_BY.replace('o_custkey', 'k')} group by 1", k="#k", v="v2")
 plan_query("foreach_topk", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).project("v", "v").sort("k desc").limit(3)), f"with {KNOWS}, r as (select k, v, row_number() over (partition by k order by v desc) as r from knows where {PLACED_BY.replace('o_custkey', 'k')}) select k, v from r where r <= 3", k="#k", v="#v")
+plan_query("foreach_driver", ForEach(graphops.nodes(*(const("customer", i) for i in (0, 7, 14))), lambda x: scan("out.knows").semijoin(x, ("k", "k")).group((), v="count(v)"), "driver"), f"with {KNOWS} select k, count(*) as v from knows where k in (0, 7, 14) group by 1", k="#k", v="v2")
+# M1: a hop of one node in a hundred
+HUNDREDTH = graphops.objects_of_type("customer").project("v", "v").select("((k & 281474976710655) - 1) % 100 = 0")
+for _n, _i in (("m1_hop_plain", False), ("m1_hop_indexed", True)):
+    plan_query(_n, graphops.neighbours(HUNDREDTH, "placed", index=_i), "select o_custkey as k, o_orderkey as v from orders where o_custkey % 100 = 0", k="#k", v="#v")
 plan_query("bfs_frontier", graphops.bfs_plan(graphops.nodes(START), "knows", 2), f"with {H1} select distinct v as k from knows where k in (select c from h1)", k="#k")
 plan_query("pattern_member_since", graphops.match_path(None, graphops.nodes(START), [("knows", "out", None), ("member_of", "out", None), ("supplier_in", "out", "k is not null")]), f"with {H1} select distinct s_nationkey::bigint as k from lines join h1 on cust = c join supplier on supp = s_suppkey", k="#k")
 plan_query("pattern_two_vars", graphops.match_path(None, FRIENDS, [("placed", "out", None), ("contains", "out", None)], "ends"), f"select distinct l_partkey as part, o_custkey as customer from orders join lineitem on o_orderkey = l_orderkey where {PLACED_BY}", customer="#k", part="#v")
@@ -270,6 +276,17 @@ def bfs_visited(g):
     return plain(graphops.bfs(g, g.spark.createDataFrame([(0, START)], "ctx long, k long"), "knows", 2), node="#k")
 
 
+@q(f"{LEVELS} select node, depth::int as depth from depth where depth <= 3")
+def bfs_cap_only(g):
+    """M4: nodes may be met again; only the cap stops it."""
+    return plain(graphops.bfs(g, g.spark.createDataFrame([(0, START)], "ctx long, k long"), "knows", 3, "cap_only"), node="#k", depth="depth")
+
+
+@q(f"{LEVELS} select node, depth::int as depth from depth")
+def bfs_no_change(g):
+    return plain(graphops.bfs(g, g.spark.createDataFrame([(0, START)], "ctx long, k long"), "knows", 20, "no_change"), node="#k", depth="depth")
+
+
 @q(f"with recursive {KNOWS}, walk(src, node, level) as (select c_custkey, c_custkey, 0 from customer where c_custkey % 100 = 0 and c_custkey in (select k from knows) union select src, v, level + 1 from walk join knows on node = k where level < 3) select src, node, min(level)::int as depth from walk group by 1, 2")
 def bfs_multi(g):
     ids = g.link("out.knows").select("k").distinct().where(natural("k") % 100 == 0)
@@ -289,8 +306,24 @@ def triangles(g):
 
 @q(f"with {KNOWS}, t as (select a.k from knows a join knows b on a.v = b.k join knows c on c.k = b.v and c.v = a.k) select k, cast(count(*) / 2 as bigint) as n from t group by 1")
 def triangles_per_node(g):
-    t = graphops.triangles(g, "knows").select(F.explode(F.array("a", "b", "c")).alias("k"))
-    return plain(t.groupBy("k").agg(F.count(F.lit(1)).alias("n")), k="#k", n="n")
+    return plain(graphops.triangles(g, "knows", per="node"), k="#k", n="n")
+
+
+@q(f"with {KNOWS}, t as (select a.k, a.v from knows a join knows b on a.v = b.k join knows c on c.k = b.v and c.v = a.k) select k, v, count(*) as n from t where k < v group by 1, 2")
+def triangles_per_edge(g):
+    return plain(graphops.triangles(g, "knows", per="edge"), k="#k", v="#v", n="n")
+
+
+@q(f"with {H2}, e as (select k, v from knows where k < v and k in (select c from h2) and v in (select c from h2)) select count(*) as n from e a join e b on a.v = b.k join e c on c.k = a.k and c.v = b.v")
+def triangles_within(g):
+    """Of the subgraph of friends and friends of friends."""
+    return graphops.triangles(g, "knows", within_two(START), "graph")
+
+
+@q("with s as (select 'placed' as etype, count(*) as pairs, count(distinct o_custkey) as tails, (select max(n) from (select count(*) as n from orders group by o_custkey)) as most, (select count(*) from customer) * (select count(*) from orders) as room from orders union all select 'supplies', count(*), count(distinct l_suppkey), (select max(n) from (select count(distinct l_partkey) as n from lineitem group by l_suppkey)), (select count(*) from supplier) * (select count(*) from part) from (select distinct l_suppkey, l_partkey from lineitem)) select etype, pairs, tails, most, round(pairs / tails, 6) as mean, round(pairs / room, 12) as density from s")
+def graph_stats(g):
+    s = graphops.graph_stats(g, [("placed", "customer", "order"), ("supplies", "supplier", "part")])
+    return s.select("etype", "pairs", "tails", "most", F.round("mean", 6).alias("mean"), F.round("density", 12).alias("density"))
 
 
 @q("select conv_id * 1024 + turn as k, conv_id * 1024 as label from conversations where conv_id in (select conv_id from conversations where turn > 0)")
@@ -379,8 +412,10 @@ def _spark(g, sql: str) -> DataFrame:
     return g.spark.sql(sql)
 
 
-for _w in ("w2", "w4", "w5", "w6"):
-    q(W_SQL[_w], f"base_join_{_w}")(lambda g, s=W_SQL[_w].replace("as varchar", "as string").replace("timestamp '", "timestamp_ntz '"): _spark(g, s))
+# A subquery has no place in Spark's aggregate filter: the two nations come as columns.
+_JOIN_SQL = W_SQL | {"w3": W_SQL["w3"].replace("(select min(s_nationkey) from supplier)", "x").replace("(select max(s_nationkey) from supplier)", "y").replace("join supplier on", "join (select *, min(s_nationkey) over () as x, max(s_nationkey) over () as y from supplier) s on")}
+for _w in WORKLOADS:
+    q(W_SQL[_w], f"base_join_{_w}")(lambda g, s=_JOIN_SQL[_w].replace("as varchar", "as string").replace("timestamp '", "timestamp_ntz '"): _spark(g, s))
 
 # C1-C5 over the six workloads, from the plans alone
 _all = {w: f() for w, f in WORKLOADS.items()}
@@ -480,6 +515,8 @@ sql_query("src_parquet", "select l_orderkey, l_partkey from lineitem where l_qua
 sql_query("filter_logic", "select c_custkey from customer where (c_acctbal between 0 and 1000 or c_nationkey in (1, 2, 3)) and not c_mktsegment = 'BUILDING' and c_name is not null")
 sql_query("filter_text", "select p_partkey, p_name from part where p_name like '%1%' and p_brand <> 'Brand#1'")
 sql_query("project_exprs", "select o_orderkey, case when o_totalprice > 100000 then 'big' else 'small' end as kind, cast(floor(o_totalprice) as bigint) as price, coalesce(o_orderstatus, '?') as status from orders where o_totalprice = floor(o_totalprice) or o_orderkey % 2 = 0")
+sql_query("join_inner", "select c_custkey, o_orderkey, n_name from customer join orders on c_custkey = o_custkey join nation on c_nationkey = n_nationkey where o_totalprice > 100000")
+sql_query("join_semi", "select p_partkey from part where p_partkey in (select cast(user_id as bigint) from events where event_type = 'click')")
 sql_query("join_left", "select p_partkey, count(user_id) as n from part left join events on p_partkey = user_id and event_type = 'click' group by 1")
 sql_query("join_full", "select coalesce(c_nationkey, s_nationkey) as nation, count(*) as n from (select c_nationkey from customer where c_nationkey < 15) a full join (select distinct s_nationkey from supplier where s_nationkey > 5) b on c_nationkey = s_nationkey group by 1")
 sql_query("join_anti", "select p_partkey from part where not exists (select 1 from lineitem where l_partkey = p_partkey and l_quantity > 40)")
@@ -498,6 +535,8 @@ sql_query("win_rows", "select event_id, count(*) over (partition by user_id orde
 sql_query("win_range", "select o_orderkey, count(*) over (partition by o_custkey order by o_orderkey range between 1000 preceding and current row) as n from orders")
 sql_query("topk_global", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 25")
 sql_query("topk_offset", "select o_orderkey from orders order by o_totalprice desc, o_orderkey limit 10 offset 20")
+sql_query("set_intersect", "select s_nationkey as n from supplier intersect select c_nationkey from customer where c_acctbal > 5000")
+sql_query("set_except", "select c_nationkey as n from customer except select s_nationkey from supplier where s_acctbal > 0")
 sql_query("set_union_all", "select s_nationkey as n from supplier union all select c_nationkey from customer")
 sql_query("set_intersect_all", "select s_nationkey as n from supplier intersect all select c_nationkey from customer")
 sql_query("set_except_all", "select c_nationkey as n from customer except all select s_nationkey from supplier")
@@ -506,9 +545,30 @@ sql_query("fn_date", "select o_orderkey, year(o_orderdate) as y, month(o_orderda
 sql_query("fn_math", "select s_suppkey, abs(s_acctbal) as a, floor(s_acctbal) as f, round(sqrt(abs(s_acctbal)), 6) as r, greatest(s_acctbal, 0) as g, s_suppkey % 7 as m from supplier", "select s_suppkey, abs(s_acctbal) as a, double(floor(s_acctbal)) as f, round(sqrt(abs(s_acctbal)), 6) as r, greatest(s_acctbal, 0) as g, s_suppkey % 7 as m from supplier")
 sql_query("fn_json", "select event_id, cast(json_extract_string(props, '$.k') as bigint) as part from events", "select event_id, cast(get_json_object(props, '$.k') as bigint) as part from events")
 sql_query("fn_array", "select vec_id, len(embedding) as n, embedding[1] as x from embeddings", "select vec_id, size(embedding) as n, element_at(embedding, 1) as x from embeddings")
+sql_query("fn_map", "with c as (select user_id, event_type, count(*) as n from events group by 1, 2) select user_id, count(*) as kinds, coalesce(max(n) filter (where event_type = 'click'), 0) as clicks, count(*) filter (where n > 1) as often from c group by 1", "with c as (select user_id, event_type, count(*) as n from events group by 1, 2), m as (select user_id, map_from_entries(collect_list(struct(event_type, n))) as m from c group by 1) select user_id, cast(size(map_keys(m)) as bigint) as kinds, coalesce(try_element_at(m, 'click'), 0) as clicks, cast(cardinality(map_filter(m, (k, v) -> v > 1)) as bigint) as often from m")
 sql_query("agg_pivot", "select user_id, count(*) filter (where event_type = 'click') as click, count(*) filter (where event_type = 'view') as view from events group by 1", "select user_id, coalesce(click, 0) as click, coalesce(view, 0) as view from (select user_id, event_type, event_id from events) pivot (count(event_id) for event_type in ('click' as click, 'view' as view))")
 
 
+@q("select f as fmt, n_nationkey, n_name from nation, (values ('csv'), ('json'), ('orc')) x(f)")
+def src_formats(g):
+    """Written in three formats to the shared folder and read with a schema."""
+    nation, out = g.table("nation").select("n_nationkey", "n_name"), None
+    for fmt in ("csv", "json", "orc"):
+        path = fresh_path(g.spark, fmt)
+        (nation.write.option("header", True) if fmt == "csv" else nation.write).format(fmt).save(path)
+        back = sources.read_any(g.spark, path, fmt, "n_nationkey int, n_name string").select(F.lit(fmt).alias("fmt"), "n_nationkey", "n_name")
+        out = back if out is None else out.union(back)
+    return out
+
+
+@q("select 'placed' as type, o_custkey as k, o_orderkey as v from orders union all select distinct 'supplies', l_suppkey, l_partkey from lineitem")
+def sink_roundtrip(g):
+    path = fresh_path(g.spark, "sink")
+    links = [g.link(f"out.{t}").select("k", "v", F.lit(t).alias("type")) for t in ("placed", "supplies")]
+    sources.write_by_type(links[0].union(links[1]), path)
+    return plain(g.spark.read.parquet(path), type="type", k="#k", v="#v")
+
+
 @q("select c_custkey, o_orderkey from customer join orders on c_custkey = o_custkey")
 def join_hints(g):
     return R.join(g.table("customer"), g.table("orders").withColumnRenamed("o_custkey", "c_custkey"), "c_custkey", hint="shuffle_merge").select("c_custkey", "o_orderkey")
@@ -551,6 +611,7 @@ def sample_nodes(g):
 
 # Batch twins of the streams
 sql_query("ev_window_tumbling", "select user_id, cast(cast(ts as date) as varchar) as day, count(*) as n from events group by 1, 2", "select user_id, cast(cast(window.start as date) as string) as day, count(*) as n from events group by user_id, window(ts, '1 day')")
+sql_query("ev_window_sliding", "with w as (select user_id, time_bucket(interval '6 hours', ts, timestamp '1970-01-01') - i * interval '6 hours' as start from events, (values (0), (1), (2), (3)) x(i)) select user_id, strftime(start, '%Y-%m-%d %H:%M') as start, count(*) as n from w group by 1, 2", "select user_id, date_format(w.start, 'yyyy-MM-dd HH:mm') as start, count(*) as n from (select user_id, window(ts, '1 day', '6 hours') as w from events) group by 1, 2")
 sql_query("ev_dedup", "select event_id, user_id from events", "select distinct event_id, user_id from events")
 sql_query("ev_semi_static", "select event_id from events where user_id in (select c_custkey from customer where c_mktsegment = 'BUILDING')")
 sql_query("ev_semi_within", "select event_id from events a where event_type = 'view' and exists (select 1 from events b where b.event_type = 'purchase' and b.user_id = a.user_id and b.ts >= a.ts and b.ts <= a.ts + interval 1 hour)")
