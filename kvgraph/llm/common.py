@@ -2,21 +2,15 @@
 
 from __future__ import annotations
 
-import uuid
-
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..store import shared_dir, stage
+from ..store import fresh_path, stage
 
 #: Words are runs of characters other than ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/staged/{name}-{uuid.uuid4().hex}"
-
-
 def range_prefix(df: DataFrame, order: list[Column], sums: dict[str, str], rank: str | None = None, name: str = "range") -> DataFrame:
     """Add running totals (inclusive) of columns over a global order, without one task seeing all rows.
 
