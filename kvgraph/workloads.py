@@ -10,7 +10,7 @@ from . import sources
 from .algebra import ForEach, Iterate, Rows, let, pairs, scan, var
 from .functions import baselines, graphops
 from .operators import relational as R
-from .plans import census, lower, rewrite
+from .plans import census, lower, rewrite, text
 from .plans.lower import Lowering
 from .store import apply_changes, build_adjacency, fresh_path, from_chunked, stage, to_chunked, to_flat, to_nested
 from .tradegraph import TradeGraph, const, natural
@@ -243,6 +243,12 @@ plan_query("k_hop_within", graphops.k_hop(START, "knows", 2, within=True), f"wit
 plan_query("two_hop_keyed", graphops.two_hop(START, "knows", "keyed"), f"with {H1} select k, v from knows where k in (select c from h1) and k <> 0", k="#k", v="#v")
 plan_query("two_hop_set", graphops.two_hop(START, "knows", exclude=()), f"with {H1} select distinct v as k from knows where k in (select c from h1)", k="#k")
 plan_query("two_hop_strict", graphops.two_hop(START, "knows"), f"with {H1} select distinct v as k from knows where k in (select c from h1) and v <> 0 and v not in (select c from h1)", k="#k")
+plan_query(
+    "text_two_hop",
+    text.parse(f"direct := scan out.knows | where k = {START} | project v : v; scan out.knows | keep direct on k = v | project v : v | drop direct on k = k | where k <> {START}"),
+    f"with {H1} select distinct v as k from knows where k in (select c from h1) and v <> 0 and v not in (select c from h1)",
+    k="#k",
+)
 plan_query("two_hop_within", graphops.two_hop(START, "knows", exclude=("start",), include_direct=True), f"with {H2} select c as k from h2", k="#k")
 plan_query("degree_edges", graphops.degree(None, "contains", "out", "edges"), "select l_orderkey as k, count(*) as v from lineitem group by 1", k="#k", v="v")
 plan_query("degree_neighbours", graphops.degree(None, "contains"), "select l_orderkey as k, count(distinct l_partkey) as v from lineitem group by 1", k="#k", v="v")
@@ -536,7 +542,7 @@ sql_query("win_range", "select o_orderkey, count(*) over (partition by o_custkey
 sql_query("topk_global", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 25")
 sql_query("topk_offset", "select o_orderkey from orders order by o_totalprice desc, o_orderkey limit 10 offset 20")
 sql_query("set_intersect", "select s_nationkey as n from supplier intersect select c_nationkey from customer where c_acctbal > 5000")
-sql_query("set_except", "select c_nationkey as n from customer except select s_nationkey from supplier where s_acctbal > 0")
+sql_query("set_except", "select c_nationkey as n from customer except select s_nationkey from supplier where s_suppkey < 20")
 sql_query("set_union_all", "select s_nationkey as n from supplier union all select c_nationkey from customer")
 sql_query("set_intersect_all", "select s_nationkey as n from supplier intersect all select c_nationkey from customer")
 sql_query("set_except_all", "select c_nationkey as n from customer except all select s_nationkey from supplier")

@@ -12,7 +12,7 @@ from kvgraph import sources, store, streaming, tradegraph, workloads
 from kvgraph.algebra import ForEach, Iterate, let, pairs, scan, var
 from kvgraph.functions import baselines, graphops
 from kvgraph.operators import udf
-from kvgraph.plans import census, lower, rewrite
+from kvgraph.plans import census, lower, rewrite, text
 from kvgraph.plans.lower import Lowering
 
 SF = "/root/testdata/sf0.001"
@@ -287,3 +287,43 @@ def test_run_all_is_independent(g):
     for w, p in plans.items():
         assert sorted(map(tuple, out[w].collect())) == got(g, p)
     assert pairs((1, 2)).values == ("v",)
+
+
+TEXTS = [
+    ("scan tail.inv.tagged", scan("tail.inv.tagged")),
+    ("scan tail.inv.tagged | where k = 5 and v in (11, 12)", scan("tail.inv.tagged").select("k = 5 and v in (11, 12)")),
+    ("scan head.fwd.tagged | keep (scan tail.inv.tagged | where k = 5) on k = v", scan("head.fwd.tagged").semijoin(scan("tail.inv.tagged").select("k = 5"), ("k", "v"))),
+    ("scan out.tagged | drop nodes 3 4", scan("out.tagged").minus(pairs((3, 3), (4, 4)))),
+    ("scan out.tagged | keep nodes 4 5 on k >= v", scan("out.tagged").semijoin(pairs((4, 4), (5, 5)), ("k", "v"), "ge")),
+    ("scan out.tagged | keep nodes 3 on k != k", scan("out.tagged").semijoin(pairs((3, 3)), ("k", "k"), "differs")),
+    ("scan out.tagged | swap | group k : v = count(v), hi = max(v)", scan("out.tagged").swap().group(("k",), v="count(v)", hi="max(v)")),
+    ("scan out.tagged | group : v = count(k)", scan("out.tagged").group((), v="count(k)")),
+    ("scan out.tagged | project v : k, concat('a|b;', k)", scan("out.tagged").project("v", "k", "concat('a|b;', k)")),
+    ("scan out.tagged | join scan label.fwd | sort v desc, k | limit 2", scan("out.tagged").equijoin(scan("label.fwd")).sort("v desc", "k").limit(2)),
+    ("nodes 1 2 | union nodes 2 3", pairs((1, 1), (2, 2)).union(pairs((2, 2), (3, 3)))),
+    ("nodes 1 2 | intersect nodes 2 3", pairs((1, 1), (2, 2)).intersection(pairs((2, 2), (3, 3)))),
+    ("nodes 1 2 | except nodes 2 3", pairs((1, 1), (2, 2)).difference(pairs((2, 2), (3, 3)))),
+    ("nodes 1 2 | product nodes 3", pairs((1, 1), (2, 2)).product(pairs((3, 3)))),
+    ("a := nodes 5; b := scan out.tagged | keep a; b | project v : v", let(var("b").project("v", "v"), a=pairs((5, 5)), b=scan("out.tagged").semijoin(var("a")))),
+]
+
+
+@pytest.mark.parametrize("words, plan", TEXTS, ids=[w for w, _ in TEXTS])
+def test_text_form_equals_builder(toy, words, plan):
+    assert got(toy, text.parse(words)) == got(toy, plan) != []
+
+
+@pytest.mark.parametrize("words", ["", "scan", "other", "scan a | fly", "scan a | where", "scan a | limit x", "scan a | project v", "scan a | group k", "scan a | drop scan b on k < k", "a = scan b; a", "scan (a", "scan a)", "scan a | where v = 'x", "b := a; a := scan x; b"])
+def test_text_form_refuses(words):
+    with pytest.raises(text.PlanError):
+        text.parse(words)
+
+
+def test_triangles_agree(toy, spark):
+    """A clique of four with a tail, both directions of each edge; the subgraph without node 4 has one triangle."""
+    clique = [(a, b) for a in range(1, 5) for b in range(1, 5) if a != b] + [(4, 5), (5, 4)]
+    graph = Toy(spark, {"knows": [(100 + i, a, b) for i, (a, b) in enumerate(clique)]})
+    assert graphops.triangles(graph, "knows").count() == 4
+    assert sorted(map(tuple, graphops.triangles(graph, "knows", per="node").collect())) == [(n, 3) for n in range(1, 5)]
+    assert {tuple(r) for r in graphops.triangles(graph, "knows", per="edge").collect()} == {(a, b, 2) for a, b in clique if a < b < 5}
+    assert graphops.triangles(graph, "knows", pairs((1, 1), (2, 2), (3, 3)), "graph").first().n == 1
