@@ -94,9 +94,34 @@ def advise_indexes(traversals: dict[str, int], removals: dict[str, int], ratio:
     return sorted(e for e, n in traversals.items() if n > 0 and n >= ratio * removals.get(e, 0))
 
 
-def write_links(df: DataFrame, table: str, buckets: int = 64) -> None:
-    """A bucketed, sorted table: semijoins of tables bucketed alike need no exchange of it."""
-    df.write.bucketBy(buckets, "k").sortBy("k").mode("overwrite").saveAsTable(table)
+def write_links(df: DataFrame, table: str, buckets: int = 64, path: str | None = None) -> None:
+    """A table bucketed and sorted by k, one file a bucket: semijoins of tables bucketed alike need no exchange of
+    either. A hub's pairs lie in one bucket, so more buckets don't divide them."""
+    writer = df.repartition(buckets, "k").write.bucketBy(buckets, "k").sortBy("k").mode("overwrite")
+    (writer.option("path", path) if path else writer).saveAsTable(table)
+
+
+class StoredGraph:
+    """Links read from bucketed tables named prefix_link, as plans need them (see write_links)."""
+
+    def __init__(self, spark: SparkSession, prefix: str):
+        self.spark, self.prefix = spark, prefix
+
+    def table(self, name: str) -> str:
+        return f"{self.prefix}_{str(name).replace('.', '_').lower()}"
+
+    @classmethod
+    def save(cls, graph, names: list[str], prefix: str, buckets: int = 64, path: str | None = None) -> StoredGraph:
+        """Write links of a graph; path: a shared folder for them, else the warehouse."""
+        out = cls(graph.spark, prefix)
+        for n in names:
+            write_links(graph.link(n), out.table(n), buckets, path and f"{path}/{out.table(n)}")
+        return out
+
+    def link(self, name: str) -> DataFrame:
+        if not self.spark.catalog.tableExists(self.table(name)):
+            raise KeyError(f"no link {name} under {self.prefix}")
+        return self.spark.table(self.table(name))
 
 
 def link_stats(name: str, flat: DataFrame) -> DataFrame:

@@ -141,7 +141,11 @@ class TradeGraph:
             return stage(build_adjacency(self.link(f"tail.fwd.{parts[1]}"), self.link(f"head.fwd.{parts[1]}"), kind).sort("k"), f"{kind}-{parts[1]}")
         if kind == "attr":
             _, way, otype, name = parts
-            if otype == "line":
+            if otype == "page":
+                # links_to: the paths are values, as they have no numbers
+                one = F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), 1)) if name == "links_to" else F.col(name)
+                out = self.table("pages").select(oid("page", F.col("page_id")).alias("k"), one.alias("v")).distinct()
+            elif otype == "line":
                 out = self.lines().select(oid("line", F.col("n")).alias("k"), F.col(name).alias("v"))
             elif otype in NODES:
                 table, key = NODES[otype]

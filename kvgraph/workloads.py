@@ -12,7 +12,7 @@ from .functions import baselines, graphops
 from .operators import relational as R
 from .plans import census, lower, rewrite, text
 from .plans.lower import Lowering
-from .store import apply_changes, build_adjacency, fresh_path, from_chunked, stage, to_chunked, to_flat, to_nested
+from .store import StoredGraph, apply_changes, build_adjacency, fresh_path, from_chunked, stage, to_chunked, to_flat, to_nested
 from .tradegraph import TradeGraph, const, natural
 
 START = const("customer", 0)
@@ -254,6 +254,9 @@ plan_query("degree_edges", graphops.degree(None, "contains", "out", "edges"), "s
 plan_query("degree_neighbours", graphops.degree(None, "contains"), "select l_orderkey as k, count(distinct l_partkey) as v from lineitem group by 1", k="#k", v="v")
 plan_query("degree_in", graphops.degree(None, "contains", "in"), "select l_partkey as k, count(distinct l_orderkey) as v from lineitem group by 1", k="#k", v="v")
 plan_query("largest_hub", graphops.largest_hub("customer", "knows"), f"with {KNOWS}, d as (select k, count(*) as v from knows group by 1) select k, v from d where v = (select max(v) from d)", k="#k", v="v")
+HREF = "hrefs as (select distinct page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) as path from pages)"
+plan_query("links_to", scan("attr.fwd.page.links_to"), f"with {HREF} select page_id as page, path from hrefs", page="#k", path="v")
+plan_query("m3_path_hub", let(var("d").semijoin(var("d").group((), v="max(v)"), ("v", "v")), d=scan("attr.inv.page.links_to").group(("k",), v="count(v)")), f"with {HREF}, d as (select path, count(*) as n from hrefs group by 1) select path, n from d where n = (select max(n) from d)", path="k", n="v")
 plan_query("foreach_degree", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).group((), v="count(v)")), f"with {KNOWS} select k, count(*) as v from knows where {PLACED_BY.replace('o_custkey', 'k')} group by 1", k="#k", v="v2")
 plan_query("foreach_topk", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).project("v", "v").sort("k desc").limit(3)), f"with {KNOWS}, r as (select k, v, row_number() over (partition by k order by v desc) as r from knows where {PLACED_BY.replace('o_custkey', 'k')}) select k, v from r where r <= 3", k="#k", v="#v")
 plan_query("foreach_driver", ForEach(graphops.nodes(*(const("customer", i) for i in (0, 7, 14))), lambda x: scan("out.knows").semijoin(x, ("k", "k")).group((), v="count(v)"), "driver"), f"with {KNOWS} select k, count(*) as v from knows where k in (0, 7, 14) group by 1", k="#k", v="v2")
@@ -575,6 +578,13 @@ def sink_roundtrip(g):
     return plain(g.spark.read.parquet(path), type="type", k="#k", v="#v")
 
 
+@q("select o_custkey as k, o_orderkey as v from orders where o_custkey in (select user_id from events where event_type = 'view')")
+def semi_co_bucketed(g):
+    """S7: both sides from tables bucketed alike."""
+    stored = StoredGraph.save(g, ["out.placed", "out.act_view"], "co", 8, fresh_path(g.spark, "bucketed"))
+    return plain(Lowering(stored)(scan("out.placed").semijoin(scan("out.act_view"), ("k", "k"))), k="#k", v="#v")
+
+
 @q("select c_custkey, o_orderkey from customer join orders on c_custkey = o_custkey")
 def join_hints(g):
     return R.join(g.table("customer"), g.table("orders").withColumnRenamed("o_custkey", "c_custkey"), "c_custkey", hint="shuffle_merge").select("c_custkey", "o_orderkey")

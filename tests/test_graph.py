@@ -206,6 +206,20 @@ def test_semijoin_never_a_nested_loop(g):
         assert "NestedLoop" not in text and "Cartesian" not in text
 
 
+def test_stored_links_meet_without_exchange(g, spark):
+    stored = store.StoredGraph.save(g, ["out.placed", "out.act_view"], "alike", 4, store.fresh_path(spark, "alike"))
+    was = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = Lowering(stored)(scan("out.placed").semijoin(scan("out.act_view"), ("k", "k")))
+        assert "Exchange" not in plan._jdf.queryExecution().executedPlan().toString()
+        assert sorted(map(tuple, plan.select("k", "v").collect())) == got(g, scan("out.placed").semijoin(scan("out.act_view"), ("k", "k")))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
+    with pytest.raises(KeyError):
+        stored.link("out.knows")
+
+
 def test_census_shapes():
     h = scan("out.e").select("k = 1")
     p = scan("out.e").semijoin(h, ("k", "v")).semijoin(scan("x"), ("v", "k")).union(scan("out.e").semijoin(h, ("k", "k")))
