@@ -67,7 +67,7 @@ def measures(text: str) -> list[float]:
     capitals = sum(1 for w in letters if len(w) > 1 and w.isupper())
     lines = [x for x in text.split("\n") if x.strip()]
     trigrams = Counter(zip(words, words[1:], words[2:], strict=False))
-    again = sum(c for c in trigrams.values() if c > 1)
+    again = sum(c - 1 for c in trigrams.values())  # beyond the first time
     twice = sum(a == b for a, b in pairwise(words))
     return [
         max(0, n - alpha - spaces - digits - ordinary) / n,
