@@ -3,7 +3,7 @@
 Equal vectors are one node with its least ids. Each ordering projects vectors by its own random frame to a few
 dimensions, shifts and quantises them, and sorts by the position on a Hilbert curve; the sort is a range
 partitioning with global ranks, and ranks fall into blocks. A query meets its own block and the two beside
-it in every ordering; what it meets is merged and reranked on the original vectors. (Vectors that aren't all
+it in every ordering; what it meets is merged by score and, where scores tie, by smaller ids, with the scores that the result has. (Vectors that aren't all
 of one length get one more coordinate that makes them so: nearest by angle is then largest by product.)
 
 An exact check follows: blocks of the first ordering have a centre and a radius, a query's product with
@@ -88,8 +88,19 @@ def matrix(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
     return np.asarray(column.flatten(), np.float64).reshape(n, -1) if n else np.empty((0, 0))
 
 
+def exact(x: np.ndarray, i: np.ndarray, y: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Products of rows i of x with rows j of y, summed in the order of the components as the result is."""
+    out = np.zeros(len(i))
+    for c in range(x.shape[1]):
+        out += x[i, c] * y[j, c]
+    return out
+
+
 def met(keep: int):
-    """For a block's rows (role 0: candidates, 1: queries): the best ``keep`` candidates of each query, and no worse than its floor."""
+    """For a block's rows (role 0: candidates, 1: queries): the best ``keep`` candidates of each query, and no worse than its floor.
+
+    A matrix product finds what may be among them, to within its rounding; exact scores, then smaller nodes, decide.
+    """
 
     def run(t: pa.Table) -> pa.Table:
         role = np.asarray(t.column("role"))
@@ -99,15 +110,20 @@ def met(keep: int):
         if len(data) and len(asked):
             x = matrix(t.column("emb"))
             d, k = x[data], min(keep, len(data))
+            longest = np.sqrt((d * d).sum(1).max())
             for lo in range(0, len(asked), 2048):
                 some = asked[lo : lo + 2048]
                 s = x[some] @ d.T
-                top = np.argpartition(-s, k - 1, axis=1)[:, :k]
-                best = np.take_along_axis(s, top, 1)
-                ok = best >= floor[some][:, None] - 1e-9
-                qs.append(np.repeat(node[some], k)[ok.ravel()])
-                cs.append(node[data[top]][ok])
-                ss.append(best[ok])
+                margin = 8 * (x.shape[1] + 2) * np.finfo(float).eps * longest * np.sqrt((x[some] ** 2).sum(1))
+                least = np.maximum(np.partition(s, len(data) - k, axis=1)[:, len(data) - k], floor[some]) - margin
+                i, j = np.nonzero(s >= least[:, None])
+                e, c = exact(x, some[i], d, j), node[data[j]]
+                order = np.lexsort((c, -e, i))
+                i, e, c = i[order], e[order], c[order]
+                ok = (np.arange(len(i)) - np.searchsorted(i, i) < k) & (e >= floor[some[i]])
+                qs.append(node[some[i[ok]]])
+                cs.append(c[ok])
+                ss.append(e[ok])
         cat = lambda a, kind: pa.array(np.concatenate(a) if a else [], kind)
         return pa.table({"q": cat(qs, pa.int64()), "c": cat(cs, pa.int64()), "s": cat(ss, pa.float64())})
 
@@ -156,7 +172,7 @@ def nearest(vectors: DataFrame, every: int = 20, k: int = 20, check: bool = True
     placed = range_prefix(keys, [F.col("m"), F.col("key"), F.col("node")], {}, rank="pos", name="curve")
     placed = stage(placed.select("node", "m", F.expr(f"cast((pos % {n}) div {size} as int)").alias("b")), "placed")  # each ordering has n places
 
-    keep = k + 4
+    keep = k + 1  # nodes, the query's own among them
     full = placed.join(nodes.select("node", "emb", "asks"), "node")
     none = F.lit(float("-inf"))
     sent = full.select("m", "b", F.lit(0).alias("role"), "node", "emb", none.alias("floor")).union(full.where("asks").select("m", F.explode(F.array(F.col("b") - 1, F.col("b"), F.col("b") + 1)).alias("b"), F.lit(1), "node", "emb", none))
@@ -172,6 +188,7 @@ def nearest(vectors: DataFrame, every: int = 20, k: int = 20, check: bool = True
 
         blocks = first.select("b", "emb").groupBy("b").applyInArrow(summed, "b int, centre array<double>, radius double").collect()  # MOST_BLOCKS at most
         numbers, centres, radii = np.array([r.b for r in blocks], np.int32), np.array([r.centre for r in blocks]), np.array([r.radius for r in blocks])
+        reach = np.sqrt((centres * centres).sum(1)) + radii if len(blocks) else radii
         floors = found.where(F.col("r") == k + 1).select(F.col("q"), F.col("s").alias("floor"))
         waiting = nodes.where("asks").select("node", "emb").join(floors, F.col("node") == F.col("q"), "left").select("node", "emb", F.coalesce("floor", none).alias("floor"))
 
@@ -182,7 +199,8 @@ def nearest(vectors: DataFrame, every: int = 20, k: int = 20, check: bool = True
                 for lo in range(0, len(b), 256):
                     part = b.slice(lo, 256)
                     x, floor = matrix(part.column(1)), np.asarray(part.column(2))
-                    most = x @ centres.T + np.sqrt((x * x).sum(1))[:, None] * radii + 1e-9
+                    length = np.sqrt((x * x).sum(1))[:, None]
+                    most = x @ centres.T + length * radii + 1e-9 * np.maximum(1, length * reach)
                     i, j = np.nonzero(most >= floor[:, None])
                     yield pa.RecordBatch.from_arrays([pa.array(numbers[j]), part.column(0).take(pa.array(i)), part.column(1).take(pa.array(i)), part.column(2).take(pa.array(i))], ["b", "node", "emb", "floor"])
 

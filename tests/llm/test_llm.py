@@ -376,6 +376,28 @@ def test_neighbours_odd_rows(spark):
     assert ann.nearest(v.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("width,scale", [(40, 1.0), (48, 0.1)])
+def test_neighbours_ties_go_to_smaller_ids(spark, width, scale):
+    """Distinct vectors with two components set: scores take three values, so hundreds tie at every cut."""
+    pairs = [(i, j) for i in range(width) for j in range(i)]
+    ids = random.Random(0).sample(range(10 * len(pairs)), len(pairs))
+    rows = [(n, [scale * (x in p) for x in range(width)]) for n, p in zip(ids, pairs, strict=True)]
+    x = np.array([v for _, v in rows], np.float32).astype(np.float64)
+    want = brute(list(zip(ids, x, strict=True)))
+    got = {}
+    for r in sorted(ann.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<float>")).collect()):
+        got.setdefault(r.query_id, []).append(r.vec_id)
+    assert got == want
+
+
+def test_met_keeps_smallest_of_equal_scores():
+    import pyarrow as pa
+
+    nodes = np.random.default_rng(0).permutation(512)
+    t = pa.table({"role": [0] * 512 + [1], "node": [*nodes, 600], "emb": [[float(i == j) for j in range(512)] + [0.0] for i in range(512)] + [[0.0] * 512 + [1.0]], "floor": [-np.inf] * 513})
+    assert sorted(ann.met(21)(t).column("c").to_pylist()) == list(range(21))
+
+
 def test_hilbert_is_a_walk():
     grid = np.array([(a, b, c) for a in range(8) for b in range(8) for c in range(8)])
     key = ann.hilbert(grid, 3)
