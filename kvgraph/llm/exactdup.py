@@ -8,7 +8,7 @@ text is one row a task. The index is written by ranges of buckets to the shared
 entry by key and digest.
 
 Defined cases: null text counts as empty, and empty texts are copies of each other; rows that share id and
-text all get the same answer; rows without an id get one too, and stay only if no copy has an id; an empty
+text all get the same answer, and one of them stays in exact_dedup; rows without an id get one too, and stay only if no copy has an id; an empty
 table gives an empty index; other columns are ignored, whatever their names.
 """
 
@@ -17,7 +17,7 @@ from __future__ import annotations
 import math
 import string
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import stage
@@ -68,9 +68,15 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows that stay, columns as they came. Ids must be unique."""
-    keep = build_index(docs, id_col, text_col).select(F.col("keep_id").alias("__keep"))
-    return docs.join(keep, docs[id_col].eqNullSafe(F.col("__keep")), "left_semi")
+    """One row of each text, columns as they came: of rows that share id and text, too, one stays."""
+    norm, given = normalised(text_col), F.col(id_col)
+    # Struct keys hold null equal to null, in joins as in windows.
+    keyed = docs.withColumn("__key", F.struct(F.xxhash64(norm).alias("h"), F.sha2(norm, 256).alias("text_sha256"), given.alias("id")))
+    plain = [F.col(c) for c, kind in docs.dtypes if "map<" not in kind and "variant" not in kind]  # the others have no hash
+    one = Window.partitionBy("__key").orderBy(F.col(text_col), F.xxhash64(*plain))
+    keyed = keyed.withColumn("__copy", F.row_number().over(one)).where("__copy = 1")  # the limit acts before the exchange, so no key is hot
+    keep = build_index(docs, id_col, text_col).select(F.struct("h", "text_sha256", F.col("keep_id").alias("id")).alias("__keep"))
+    return keyed.join(keep, F.col("__key") == F.col("__keep"), "left_semi").select(*docs.columns)
 
 
 ORACLE = """

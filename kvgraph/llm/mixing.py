@@ -12,7 +12,7 @@ are separate rows; other columns of the input are ignored, whatever their names.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import WORD, range_prefix, stage
@@ -47,31 +47,37 @@ def source_targets(sources: DataFrame, weights: tuple[int, ...], max_epochs: int
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epochs: int = 3, seed: str = "mix", id_col: str = "doc_id", source_col: str = "source", text_col: str = "text") -> DataFrame:
     """One row per document: doc_id, source, size, source_size, target, taken (tokens, repeats counted),
-    copies, finish (virtual time of its first copy).
+    copies, finish (virtual time of its first copy), text_hash (tells rows of one id apart).
 
     weights repeat over the sources in code-point order, null last.
     """
-    sized = stage(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(text_col).alias("size")), "sized")
+    sized = stage(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(text_col).alias("size"), F.xxhash64(text_col).alias("text_hash")), "sized")
     sources, budget = source_targets(sized.groupBy("source").agg(F.sum("size").alias("source_size"), F.max("size").alias("largest")), weights, max_epochs)
     # Sources are joined by value, null with null; AQE splits a hot one.
     joined = sized.withColumnRenamed("source", "__s").join(sources, F.col("__s").eqNullSafe(F.col("source")), "inner").drop("__s")
     joined = joined.withColumn("key", F.md5(F.concat(F.lit(seed + ":"), F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))))
-    queue = range_prefix(joined, [F.col("rank"), F.col("key"), F.col("doc_id"), F.col("size")], {"upto": "size"}, rank="row", name="queues")
-    queue = stage(queue.withColumn("upto", F.col("upto") - F.col("start")).select("row", "doc_id", "source", "size", "source_size", "target", "rank", "key", "upto"), "queued")
+    queue = range_prefix(joined, [F.col("rank"), F.col("key"), F.col("doc_id"), F.col("size"), F.col("text_hash")], {"upto": "size"}, rank="row", name="queues")
+    queue = stage(queue.withColumn("upto", F.col("upto") - F.col("start")).select("row", "doc_id", "source", "size", "source_size", "target", "rank", "key", "upto", "text_hash"), "queued")
     # Past virtual time 1 plus the longest overrun of any source, the budget is surely spent.
     slack = sources.where("target > 0").agg(F.max(F.col("largest") / F.col("target"))).first()[0] or 0.0
     items = queue.where("size > 0 and target > 0").select("*", F.explode(F.sequence(F.lit(0), F.lit(max_epochs - 1))).alias("epoch"))
     items = items.withColumn("finish", (F.col("upto") + F.col("epoch") * F.col("source_size")).cast("double") / F.col("target")).where(F.col("finish") <= 1.0 + slack)
     served = range_prefix(items.select("row", "rank", "epoch", "key", "doc_id", "size", "finish"), [F.col("finish"), F.col("rank"), F.col("epoch"), F.col("key"), F.col("doc_id"), F.col("row")], {"sent": "size"}, name="served")
     served = served.where(F.col("sent") <= budget).groupBy("row").agg(F.sum("size").alias("taken"), F.count(F.lit(1)).alias("copies"), F.min("finish").alias("finish"))
-    return queue.join(served, "row", "left").select("doc_id", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"), F.coalesce("copies", F.lit(0)).cast("int").alias("copies"), "finish")
+    return queue.join(served, "row", "left").select("doc_id", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"), F.coalesce("copies", F.lit(0)).cast("int").alias("copies"), "finish", "text_hash")
 
 
-def apply_mix(docs: DataFrame, plan: DataFrame, id_col: str = "doc_id") -> DataFrame:
-    """The mixed corpus: every document as often as the plan takes it, columns as they came. Ids must be unique."""
-    taken = plan.where("copies > 0").select(F.col("doc_id").alias("__id"), F.col("copies").alias("__copies"))
-    joined = docs.join(taken, docs[id_col].eqNullSafe(F.col("__id")))
-    return joined.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*(docs[c] for c in docs.columns))
+def apply_mix(docs: DataFrame, plan: DataFrame, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text") -> DataFrame:
+    """The mixed corpus: every document as often as the plan of mix takes it, columns as they came.
+
+    Rows and plan meet by id, source and text, and rows that share all of these one by one.
+    """
+    # Struct keys hold null equal to null, in joins as in windows.
+    row, item = Window.partitionBy("__row").orderBy("__row"), Window.partitionBy("__item").orderBy(F.desc("__copies"))
+    taken = plan.where("copies > 0").select(F.struct("doc_id", "source", "text_hash").alias("__item"), F.col("copies").alias("__copies")).withColumn("__i", F.row_number().over(item))
+    rows = docs.withColumn("__row", F.struct(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), F.xxhash64(text_col).alias("text_hash"))).withColumn("__r", F.row_number().over(row))
+    joined = rows.join(taken, (F.col("__row") == F.col("__item")) & (F.col("__r") == F.col("__i")))
+    return joined.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*docs.columns)
 
 
 ORACLE = r"""

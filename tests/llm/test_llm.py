@@ -421,3 +421,31 @@ def test_pipeline_stages(spark):
         if name == "exact":
             assert docs.select(F.lower("text")).distinct().count() == docs.count()
     assert p.run(spark, BIG).count() == docs.count() > 500
+
+
+def test_pipeline_stages_on_repeated_and_null_ids(spark):
+    import corpus_pipeline as p
+
+    docs = odd_documents(spark)
+    more = [(None, "A text without an id here", "a"), (None, None, "b"), (20, "A TEXT with and without an id", "a"), (None, "a text with and without an id", "a")]
+    more += [(30, "said once under this id", "a"), (30, "and said otherwise under this one", "a")] + [(31, f"six rows of one id, this is {i}", "c") for i in range(6)] + [(None, "the very same row", "b")] * 5
+    docs = docs.union(spark.createDataFrame([(i, t, s, "en", 0, 0, "x") for i, t, s in more], DOCS))
+    fold = lambda t: (t or "").translate(str.maketrans(exactdup.string.ascii_uppercase, exactdup.string.ascii_lowercase))
+    best = {}
+    for r in docs.collect():
+        best[fold(r.text)] = max(best.get(fold(r.text), -1), -1 if r.doc_id is None else r.doc_id)
+    kept = p.exact(spark, docs, BIG)
+    assert kept.columns == docs.columns
+    assert sorted((fold(r.text), -1 if r.doc_id is None else r.doc_id) for r in kept.collect()) == sorted(best.items())
+    for some in (docs, kept):
+        plan = mixing.mix(some)
+        planned, got, held = Counter(), Counter(), Counter()
+        for r in plan.collect():
+            planned[r.doc_id, r.source, r.size] += r.copies
+        for r in some.collect():
+            held[r.doc_id, r.source, r.text] += 1
+        out = mixing.apply_mix(some, plan)
+        for r in out.select("*", mixing.word_count().alias("size")).collect():
+            got[r.doc_id, r.source, r.size] += 1
+        assert out.columns == some.columns and got == +planned
+        assert all(n <= 3 * held[k] for k, n in Counter((r.doc_id, r.source, r.text) for r in out.collect()).items())
