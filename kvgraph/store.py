@@ -59,9 +59,10 @@ def to_chunked(flat: DataFrame, key: str = "k", member: str = "v") -> DataFrame:
 
 
 def from_chunked(chunked: DataFrame) -> DataFrame:
-    """Members of bitmaps again, bit by bit, in generated code (no Python)."""
+    """Members of bitmaps again, bit by bit (no Python); only bytes with a bit set become rows."""
     byte = F.conv(F.hex(F.substring("bits", F.col("i") + 1, F.lit(1))), 16, 10).cast("int")
-    bytes_ = chunked.select("k", "bucket", "bits", F.explode(F.sequence(F.lit(0), F.lit(4095))).alias("i")).select("k", "bucket", "i", byte.alias("byte")).where("byte > 0")
+    used = F.filter(F.sequence(F.lit(0), F.lit(4095)), lambda i: F.substring("bits", i + 1, F.lit(1)) != F.unhex(F.lit("00")))
+    bytes_ = chunked.select("k", "bucket", "bits", F.explode(used).alias("i")).select("k", "bucket", "i", byte.alias("byte"))
     bits = bytes_.select("k", "bucket", "i", "byte", F.explode(F.sequence(F.lit(0), F.lit(7))).alias("b")).where("shiftright(byte, b) & 1 = 1")
     return bits.select("k", ((F.col("bucket") - 1) * 32768 + F.col("i") * 8 + F.col("b") + 1).alias("v"))
 

@@ -381,6 +381,12 @@ def layout_roundtrip(g):
     return plain(from_chunked(to_chunked(to_flat(to_nested(flat)))), k="#k", v="#v")
 
 
+@q("select distinct l_suppkey as k, l_partkey as v from lineitem")
+def layout_roundtrip_all(g):
+    """Every collection of the link through the nested and the bitmap layout."""
+    return plain(from_chunked(to_chunked(to_flat(to_nested(g.link("out.supplies").select("k", "v"))))), k="#k", v="#v")
+
+
 @q(f"with {LINES} select n, ord, part from lines")
 def line_oids(g):
     return g.lines().select("n", F.col("order").alias("ord"), "part")

@@ -177,6 +177,14 @@ def test_upkeep_of_parallel_edges(spark):
     assert after.where("k = 4").first().mult == 1 and store.apply_changes(after, one.limit(0), one).where("k = 4").isEmpty()
 
 
+def test_bitmaps_of_whole_link(g, spark):
+    """Every collection comes back, also members at the ends of a bitmap."""
+    assert workloads.queries()["layout_roundtrip_all"](spark, SF).select("k").distinct().count() == g.table("lineitem").select("l_suppkey").distinct().count()
+    edge = sorted((k, v) for k in (1, 2) for v in (1, 8, 9, 32768, 32769, 65536, (7 << 48) + 5))
+    back = store.from_chunked(store.to_chunked(spark.createDataFrame(edge, "k long, v long")))
+    assert sorted(tuple(r) for r in back.collect()) == edge
+
+
 def test_rewrites(g):
     start = graphops.nodes(workloads.START)
     plain_ = graphops.neighbours(start, "knows")
