@@ -603,6 +603,16 @@ def join_range(g):
     return R.range_join(points, iv, "x", "lo", "hi", 500).select("l_orderkey", "p_partkey")
 
 
+@q("select a.event_id, b.event_id as near_id from events a join events b on a.user_id = b.user_id and a.event_id <> b.event_id and epoch_us(b.ts) between epoch_us(a.ts) - 3600000000 and epoch_us(a.ts) + 3600000000")
+def join_range_events(g):
+    """Every event with the events of the same user within an hour of it."""
+    ev = g.table("events").select("event_id", "user_id", F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)").alias("at"))
+    hour = 3_600_000_000
+    spans = ev.select(F.col("event_id").alias("of"), "user_id", (F.col("at") - hour).alias("lo"), (F.col("at") + hour).alias("hi"))
+    near = R.range_join(ev, spans, "at", "lo", "hi", 2 * hour, ["user_id"]).where("event_id <> of")
+    return near.select(F.col("of").alias("event_id"), F.col("event_id").alias("near_id"))
+
+
 @q("select p.event_id, (select max_by(v.event_id, (v.ts, v.event_id)) from events v where v.event_type = 'view' and v.user_id = p.user_id and v.ts <= p.ts) as seen_before from events p where p.event_type = 'purchase'")
 def join_asof(g):
     ev = g.table("events")

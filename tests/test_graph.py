@@ -185,6 +185,13 @@ def test_bitmaps_of_whole_link(g, spark):
     assert sorted(tuple(r) for r in back.collect()) == edge
 
 
+def test_range_join_of_all_events_equals_brute_force(g, spark):
+    ev = [(r.event_id, r.user_id, r.ts) for r in g.table("events").collect()]
+    want = sorted((a, b) for a, u, t in ev for b, w, s in ev if u == w and a != b and abs((t - s).total_seconds()) <= 3600)
+    found = sorted(tuple(r) for r in workloads.queries()["join_range_events"](spark, SF).collect())
+    assert found == want and found
+
+
 def test_rewrites(g):
     start = graphops.nodes(workloads.START)
     plain_ = graphops.neighbours(start, "knows")
