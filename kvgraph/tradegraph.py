@@ -1,7 +1,8 @@
 """The property graph of the given tables, as links: labels, edge ends, attributes, neighbourhood indexes.
 
 Object ids are type code << 48 | natural number + 1: positive, unique over nodes and edges, computed where
-the row lies. Lines have no natural key and get consecutive numbers in a fixed order.
+the row lies. Lines have no natural key and get consecutive numbers in a fixed order, as do turns beyond the
+1024th of a conversation.
 """
 
 from __future__ import annotations
@@ -73,6 +74,24 @@ class TradeGraph:
             self.edge_sets["lines"] = stage(joined.select(*(F.col(a).alias(b) for a, b in cols.items())), "lines")
         return self.edge_sets["lines"]
 
+    def turns(self) -> DataFrame:
+        """conv_id, turn, n (of the turn), before (of the turn before it), a row a turn after the first.
+
+        Usual turns get conv_id * 1024 + turn where they lie; those it has no room for, consecutive numbers
+        from 2^46 on, so that no two turns share one.
+        """
+        if "turns" not in self.edge_sets:
+            t = self.table("conversations").where("conv_id is not null and turn > 0").select(F.col("conv_id").cast("long"), F.col("turn").cast("long")).distinct()
+            ends = t.select("conv_id", F.explode(F.array("turn", F.col("turn") - 1)).alias("at")).distinct()
+            fits = f"at between 0 and 1023 and conv_id between 0 and {(1 << 36) - 1}"
+            far = number(ends.where(f"not ({fits})"), [F.col("conv_id"), F.col("at")]).select("conv_id", "at", (F.col("n") + (1 << 46)).alias("far"))
+            far = stage(far, "far_turns")
+            for name, off in (("n", 0), ("before", 1)):
+                at = F.col("turn") - off
+                t = t.withColumn("at", at).join(far, ["conv_id", "at"], "left").withColumn(name, F.coalesce("far", F.col("conv_id") * 1024 + F.col("at"))).drop("at", "far")
+            self.edge_sets["turns"] = stage(t, "turns")
+        return self.edge_sets["turns"]
+
     def edges(self, etype: str) -> DataFrame:
         """(edge, tail, head, and attributes) of an edge type."""
         if etype not in self.edge_sets:
@@ -96,8 +115,8 @@ class TradeGraph:
             ev = self.table("events").where(c("event_type") == etype[4:]).withColumn("part", F.get_json_object("props", "$.k").cast("long"))
             return ev.where("part is not null and user_id is not null").select(me(c("event_id")), *ends("customer", "user_id", "part", "part"), "ts", "value")
         if etype == "reply_of":
-            t = self.table("conversations").where("turn > 0").select((c("conv_id") * 1024 + c("turn")).alias("n"))
-            return t.select(me(c("n")), oid("turn", c("n")).alias("tail"), oid("turn", c("n") - 1).alias("head"))
+            t = self.turns()
+            return t.where("turn > 0").select(me(c("n")), oid("turn", c("n")).alias("tail"), oid("turn", c("before")).alias("head"))
         li = self.lines()
         if etype == "contains":
             return li.select(me(c("n")), *ends("order", "order", "part", "part"), "quantity", "price", "shipdate")

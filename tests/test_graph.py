@@ -192,6 +192,30 @@ def test_range_join_of_all_events_equals_brute_force(g, spark):
     assert found == want and found
 
 
+def test_turns_of_long_conversations_stay_apart(spark, tmp_path):
+    """Conversations of more than 1024 turns share no number with those that follow."""
+    lengths = {0: 1500, 1: 3, 2: 1025, 3: 2, 1 << 40: 4}
+    rows = [(i, t) for i, n in lengths.items() for t in range(n)]
+    spark.createDataFrame(rows, "conv_id long, turn long").write.parquet(f"{tmp_path}/conversations.parquet")
+    made = tradegraph.TradeGraph(spark, str(tmp_path))
+    edges = made.edges("reply_of").collect()
+    assert len({r.edge for r in edges}) == len(edges) == sum(n - 1 for n in lengths.values())
+    assert len({x for r in edges for x in (r.tail, r.head)}) == len(rows)
+    above = {r.tail: r.head for r in edges}
+    assert len(above) == len(edges) and sorted(_depth(above).values()) == sorted(n - 1 for n in lengths.values())
+
+
+def _depth(above):
+    """The number of replies below each root, along chains."""
+    below, out = {h: t for t, h in above.items()}, {}
+    for root in set(below) - set(above):
+        n, at = 0, root
+        while at in below:
+            n, at = n + 1, below[at]
+        out[root] = n
+    return out
+
+
 def test_rewrites(g):
     start = graphops.nodes(workloads.START)
     plain_ = graphops.neighbours(start, "knows")
