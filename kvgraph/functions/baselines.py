@@ -38,6 +38,8 @@ def supersteps_bfs(graph, start: int, etype: str, max_steps: int = 100) -> DataF
         state = stage(state.join(sent, "k", "left").select("k", F.coalesce("depth", "got").alias("depth"), (F.col("depth").isNull() & F.col("got").isNotNull()).alias("active")), "state")
         if state.where("active").isEmpty():
             break
+    else:
+        raise RuntimeError(f"nodes are still active after {max_steps} supersteps")
     return state.where("depth is not null").select("k", "depth")
 
 

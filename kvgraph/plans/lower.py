@@ -163,6 +163,9 @@ class Lowering:
                 env[name] = stage(Lowering(self.graph, env)(plan), "step")
             if p.until is not None and Lowering(self.graph, env)(p.until).isEmpty():
                 break
+        else:
+            if p.until is not None and not p.max_steps:
+                raise RuntimeError(f"the stop condition isn't met after {limit} steps")
         return env[p.result or p.step[-1][0]]
 
 

@@ -216,6 +216,19 @@ def _depth(above):
     return out
 
 
+def test_recursion_beyond_its_safety_cap_raises(spark, monkeypatch):
+    chain = Toy(spark, {"knows": [(100 + i, i, i + 1) for i in range(5)]})
+    move = scan("out.knows").semijoin(var("at"), ("k", "k")).project("v", "v")
+    plan = lambda steps: Iterate((("at", graphops.nodes(0)),), (("at", move),), var("at"), steps, "at")
+    monkeypatch.setattr(lower, "SAFETY_STEPS", 3)
+    with pytest.raises(RuntimeError, match="3 steps"):
+        Lowering(chain)(plan(None))
+    assert got(chain, plan(3)) == [(3, 3)]
+    with pytest.raises(RuntimeError, match="3 supersteps"):
+        baselines.supersteps_bfs(chain, 0, "knows", 3)
+    assert baselines.supersteps_bfs(chain, 0, "knows", 6).count() == 6
+
+
 def test_rewrites(g):
     start = graphops.nodes(workloads.START)
     plain_ = graphops.neighbours(start, "knows")
