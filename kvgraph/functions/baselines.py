@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..store import stage
+from ..algebra import Plan
+from ..plans.lower import Lowering
+from ..store import stage, unstage
 
 
 def navigate(graph, start: int, etype: str, k: int, most: int = 200) -> set[int]:
@@ -35,7 +37,9 @@ def supersteps_bfs(graph, start: int, etype: str, max_steps: int = 100) -> DataF
     state = stage(ids.select("k", F.when(F.col("k") == start, F.lit(0)).alias("depth"), (F.col("k") == start).alias("active")), "state")
     for step in range(1, max_steps + 1):
         sent = e.join(state.where("active"), "k").select(F.col("v").alias("k"), (F.col("depth") + 1).alias("got")).groupBy("k").agg(F.min("got").alias("got"))
+        old = state
         state = stage(state.join(sent, "k", "left").select("k", F.coalesce("depth", "got").alias("depth"), (F.col("depth").isNull() & F.col("got").isNotNull()).alias("active")), "state")
+        unstage(old)
         if state.where("active").isEmpty():
             break
     else:
@@ -43,6 +47,12 @@ def supersteps_bfs(graph, start: int, etype: str, max_steps: int = 100) -> DataF
     return state.where("depth is not null").select("k", "depth")
 
 
+def join_plan(graph, plan: Plan) -> DataFrame:
+    """The relational plan in place of a semijoin program, over the same links: every semijoin is an inner join with
+    the right side as it is, and a distinct; a difference is an outer join that keeps what found nothing."""
+    return Lowering(graph, joins=True)(plan)
+
+
 def recursive_sql(graph, start: int, etype: str, depth: int) -> DataFrame:
     """A recursive query: a row a walk, so it is bounded by depth and fit for acyclic or shallow walks only."""
     graph.link(f"out.{etype}").select("k", "v").createOrReplaceTempView("__edges")

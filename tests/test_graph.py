@@ -155,8 +155,13 @@ def test_foreach_strategies(spark):
     for body in (lambda x: scan("out.e").semijoin(x, ("k", "k")).group((), v="count(v)"), lambda x: scan("out.e").semijoin(x, ("k", "k")).project("v", "v").sort("k desc").limit(1)):
         lifted = got(toy, ForEach(graphops.nodes(1, 2, 4), body))
         assert lifted and lifted == got(toy, ForEach(graphops.nodes(1, 2, 4), body, "driver"))
-    none = ForEach(graphops.nodes(9), lambda x: scan("out.e").semijoin(x, ("k", "k")).group((), v="count(v)"), outer=True)
+    none = ForEach(graphops.nodes(9), lambda x: scan("out.e").semijoin(x, ("k", "k")).group(("k",), v="count(v)"), outer=True)
     assert got(toy, none) == [(9, None, None)]
+    # the group of an empty set is one pair, lifted or not
+    for how in ("lift", "driver", "lateral"):
+        assert got(toy, ForEach(graphops.nodes(1, 9), lambda x: scan("out.e").semijoin(x, ("k", "k")).group((), v="count(v)"), how)) == [(1, 0, 1), (9, 0, 0)]
+    with pytest.raises(ValueError, match="no strategy"):
+        ForEach(graphops.nodes(1), lambda x: x, "anyhow")
 
 
 def test_project_and_guards(spark):
@@ -340,11 +345,49 @@ def test_streams(spark, tmp_path):
     some = spark.createDataFrame([(i,) for i in range(20)], "k long")
     assert drain(streaming.stream_semijoin_static(edges(), some))[0].count() == ev.where("user_id < 20").count()
     view, buy = edges().where("event_type = 'view'"), edges().where("event_type = 'purchase'")
-    drain(streaming.stream_semijoin_stream(view, buy))
-    streaming.maintain_adjacency(edges(), f"{tmp_path}/adj", f"{tmp_path}/adjc").awaitTermination()
-    assert spark.read.parquet(f"{tmp_path}/adj/version=0").agg(F.sum("mult")).first()[0] == 1000
-    hub, _ = drain(streaming.running_hub(edges()), "update")
-    assert hub.agg(F.max("n")).first()[0] == ev.groupBy("user_id").count().agg(F.max("count")).first()[0]
+    table = streaming.as_edges(ev)
+    want = streaming.stream_semijoin_stream(table.where("event_type = 'view'"), table.where("event_type = 'purchase'"), "1 day", on=("k",))
+    found = drain(streaming.stream_semijoin_stream(view, buy, "1 day", on=("k",)))[0]
+    assert sorted(r.event_id for r in found.collect()) == sorted(r.event_id for r in want.collect()) != []
+    ev.where("event_id % 10 = 0").write.parquet(f"{tmp_path}/gone")
+    streaming.maintain_adjacency(edges(), f"{tmp_path}/adj", f"{tmp_path}/adjc", 8).awaitTermination()
+    index = store.StoredIndex(spark, f"{tmp_path}/adj", 8)
+    assert index.read(1).agg(F.sum("mult")).first()[0] == 1000
+    streaming.running_hub(edges(), f"{tmp_path}/hub", f"{tmp_path}/hubc").awaitTermination()
+    per = ev.groupBy("user_id").count()
+    most = per.agg(F.max("count")).first()[0]
+    assert sorted(map(tuple, spark.read.parquet(f"{tmp_path}/hub/version=1").select("k", "n").collect())) == sorted((r.user_id, most) for r in per.where(F.col("count") == most).collect())
+
+
+def test_stream_of_edges_that_come_and_go(spark, tmp_path):
+    """Batches one by one; the index after each is that of the edges that are left."""
+    schema = "event_id long, ts timestamp, k long, v long, removed boolean"
+    ts = __import__("datetime").datetime(2024, 1, 1)
+    batches = [[(1, 2, False), (1, 2, False), (3, 4, False)], [(1, 2, True), (5, 6, False)], [(3, 4, True), (1, 2, True)]]
+    want, held = [], {}
+    for i, batch in enumerate(batches):
+        spark.createDataFrame([(n, ts, k, v, gone) for n, (k, v, gone) in enumerate(batch)], schema).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+        edges = spark.readStream.schema(schema).parquet(f"{tmp_path}/in")
+        streaming.maintain_adjacency(edges, f"{tmp_path}/adj", f"{tmp_path}/adjc", 4).awaitTermination()
+        for k, v, gone in batch:
+            held[k, v] = held.get((k, v), 0) + (-1 if gone else 1)
+        want = sorted((*p, n) for p, n in held.items() if n)
+        index = store.StoredIndex(spark, f"{tmp_path}/adj", 4)
+        assert sorted(map(tuple, index.read(i + 1).collect())) == want
+    assert want == [(5, 6, 1)]
+
+
+def test_upkeep_rewrites_touched_buckets_only(spark, tmp_path):
+    whole = spark.range(2000).select((F.col("id") % 200).alias("k"), F.col("id").alias("v"))
+    index = store.StoredIndex(spark, f"{tmp_path}/index", 16)
+    index.create(whole.withColumn("mult", F.lit(1).cast("long")))
+    new, old = spark.createDataFrame([(7, 9000), (7, 9000)], "k long, v long"), whole.where("k = 7 and v < 500")
+    assert index.apply(new, old, 1) == 1
+    rest = whole.where("not (k = 7 and v < 500)").withColumn("mult", F.lit(1).cast("long")).union(spark.createDataFrame([(7, 9000, 2)], "k long, v long, mult long"))
+    assert sorted(map(tuple, index.read(1).collect())) == sorted(map(tuple, rest.collect()))
+    assert index.read(0).count() == 2000 and len([v for v in index.manifest(1).values() if v == 1]) == 1
+    assert index.apply(new, old.limit(0), 1) == 1 and index.read(1).where("v = 9000").first().mult == 2  # written again
+    assert index.vacuum(1) == [] and sorted(index.manifest(1).values()).count(0) == 15
 
 
 def test_run_all_is_independent(g):
