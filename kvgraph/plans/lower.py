@@ -257,12 +257,25 @@ class Lowering:
             at = at.child
         if at.right is not hole or at.op != "eq" or len(at.compared) > 1 or at.compared[0][1] != "k" or A.free(at.left):
             raise ValueError("a lateral body begins with a semijoin of a persistent set with the key of the pair")
-        links = self(at.left)
-        found = links.toDF(*links.columns).where(F.col(at.compared[0][0]) == F.col("__pair").outer())
+        body = f"select * from {{links}} where {at.compared[0][0]} = __pair"
         for step in reversed(chain):
-            found = self.inner({"step": found})(_over(step))
+            if isinstance(step, A.Select):
+                body = f"select * from ({body}) where {step.pred}"
+            elif isinstance(step, A.Project):
+                if step.on_conflict != "merge":
+                    raise ValueError("a lateral body merges keys that meet")
+                body = f"select distinct {', '.join([f'{step.key} as k', *(f'{e} as {n}' for e, n in zip(step.exprs, step.values, strict=True))])} from ({body})"
+            elif isinstance(step, A.Group):
+                if len(step.by) > 1:
+                    raise ValueError("a lateral body groups by one column or none")
+                aggs = ", ".join([f"{step.by[0] if step.by else '0L'} as k", *(f"{e} as {n}" for n, e in step.aggs)])
+                body = f"select {aggs} from ({body})" + (f" group by {step.by[0]}" if step.by else "")
+            elif isinstance(step, A.Limit):
+                orders = step.child.orders if isinstance(step.child, A.Sort) else ()
+                body = f"select * from ({body}) order by {', '.join([*orders, 'k', *step.values])} limit {step.n}"
         keys = outer.select(F.col("k").alias("__pair")).distinct()
-        return shaped(keys.lateralJoin(found), F.col("__pair"), also=("__pair",))
+        found = self.spark.sql(f"select * from {{keys}}, lateral ({body})", keys=keys, links=self(at.left))
+        return shaped(found, F.col("__pair"), also=("__pair",))
 
     def iterate(self, p: A.Iterate) -> DataFrame:
         """Rounds until the condition is empty; in per-pair evaluation each pair stops by itself."""
@@ -297,12 +310,6 @@ class Lowering:
         return reduce(lambda a, b: a.unionByName(b), finished, env[result])
 
 
-def _over(step: A.Plan) -> A.Plan:
-    """One step of a chain, over the name of what came before; a limit takes its sort with it."""
-    child = A.Sort(A.Var("step"), step.child.orders) if isinstance(step, A.Limit) and isinstance(step.child, A.Sort) else A.Var("step")
-    return A.replace(step, child=child)
-
-
 def shaped(df: DataFrame, key, above: list[str] = (), also: tuple = ()) -> DataFrame:
     """(outer contexts, key of the pair, key of the result, its values)."""
     values = [c for c in value_columns(df) if c not in ("__key", *also)]

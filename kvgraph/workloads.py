@@ -6,14 +6,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import algebra as A
-from . import sources
+from . import sources, streaming
 from .algebra import ForEach, Iterate, Rows, let, pairs, scan, var
 from .functions import baselines, graphops
 from .operators import relational as R
-from .plans import census, lower, rewrite, text
+from .plans import census, rewrite, text
 from .plans.lower import Lowering
-from .store import StoredGraph, apply_changes, build_adjacency, fresh_path, from_chunked, stage, to_chunked, to_flat, to_nested
-from .tradegraph import TradeGraph, const, natural
+from .plans.semijoin import STRATEGIES, filtered, semijoin
+from .store import Catalog, StoredGraph, StoredIndex, TypedLinks, apply_changes, fresh_path, from_chunked, link_stats, stage, to_chunked, to_flat, to_nested
+from .tradegraph import MASK, TradeGraph, const, natural
 
 START = const("customer", 0)
 
@@ -162,12 +163,36 @@ plan_query("w5_chain_only", w5_new_groups(joint=False), W_SQL["w5_chain"], **W_C
 
 @q(W_SQL["w3"])
 def w3_two_places_query(g):
-    x, y = g.table("supplier").agg(F.min("s_nationkey"), F.max("s_nationkey")).first()
-    return plain(Lowering(g)(w3_two_places(x=x, y=y)), **W_COLS["w3"])
+    return plain(Lowering(g)(w3_two_places(**_nations(g))), **W_COLS["w3"])
 
 
 _found["w3_two_places"], _sql["w3_two_places"] = _found.pop("w3_two_places_query"), _sql.pop("w3_two_places_query")
 
+
+
+def _links(plan: A.Plan) -> list[str]:
+    return sorted({p.name for p in A.nodes(A.inlined(plan)) if isinstance(p, A.Scan)})
+
+
+def optimized(g, plan: A.Plan) -> DataFrame:
+    """The plan after all rewrites, sizes from the catalog of the links it scans; what several operators read is staged."""
+    if (key := "catalog") not in vars(g):
+        setattr(g, key, Catalog(g, []))
+    known = g.catalog.stats
+    known.update(Catalog(g, [n for n in _links(plan) if n not in known]).stats)
+    best = rewrite.optimize(plan, {"knows"}, rewrite.estimate(g.catalog))
+    return Lowering(g, keep=rewrite.shared(best))(best)
+
+
+def _nations(g) -> dict[str, int]:
+    x, y = g.table("supplier").agg(F.min("s_nationkey"), F.max("s_nationkey")).first()
+    return {"x": x, "y": y}
+
+
+for _w in WORKLOADS:
+    q(W_SQL[_w], f"{_w}_optimized")(lambda g, w=_w: plain(optimized(g, WORKLOADS[w](**(_nations(g) if w == "w3" else {}))), **W_COLS[w]))
+    q(W_SQL[_w], f"base_join_{_w}")(lambda g, w=_w: plain(baselines.join_plan(g, WORKLOADS[w](**(_nations(g) if w == "w3" else {}))), **W_COLS[w]))
+
 # A1, A2, K1, K2, G1-G5, G12, G13
 plan_query("scan_forward", scan("attr.fwd.customer.c_mktsegment"), "select c_custkey as customer, c_mktsegment as segment from customer", customer="#k", segment="v")
 plan_query("scan_inverted", scan("attr.inv.part.p_brand"), "select p_brand as brand, p_partkey as part from part", brand="k", part="#v")
@@ -192,7 +217,7 @@ BRAND = scan("attr.inv.part.p_brand").select("k = 'Brand#2'")
 SOLD = scan("out.supplies").select(f"k in ({const('supplier', 0)}, {const('supplier', 1)})")
 plan_query("semi_kk", scan("attr.fwd.customer.c_name").semijoin(FRIENDS, ("k", "k")), f"select c_custkey as k, c_name as v from customer where {PLACED_BY.replace('o_', 'c_')}", k="#k", v="v")
 KV_SQL = "select p_partkey as k, p_name as v from part where p_partkey in (select l_partkey from lineitem where l_suppkey in (0, 1))"
-for _s in ("auto", "probe_each", "broadcast", "shuffled_hash", "sort_merge", "bit_array", "bitmap", "bloom", "index_temp"):
+for _s in STRATEGIES:
     plan_query("semi_kv" if _s == "auto" else f"semi_kv_{_s}", scan("attr.fwd.part.p_name").semijoin(SOLD, ("k", "v"), strategy=_s), KV_SQL, k="#k", v="v")
 VK = scan("out.supplies").semijoin(scan("attr.fwd.part.p_size").select("v > 45"), ("v", "k"))
 plan_query("semi_vk", VK, "select distinct l_suppkey as k, l_partkey as v from lineitem join part on l_partkey = p_partkey where p_size > 45", k="#k", v="#v")
@@ -208,6 +233,32 @@ for _op, _sign in (("differs", "<>"), ("lt", "<"), ("le", "<="), ("gt", ">"), ("
     plan_query(f"semi_{_op}", SIZES.semijoin(scan("attr.fwd.part.p_size").select(f"k < {const('part', 20)}"), ("v", "v"), _op), f"select p_partkey as k, p_size as v from part a where exists (select 1 from part b where b.p_partkey < 20 and a.p_size {_sign} b.p_size)", k="#k", v="v")
 plan_query("semi_multi", scan("out.supplies").project("k", "struct(k, v)").semijoin(scan("out.supplies").select("v % 3 = 0").project("k", "struct(k, v)"), ("v", "v")), f"select distinct l_suppkey as k, l_partkey as v from lineitem where ({const('part', 0)} + l_partkey) % 3 = 0", k="#k", v="#v.v")
 
+plan_query("semi_two_columns", scan("out.act_view").semijoin(scan("out.act_click"), (("k", "k"), ("v", "v"))), "select distinct user_id as k, cast(json_extract_string(props, '$.k') as bigint) as v from events where event_type = 'view' and (user_id, cast(json_extract_string(props, '$.k') as bigint)) in (select (user_id, cast(json_extract_string(props, '$.k') as bigint)) from events where event_type = 'click')", k="#k", v="#v")
+plan_query("semi_residual", scan("out.act_view").semijoin(scan("out.act_click"), ("k", "k"), residual="v < r_v"), "with e as (select distinct event_type as t, user_id as k, cast(json_extract_string(props, '$.k') as bigint) as v from events) select k, v from e where t = 'view' and exists (select 1 from e b where b.t = 'click' and b.k = e.k and e.v < b.v)", k="#k", v="#v")
+
+# M5: each class with every strategy (the right sides: all parts of two suppliers, parts of a brand, ...)
+_NAMES = scan("attr.fwd.part.p_name")
+_M5 = {
+    "kk": (lambda s: _NAMES.semijoin(scan("attr.fwd.part.p_size").select("v > 25"), ("k", "k"), strategy=s), "select p_partkey as k, p_name as v from part where p_size > 25", "v"),
+    "kv": (lambda s: _NAMES.semijoin(SOLD, ("k", "v"), strategy=s), KV_SQL, "v"),
+    "vk": (lambda s: scan("out.supplies").semijoin(scan("attr.fwd.part.p_size").select("v > 45"), ("v", "k"), strategy=s), "select distinct l_suppkey as k, l_partkey as v from lineitem join part on l_partkey = p_partkey where p_size > 45", "#v"),
+    "vv": (lambda s: scan("out.supplies").semijoin(BRAND, ("v", "v"), strategy=s), "select distinct l_suppkey as k, l_partkey as v from lineitem where l_partkey in (select p_partkey from part where p_brand = 'Brand#2')", "#v"),
+    "minus": (lambda s: scan("out.supplies").minus(BRAND, ("v", "v"), strategy=s), "select distinct l_suppkey as k, l_partkey as v from lineitem where l_partkey not in (select p_partkey from part where p_brand = 'Brand#2')", "#v"),
+}
+
+
+def _matrix(g, cls: str) -> DataFrame:
+    make, _, v = _M5[cls]
+    out = None
+    for s in STRATEGIES:
+        rows = plain(Lowering(g)(make(s)), strategy=f"'{s}'", k="#k", v=v)
+        out = rows if out is None else out.union(rows)
+    return out
+
+
+for _c, (_, _body, _) in _M5.items():
+    q(f"select s as strategy, k, v from ({_body}) x, (values {', '.join(f"('{s}')" for s in STRATEGIES)}) y(s)", f"m5_{_c}")(lambda g, c=_c: _matrix(g, c))
+
 # A4-A12
 plan_query("equijoin", scan("attr.fwd.customer.c_name").equijoin(scan("attr.fwd.customer.c_acctbal")), "select c_custkey as k, c_name as v, c_acctbal as v2 from customer", k="#k", v="v", v2="v2")
 plan_query("equijoin_attrs", scan("out.placed").equijoin(scan("attr.fwd.customer.c_mktsegment")), "select c_custkey as k, o_orderkey as v, c_mktsegment as v2 from customer join orders on c_custkey = o_custkey", k="#k", v="#v", v2="v2")
@@ -240,6 +291,7 @@ plan_query("k_hop_1", graphops.k_hop(START, "knows", 1), f"with {KNOWS} select k
 plan_query("k_hop_2", graphops.k_hop(START, "knows", 2), f"with {H1} select k, v from knows where k in (select c from h1)", k="#k", v="#v")
 plan_query("k_hop_3", graphops.k_hop(START, "knows", 3), f"with {H1} select k, v from knows where k in (select v from knows where k in (select c from h1))", k="#k", v="#v")
 plan_query("k_hop_within", graphops.k_hop(START, "knows", 2, within=True), f"with {H1} select c as k from h1 union select v from knows where k in (select c from h1)", k="#k")
+plan_query("k_hop_exact", graphops.k_hop(START, "knows", 2, semantics="exact"), f"with {H1} select distinct v as k from knows where k in (select c from h1) and v <> 0 and v not in (select c from h1)", k="#k")
 plan_query("two_hop_keyed", graphops.two_hop(START, "knows", "keyed"), f"with {H1} select k, v from knows where k in (select c from h1) and k <> 0", k="#k", v="#v")
 plan_query("two_hop_set", graphops.two_hop(START, "knows", exclude=()), f"with {H1} select distinct v as k from knows where k in (select c from h1)", k="#k")
 plan_query("two_hop_strict", graphops.two_hop(START, "knows"), f"with {H1} select distinct v as k from knows where k in (select c from h1) and v <> 0 and v not in (select c from h1)", k="#k")
@@ -253,6 +305,8 @@ plan_query("two_hop_within", graphops.two_hop(START, "knows", exclude=("start",)
 plan_query("degree_edges", graphops.degree(None, "contains", "out", "edges"), "select l_orderkey as k, count(*) as v from lineitem group by 1", k="#k", v="v")
 plan_query("degree_neighbours", graphops.degree(None, "contains"), "select l_orderkey as k, count(distinct l_partkey) as v from lineitem group by 1", k="#k", v="v")
 plan_query("degree_in", graphops.degree(None, "contains", "in"), "select l_partkey as k, count(distinct l_orderkey) as v from lineitem group by 1", k="#k", v="v")
+plan_query("degree_both", graphops.degree(None, "knows", "both"), f"with {KNOWS} select k, count(*) as v from (select k, v from knows union select v, k from knows) group by 1", k="#k", v="v")
+plan_query("degree_both_edges", graphops.degree(None, "act_view", "both", "edges"), "select 'c' || user_id as k, count(*) as v from events where event_type = 'view' and json_extract_string(props, '$.k') is not null group by 1 union all select 'p' || json_extract_string(props, '$.k'), count(*) from events where event_type = 'view' and json_extract_string(props, '$.k') is not null group by 1", k=f"concat(if(shiftright(k, 48) = {const('part', 0) >> 48}, 'p', 'c'), (k & {MASK}) - 1)", v="v")
 plan_query("largest_hub", graphops.largest_hub("customer", "knows"), f"with {KNOWS}, d as (select k, count(*) as v from knows group by 1) select k, v from d where v = (select max(v) from d)", k="#k", v="v")
 HREF = "hrefs as (select distinct page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) as path from pages)"
 plan_query("links_to", scan("attr.fwd.page.links_to"), f"with {HREF} select page_id as page, path from hrefs", page="#k", path="v")
@@ -260,6 +314,36 @@ plan_query("m3_path_hub", let(var("d").semijoin(var("d").group((), v="max(v)"),
 plan_query("foreach_degree", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).group((), v="count(v)")), f"with {KNOWS} select k, count(*) as v from knows where {PLACED_BY.replace('o_custkey', 'k')} group by 1", k="#k", v="v2")
 plan_query("foreach_topk", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).project("v", "v").sort("k desc").limit(3)), f"with {KNOWS}, r as (select k, v, row_number() over (partition by k order by v desc) as r from knows where {PLACED_BY.replace('o_custkey', 'k')}) select k, v from r where r <= 3", k="#k", v="#v")
 plan_query("foreach_driver", ForEach(graphops.nodes(*(const("customer", i) for i in (0, 7, 14))), lambda x: scan("out.knows").semijoin(x, ("k", "k")).group((), v="count(v)"), "driver"), f"with {KNOWS} select k, count(*) as v from knows where k in (0, 7, 14) group by 1", k="#k", v="v2")
+_F = PLACED_BY.replace("o_custkey", "k")
+plan_query("foreach_nested", ForEach(FRIENDS, lambda x: ForEach(scan("out.knows").semijoin(x, ("k", "k")).project("v", "v"), lambda y: scan("out.placed").semijoin(y, ("k", "k")).group((), v="count(v)")).project("k", "v2")), f"with {KNOWS} select k, v as friend, (select count(*) from orders where o_custkey = knows.v) as placed from knows where {_F}", k="#k", friend="#v", placed="v2")
+plan_query("foreach_order", ForEach(FRIENDS, lambda x: scan("out.knows").semijoin(x, ("k", "k")).semijoin(x, ("v", "k"), "gt")), f"with {KNOWS} select k, v from knows where {_F} and v > k", k="#k", v="#v2")
+plan_query("foreach_setops", ForEach(FRIENDS, lambda x: A.SetOp(A.SetOp(scan("out.placed").swap().project("v", "v"), scan("out.knows").semijoin(x, ("k", "k")).project("v", "v"), "intersection", "key"), x, "difference")), f"with {KNOWS} select k, v from knows where {_F} and v in (select o_custkey from orders)", k="#k", v="#v")
+plan_query("foreach_minus", ForEach(FRIENDS, lambda x: scan("label.inv").select("k = 'region'").project("v", "v").minus(x, ("k", "k"))), f"select o_custkey as k, r_regionkey::bigint as v from (select distinct o_custkey from (select c_custkey as o_custkey from customer) where {PLACED_BY}), region", k="#k", v="#v")
+plan_query("foreach_product", ForEach(FRIENDS, lambda x: x.product(scan("attr.fwd.region.r_name"))), f"select c_custkey as k, r_regionkey + 1 as n, r_name as name from customer, region where {PLACED_BY.replace('o_custkey', 'c_custkey')}", k="#k", n="v", name="v5")
+_HUBS = graphops.largest_hub("customer", "knows").union(graphops.largest_hub("customer", "placed"))
+HUB_UNION = f"with {KNOWS}, d as (select k, count(*) as v from knows group by 1), e as (select o_custkey as k, count(*) as v from orders group by 1) select k, v from d where v = (select max(v) from d) union select k, v from e where v = (select max(v) from e)"
+plan_query("hub_union", _HUBS, HUB_UNION, k="#k", v="v")
+q(HUB_UNION, "hub_union_optimized")(lambda g: plain(optimized(g, _HUBS), k="#k", v="v"))
+
+
+M10 = {
+    "degree": lambda x: scan("out.placed").semijoin(x, ("k", "k")).group((), v="count(v)"),
+    "last three": lambda x: scan("out.placed").semijoin(x, ("k", "k")).project("v", "v").sort("k desc").limit(3),
+}
+
+
+@q(f"with f as (select c_custkey as c from customer where {PLACED_BY.replace('o_custkey', 'c_custkey')}), s as (select * from (values ('lift'), ('driver'), ('lateral')) x(strategy)), r as (select o_custkey, o_orderkey, row_number() over (partition by o_custkey order by o_orderkey desc) as r from orders) select strategy, 'degree' as body, c as k, (select count(*) from orders where o_custkey = c) as v from f, s union all select strategy, 'last three', o_custkey, o_orderkey from r, s where r <= 3 and {PLACED_BY}")
+def m10_foreach(g):
+    """M10: the strategies of per-pair evaluation on two bodies."""
+    out = None
+    for how in ("lift", "driver", "lateral"):
+        for name, body in M10.items():
+            rows = plain(Lowering(g)(ForEach(FRIENDS, body, how)), strategy=f"'{how}'", body=f"'{name}'", k="#k", v="v2" if name == "degree" else "#v")
+            out = rows if out is None else out.union(rows)
+    return out
+
+
+plan_query("foreach_python", ForEach(scan("out.knows").semijoin(FRIENDS, ("k", "k")), lambda pdf: pdf.sort_values("v").tail(2)[["k", "v"]], "udf", returns="k long, v long"), f"with {KNOWS}, r as (select k, v, row_number() over (partition by k order by v desc) as r from knows where {_F}) select k, v from r where r <= 2", k="#k", v="#v2")
 # M1: a hop of one node in a hundred
 HUNDREDTH = graphops.objects_of_type("customer").project("v", "v").select("((k & 281474976710655) - 1) % 100 = 0")
 for _n, _i in (("m1_hop_plain", False), ("m1_hop_indexed", True)):
@@ -267,6 +351,9 @@ for _n, _i in (("m1_hop_plain", False), ("m1_hop_indexed", True)):
 plan_query("bfs_frontier", graphops.bfs_plan(graphops.nodes(START), "knows", 2), f"with {H1} select distinct v as k from knows where k in (select c from h1)", k="#k")
 plan_query("pattern_member_since", graphops.match_path(None, graphops.nodes(START), [("knows", "out", None), ("member_of", "out", None), ("supplier_in", "out", "k is not null")]), f"with {H1} select distinct s_nationkey::bigint as k from lines join h1 on cust = c join supplier on supp = s_suppkey", k="#k")
 plan_query("pattern_two_vars", graphops.match_path(None, FRIENDS, [("placed", "out", None), ("contains", "out", None)], "ends"), f"select distinct l_partkey as part, o_custkey as customer from orders join lineitem on o_orderkey = l_orderkey where {PLACED_BY}", customer="#k", part="#v")
+plan_query("pattern_edge_date", graphops.match_path(None, graphops.nodes(START), [("knows", "out", None), ("member_of", "out", None, ("joined", "v >= timestamp_ntz'2000-01-01'"))]), f"with {H1} select supp as k from (select cust, supp from lines group by 1, 2 having min(od) >= timestamp '2000-01-01') join h1 on cust = c group by 1", k="#k")
+plan_query("pattern_three_vars", graphops.match_path(None, FRIENDS, [("placed", "out", None), ("contains", "out", None, ("quantity", "v >= 45"))], "all"), f"select distinct o_custkey as customer, o_orderkey as ord, l_partkey as part from orders join lineitem on o_orderkey = l_orderkey where {PLACED_BY} and l_quantity >= 45", part="#k", customer="#v", ord="#v2")
+plan_query("pattern_star", graphops.match_star(graphops.objects_of_type("customer").project("v", "v"), [[("placed", "out", None), ("contains", "out", None, ("quantity", "v >= 50"))], [("act_view", "out", None)], [("customer_in", "out", f"k in ({const('nation', 1)}, {const('nation', 2)}, {const('nation', 3)})")]]), "select c_custkey as k from customer where c_nationkey in (1, 2, 3) and c_custkey in (select o_custkey from orders join lineitem on o_orderkey = l_orderkey where l_quantity >= 50) and c_custkey in (select user_id from events where event_type = 'view' and json_extract_string(props, '$.k') is not null)", k="#k")
 plan_query("adjacency_out", scan("out.contains"), "select distinct l_orderkey as k, l_partkey as v from lineitem", k="#k", v="#v")
 plan_query("adjacency_in", scan("in.contains"), "select distinct l_partkey as k, l_orderkey as v from lineitem", k="#k", v="#v")
 plan_query("link_forward", scan("head.fwd.contains"), f"with {LINES} select n as k, part as v from lines", k="#k", v="#v")
@@ -302,6 +389,19 @@ def bfs_multi(g):
     return plain(graphops.bfs(g, ids.select(F.col("k").alias("ctx"), "k"), "knows", 3), src="#ctx", node="#k", depth="depth")
 
 
+@q(f"with recursive {KNOWS}, ids as (select c_custkey, row_number() over (order by c_custkey) as r from customer where c_custkey in (select k from knows)), walk(src, node, level) as (select c_custkey, c_custkey, 0 from ids where r <= 100 union select src, v, level + 1 from walk join knows on node = k where level < 6), m as (select src, node, min(level) as depth from walk group by 1, 2) select stop, cap::int as cap, count(*) as reached, count(distinct src) as sources from m, (values ('no_new'), ('no_change'), ('cap_only')) s(stop), (values (1), (2), (3), (4), (5), (6)) c(cap) where depth <= cap group by 1, 2")
+def m4_bfs_matrix(g):
+    """M4: nodes within 1 to 6 steps of the first hundred customers with friends, by each stop rule."""
+    ids = stage(g.link("out.knows").select("k").distinct().orderBy("k").limit(100), "sources").select(F.col("k").alias("ctx"), "k")
+    out = None
+    for stop in ("no_new", "no_change", "cap_only"):
+        found = graphops.bfs(g, ids, "knows", 6, stop)
+        caps = found.select("ctx", F.explode(F.sequence(F.greatest("depth", F.lit(1)), F.lit(6))).alias("cap"))
+        rows = caps.groupBy("cap").agg(F.count(F.lit(1)).alias("reached"), F.count_distinct("ctx").alias("sources")).select(F.lit(stop).alias("stop"), "cap", "reached", "sources")
+        out = rows if out is None else out.union(rows)
+    return out
+
+
 @q(f"{LEVELS} select depth::int as depth from depth where node = 1")
 def hop_distance(g):
     return graphops.bfs(g, g.spark.createDataFrame([(0, START)], "ctx long, k long"), "knows").where(F.col("k") == const("customer", 1)).select("depth")
@@ -375,10 +475,36 @@ def adjacency_after_changes(g):
     return plain(apply_changes(old, e.where(n == 5), e.where(n == 3)), k="#k", v="#v", mult="mult")
 
 
-@q("select distinct l_suppkey as k, l_partkey as v from lineitem where l_suppkey < 5")
-def layout_roundtrip(g):
-    flat = g.link("out.supplies").select("k", "v").where(natural("k") < 5)
-    return plain(from_chunked(to_chunked(to_flat(to_nested(flat)))), k="#k", v="#v")
+@q("select 'contains' as etype, l_orderkey as k, l_partkey as v, count(*) as mult from lineitem where l_orderkey % 100 <> 3 group by 1, 2, 3 union all select 'placed', o_custkey, o_orderkey, 1 from orders where o_custkey % 100 <> 3")
+def m6_upkeep(g):
+    """M6: stored indexes of two edge types after 1 % of the nodes' edges came and 1 % went, in touched buckets only."""
+    out = None
+    for etype in ("contains", "placed"):
+        e = g.edges(etype).select(F.col("tail").alias("k"), F.col("head").alias("v"))
+        n = natural("k") % 100
+        index = StoredIndex(g.spark, fresh_path(g.spark, f"index-{etype}"), 16)
+        index.create(e.where(n != 5).groupBy("k", "v").agg(F.count(F.lit(1)).alias("mult")))
+        index.apply(e.where(n == 5), e.where(n == 3), 1)
+        rows = plain(index.read(1), etype=f"'{etype}'", k="#k", v="#v", mult="mult")
+        out = rows if out is None else out.union(rows)
+    return out
+
+
+@q("select o_orderkey as k, o_custkey as v from orders where o_orderkey < 100")
+def link_inverted_stored(g):
+    """K2: an inverse is stored from its forward link, dropped and built anew."""
+    stored = StoredGraph.save(g, ["head.fwd.placed"], "k2", 8, fresh_path(g.spark, "forward"))
+    name = stored.build_inverted("head.fwd.placed", 8)
+    stored.drop(name)
+    name = stored.build_inverted("head.fwd.placed", 8)
+    return plain(Lowering(stored)(scan(name).select(f"k < {const('order', 100)}")).join(g.edges("placed").select(F.col("edge").alias("v"), "tail"), "v").select("k", F.col("tail").alias("v")), k="#k", v="#v")
+
+
+@q("select o_custkey as k, o_orderkey as v from orders where o_custkey in (select user_id from events where event_type = 'view' and json_extract_string(props, '$.k') is not null)")
+def links_by_type(g):
+    """R17: all links in one folder, of which a scan reads its own partition."""
+    stored = TypedLinks.save(g, ["out.placed", "out.act_view"], fresh_path(g.spark, "typed"))
+    return plain(Lowering(stored)(scan("out.placed").semijoin(scan("out.act_view"))), k="#k", v="#v")
 
 
 @q("select distinct l_suppkey as k, l_partkey as v from lineitem")
@@ -394,8 +520,6 @@ def line_oids(g):
 
 @q("select 'out.placed' as link, count(*) as pairs, count(distinct o_custkey) as keys, (select max(n) from (select count(*) as n from orders group by o_custkey)) as most from orders")
 def stats_links(g):
-    from .store import link_stats
-
     return link_stats("out.placed", g.link("out.placed"))
 
 
@@ -420,29 +544,33 @@ def base_recursive_sql(g):
     return plain(baselines.recursive_sql(g, START, "knows", 2), node="#node", depth="depth")
 
 
-def _spark(g, sql: str) -> DataFrame:
-    """SQL over the given tables, under their own names."""
-    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "conversations", "embeddings", "labels", "pages"):
-        g.table(t).createOrReplaceTempView(t)
-    return g.spark.sql(sql)
+# C1-C5 over the six workloads, from the plans alone
+_all = {w: f() for w, f in WORKLOADS.items()}
 
 
-# A subquery has no place in Spark's aggregate filter: the two nations come as columns.
-_JOIN_SQL = W_SQL | {"w3": W_SQL["w3"].replace("(select min(s_nationkey) from supplier)", "x").replace("(select max(s_nationkey) from supplier)", "y").replace("join supplier on", "join (select *, min(s_nationkey) over () as x, max(s_nationkey) over () as y from supplier) s on")}
-for _w in WORKLOADS:
-    q(W_SQL[_w], f"base_join_{_w}")(lambda g, s=_JOIN_SQL[_w].replace("as varchar", "as string").replace("timestamp '", "timestamp_ntz '"): _spark(g, s))
+#: Counted by hand from the plans' source: workload, operators, semijoin classes.
+BY_HAND = {
+    "w1": ({"equijoin": 6, "limit": 1, "project": 9, "scan": 10, "select": 4, "semijoin": 6, "sort": 1, "union": 2}, {"k-v": 3, "v-v": 3}),
+    "w2": ({"equijoin": 4, "limit": 2, "project": 4, "scan": 7, "select": 2, "semijoin": 2, "sort": 2}, {"k-k": 1, "v-k": 1}),
+    "w3": ({"equijoin": 1, "group": 2, "limit": 1, "project": 5, "scan": 8, "select": 5, "semijoin": 7, "sort": 1, "union": 1}, {"k-k": 1, "k-v": 5, "v-k": 1}),
+    "w4": ({"equijoin": 1, "group": 1, "limit": 1, "project": 2, "scan": 7, "select": 3, "semijoin": 6, "sort": 1}, {"k-k": 4, "v-k": 1, "v-v": 1}),
+    "w5": ({"equijoin": 3, "group": 1, "limit": 1, "project": 6, "scan": 8, "select": 3, "semijoin": 6, "sort": 1, "union": 1}, {"k-k": 1, "k-v": 2, "v-k": 2, "v-v": 1}),
+    "w6": ({"equijoin": 1, "group": 1, "limit": 1, "project": 4, "scan": 7, "select": 3, "semijoin": 6, "sort": 1, "union": 1}, {"k-k": 2, "k-v": 2, "v-v": 2}),
+}
 
-# C1-C5 over the six workloads, from the plans alone
-_all = {w: f() for w, f in WORKLOADS.items()}
 
+def _by_hand(which: int, column: str) -> str:
+    rows = ", ".join(f"('{w}', '{op}', {n})" for w, both in BY_HAND.items() for op, n in both[which].items())
+    return f"select workload, {column}, n::bigint as n from (values {rows}) x(workload, {column}, n)"
 
-@q()
+
+@q(_by_hand(0, "operator"))
 def census_operators(g):
     rows = [(w, op, n) for w, p in _all.items() for op, n in sorted(census.operator_census(p).items())]
     return g.spark.createDataFrame(rows, "workload string, operator string, n long")
 
 
-@q()
+@q(_by_hand(1, "class"))
 def census_classes(g):
     rows = [(w, c, n) for w, p in _all.items() for c, n in sorted(census.semijoin_classes(p).items())]
     return g.spark.createDataFrame(rows, "workload string, class string, n long")
@@ -476,92 +604,262 @@ def census_toy(g):
 
 @q()
 def sizes_join_and_semijoin(g):
-    """M7 and C6: rows after the operators of W5, and rows of the joins that answer it without semijoins."""
-    rows = [("semijoin", i, op, n) for i, (op, n) in enumerate(census.trace_sizes(g, _all["w5"]))]
-    walks = baselines.pipeline(g, START, "knows", 2).count()
-    return g.spark.createDataFrame([*rows, ("join", 0, "two hops", walks)], "form string, step int, operator string, n long")
+    """M7 and C6: rows after every operator of W1 to W6, as semijoin programs and as join plans over the same links."""
+    rows = []
+    for w in WORKLOADS:
+        plan = WORKLOADS[w](**(_nations(g) if w == "w3" else {}))
+        for form in ("semijoin", "join"):
+            rows += [(w, form, i, op, n) for i, (op, n) in enumerate(census.trace_sizes(g, plan, form == "join"))]
+    return g.spark.createDataFrame(rows, "workload string, form string, step int, operator string, n long")
 
 
 @q()
 def transfer_join_and_semijoin(g):
-    """C8: bytes that exchanges and broadcasts of both forms of the two-hop report."""
-    semi = Lowering(g)(graphops.two_hop(START, "knows", exclude=()))
-    return g.spark.createDataFrame([("semijoin", census.transfer_bytes(semi)), ("join", census.transfer_bytes(baselines.pipeline(g, START, "knows", 2).distinct()))], "form string, bytes long")
+    """M7 and C8: bytes that exchanges and broadcasts report, of W1 to W6 as written, rewritten and as join plans."""
+    rows = []
+    for w in WORKLOADS:
+        plan = WORKLOADS[w](**(_nations(g) if w == "w3" else {}))
+        forms = {"semijoin": Lowering(g)(plan), "rewritten": Lowering(g)(rewrite.optimize(plan, {"knows"})), "join": baselines.join_plan(g, plan)}
+        rows += [(w, form, census.transfer_bytes(df)) for form, df in forms.items()]
+    return g.spark.createDataFrame(rows, "workload string, form string, bytes long")
+
+
+_HOP = f"with {KNOWS}, f as (select c_custkey as c from customer where {PLACED_BY.replace('o_custkey', 'c_custkey')})"
+
+
+@q(f"{_HOP} select 'semijoin' as form, (select count(*) from knows where k in (select v from knows where k in (select c from f))) as n union all select 'join', (select count(*) from knows a join knows b on a.k = b.v where b.k in (select c from f))")
+def sizes_two_hop(g):
+    """C6 where SQL can say it: rows of the second hop from eight customers, as a semijoin and as a join."""
+    plan = scan("out.knows").semijoin(scan("out.knows").semijoin(FRIENDS, ("k", "k")), ("k", "v"))
+    sizes = {form: census.trace_sizes(g, plan, form == "join") for form in ("semijoin", "join")}
+    last = {"semijoin": sizes["semijoin"][-1][1], "join": [n for op, n in sizes["join"] if op == "Join"][-1]}
+    return g.spark.createDataFrame(list(last.items()), "form string, n long")
+
+
+_PROBED = ("auto", "probe_each", "shuffled_hash", "sort_merge", "index_temp")
 
 
-@q("select 'probe_each' as strategy, count(*) as probes from (select distinct l_suppkey, l_partkey from lineitem where l_suppkey in (0, 1)) union all select 'auto', count(*) from part")
+@q(f"select s as strategy, 'tests' as what, case when s = 'probe_each' then (select count(*) from (select distinct l_suppkey, l_partkey from lineitem where l_suppkey in (0, 1))) else (select count(*) from part) end as probes from (values {', '.join(f"('{s}')" for s in _PROBED)}) x(s)")
 def probes(g):
-    """M5 and C7: membership tests, each member of each right collection against each left key once."""
+    """M5 and C7: membership tests, counted while the semijoin runs: each member of each right collection, or each left
+    key once."""
     left, right = Lowering(g)(scan("attr.fwd.part.p_name")), Lowering(g)(SOLD)
-    return g.spark.createDataFrame([(s, census.count_probes(left, right, ("k", "v"), s)) for s in ("probe_each", "auto")], "strategy string, probes long")
+    rows = [(s, what, n) for s in _PROBED for what, n in census.count_probes(left, right, ("k", "v"), s).items()]
+    return g.spark.createDataFrame(rows, "strategy string, what string, probes long")
+
+
+@q()
+def m5_probes(g):
+    """Counted tests of every class with every strategy; hashed filters let a few more through, bitmaps test words."""
+    rows = []
+    for cls, (make, _, _) in _M5.items():
+        for s in STRATEGIES:
+            p = census.Probes()
+            census.run(Lowering(g, watch=p.watch)(make(s)))
+            rows += [(cls, s, what, n) for what, n in p.counts()]
+    return g.spark.createDataFrame(rows, "class string, strategy string, what string, probes long")
 
 
 # M8: the order of filters
+_FILTERS = {
+    "o": lambda p: p.semijoin(scan("out.placed").semijoin(FRIENDS, ("k", "k")).project("v", "v"), ("v", "k")),
+    "p": lambda p: p.semijoin(scan("attr.fwd.part.p_size").select("v > 25").project("k", "v"), ("k", "k")),
+    "s": lambda p: p.semijoin(scan("attr.fwd.order.o_orderstatus").select("v = 'F'"), ("v", "k")),
+}
+ORDERS = ("ops", "osp", "pos", "pso", "sop", "spo")
+
+
 def swapped(order: str) -> A.Plan:
-    filters = {
-        "o": lambda p: p.semijoin(scan("out.placed").semijoin(FRIENDS, ("k", "k")).project("v", "v"), ("v", "k")),
-        "p": lambda p: p.semijoin(scan("attr.fwd.part.p_size").select("v > 25").project("k", "v"), ("k", "k")),
-    }
     out = scan("in.contains")
     for f in order:
-        out = filters[f](out)
+        out = _FILTERS[f](out)
     return out
 
 
-for _order in ("op", "po"):
-    plan_query(f"m8_swap_{_order}", swapped(_order), f"select distinct l_partkey as k, l_orderkey as v from lineitem join orders on l_orderkey = o_orderkey join part on l_partkey = p_partkey where p_size > 25 and {PLACED_BY}", k="#k", v="#v")
+_M8 = f"select distinct l_partkey as k, l_orderkey as v from lineitem join orders on l_orderkey = o_orderkey join part on l_partkey = p_partkey where p_size > 25 and o_orderstatus = 'F' and {PLACED_BY}"
+for _order in ORDERS:
+    plan_query(f"m8_swap_{_order}", swapped(_order), _M8, k="#k", v="#v")
+_M8_TESTS = {"o": PLACED_BY, "p": "p_size > 25", "s": "o_orderstatus = 'F'"}
+_M8_PROBES = " union all ".join(f"select '{o}' as filters, {i + 1} as nth, count(*) as probes from l where {' and '.join(['true', *(_M8_TESTS[f] for f in o[:i])])}" for o in ORDERS for i in range(3))
 
 
-@q("select count(*) as before, count(*) filter (where l_orderkey in (select o_orderkey from orders where o_custkey < 10)) as exact from lineitem")
-def m9_prefilter(g):
-    """Candidates of the exact semijoin without a bit-array filter, and rows that survive both."""
+@q(f"with l as (select distinct l_partkey, l_orderkey, o_custkey, o_orderstatus, p_size from lineitem join orders on l_orderkey = o_orderkey join part on l_partkey = p_partkey) {_M8_PROBES}")
+def m8_probes(g):
+    """Rows that each of three filters tests, in each order, counted while the plans run (the chain's own filters)."""
+    rows = []
+    for order in ORDERS:
+        p, base = census.Probes(), Lowering(g)(scan("in.contains"))
+        for f in order:
+            step = _FILTERS[f](A.Rows(base))
+            base = semijoin(base, Lowering(g)(step.right), step.on, watch=p.watch)
+        census.run(base)
+        rows += [(order, i + 1, n) for i, (_, n) in enumerate(p.counts())]
+    return g.spark.createDataFrame(rows, "filters string, nth int, probes long")
+
+
+def _prefiltered(g) -> tuple[DataFrame, DataFrame, dict[str, DataFrame]]:
     lines = g.edges("contains").select(F.col("tail").alias("k"), F.col("edge").alias("v"))
-    right = g.link("out.placed").where(natural("k") < 10).select("k", "v")
-    exact = lower.semijoin(lines, right, ("k", "v"), strategy="bit_array")
-    return lines.agg(F.count(F.lit(1)).alias("before")).crossJoin(exact.agg(F.count(F.lit(1)).alias("exact")))
-
-
-# ---- surrounding operators: the same SQL on both sides, or an operator of the library
-def sql_query(name: str, sql: str, spark_sql: str | None = None) -> None:
-    q(sql, name)(lambda g, s=spark_sql or sql: _spark(g, s))
-
-
-sql_query("src_parquet", "select l_orderkey, l_partkey from lineitem where l_quantity > 48 and l_returnflag = 'R'")
-sql_query("filter_logic", "select c_custkey from customer where (c_acctbal between 0 and 1000 or c_nationkey in (1, 2, 3)) and not c_mktsegment = 'BUILDING' and c_name is not null")
-sql_query("filter_text", "select p_partkey, p_name from part where p_name like '%1%' and p_brand <> 'Brand#1'")
-sql_query("project_exprs", "select o_orderkey, case when o_totalprice > 100000 then 'big' else 'small' end as kind, cast(floor(o_totalprice) as bigint) as price, coalesce(o_orderstatus, '?') as status from orders where o_totalprice = floor(o_totalprice) or o_orderkey % 2 = 0")
-sql_query("join_inner", "select c_custkey, o_orderkey, n_name from customer join orders on c_custkey = o_custkey join nation on c_nationkey = n_nationkey where o_totalprice > 100000")
-sql_query("join_semi", "select p_partkey from part where p_partkey in (select cast(user_id as bigint) from events where event_type = 'click')")
-sql_query("join_left", "select p_partkey, count(user_id) as n from part left join events on p_partkey = user_id and event_type = 'click' group by 1")
-sql_query("join_full", "select coalesce(c_nationkey, s_nationkey) as nation, count(*) as n from (select c_nationkey from customer where c_nationkey < 15) a full join (select distinct s_nationkey from supplier where s_nationkey > 5) b on c_nationkey = s_nationkey group by 1")
-sql_query("join_anti", "select p_partkey from part where not exists (select 1 from lineitem where l_partkey = p_partkey and l_quantity > 40)")
-sql_query("join_cross", "select r_name, t from region cross join (select distinct p_type as t from part) x")
-sql_query("join_lateral", "select c_custkey, o_orderkey from customer, lateral (select o_orderkey from orders where o_custkey = c_custkey order by o_totalprice desc, o_orderkey limit 2) x")
-sql_query("agg_basic", "select l_returnflag, count(*) as n, round(sum(l_quantity), 2) as qty, round(avg(l_extendedprice), 4) as price, min(l_tax) as lo, max(l_tax) as hi from lineitem group by 1")
-sql_query("agg_distinct", "select l_suppkey, count(distinct l_partkey) as parts, count(*) filter (where l_returnflag = 'R') as returned from lineitem group by 1")
-sql_query("agg_having", "select l_suppkey, count(*) as n from lineitem group by 1 having count(*) > 500")
-sql_query("agg_gsets", "select c_nationkey, c_mktsegment, count(*) as n from customer group by grouping sets ((c_nationkey), (c_mktsegment), ())")
-sql_query("agg_cube", "select c_nationkey, c_mktsegment, count(*) as n from customer group by cube (c_nationkey, c_mktsegment)")
-sql_query("agg_rollup", "select c_nationkey, c_mktsegment, count(*) as n from customer group by rollup (c_nationkey, c_mktsegment)")
-sql_query("agg_argmax", "select o_custkey, max(o_orderkey) as last_order, bool_or(o_orderstatus = 'F') as any_f from orders group by 1")
-sql_query("win_rank", "select o_orderkey, row_number() over w as rn, rank() over (partition by o_custkey order by o_orderpriority) as rk, dense_rank() over (partition by o_custkey order by o_orderpriority) as dr, ntile(3) over w as nt from orders window w as (partition by o_custkey order by o_orderkey)")
-sql_query("win_offset", "select event_id, lag(event_id) over w as before, lead(event_id) over w as after, first_value(event_id) over w as first from events window w as (partition by user_id order by ts, event_id)")
-sql_query("win_rows", "select event_id, count(*) over (partition by user_id order by ts, event_id rows between 2 preceding and current row) as n, max(event_id) over (partition by user_id order by ts, event_id rows between unbounded preceding and current row) as hi from events")
-sql_query("win_range", "select o_orderkey, count(*) over (partition by o_custkey order by o_orderkey range between 1000 preceding and current row) as n from orders")
-sql_query("topk_global", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 25")
-sql_query("topk_offset", "select o_orderkey from orders order by o_totalprice desc, o_orderkey limit 10 offset 20")
-sql_query("set_intersect", "select s_nationkey as n from supplier intersect select c_nationkey from customer where c_acctbal > 5000")
-sql_query("set_except", "select c_nationkey as n from customer except select s_nationkey from supplier where s_suppkey < 20")
-sql_query("set_union_all", "select s_nationkey as n from supplier union all select c_nationkey from customer")
-sql_query("set_intersect_all", "select s_nationkey as n from supplier intersect all select c_nationkey from customer")
-sql_query("set_except_all", "select c_nationkey as n from customer except all select s_nationkey from supplier")
-sql_query("fn_string", "select c_custkey, upper(substr(c_name, 1, 4)) as a, trim(concat(' ', c_name)) as b, length(c_name) as n, replace(c_name, '0', 'o') as r from customer")
-sql_query("fn_date", "select o_orderkey, year(o_orderdate) as y, month(o_orderdate) as m, cast(cast(o_orderdate as date) as varchar) as d from orders", "select o_orderkey, year(o_orderdate) as y, month(o_orderdate) as m, cast(cast(o_orderdate as date) as string) as d from orders")
-sql_query("fn_math", "select s_suppkey, abs(s_acctbal) as a, floor(s_acctbal) as f, round(sqrt(abs(s_acctbal)), 6) as r, greatest(s_acctbal, 0) as g, s_suppkey % 7 as m from supplier", "select s_suppkey, abs(s_acctbal) as a, double(floor(s_acctbal)) as f, round(sqrt(abs(s_acctbal)), 6) as r, greatest(s_acctbal, 0) as g, s_suppkey % 7 as m from supplier")
-sql_query("fn_json", "select event_id, cast(json_extract_string(props, '$.k') as bigint) as part from events", "select event_id, cast(get_json_object(props, '$.k') as bigint) as part from events")
-sql_query("fn_array", "select vec_id, len(embedding) as n, embedding[1] as x from embeddings", "select vec_id, size(embedding) as n, element_at(embedding, 1) as x from embeddings")
-sql_query("fn_map", "with c as (select user_id, event_type, count(*) as n from events group by 1, 2) select user_id, count(*) as kinds, coalesce(max(n) filter (where event_type = 'click'), 0) as clicks, count(*) filter (where n > 1) as often from c group by 1", "with c as (select user_id, event_type, count(*) as n from events group by 1, 2), m as (select user_id, map_from_entries(collect_list(struct(event_type, n))) as m from c group by 1) select user_id, cast(size(map_keys(m)) as bigint) as kinds, coalesce(try_element_at(m, 'click'), 0) as clicks, cast(cardinality(map_filter(m, (k, v) -> v > 1)) as bigint) as often from m")
-sql_query("agg_pivot", "select user_id, count(*) filter (where event_type = 'click') as click, count(*) filter (where event_type = 'view') as view from events group by 1", "select user_id, coalesce(click, 0) as click, coalesce(view, 0) as view from (select user_id, event_type, event_id from events) pivot (count(event_id) for event_type in ('click' as click, 'view' as view))")
+    right = stage(g.link("out.placed").where(natural("k") < 10).select(F.col("v").alias("__m0")).distinct(), "values")
+    exact = lines.join(right, F.col("k") == F.col("__m0"), "left_semi")
+    return lines, exact, {"bit array": filtered(lines, right, "k", 1), "bloom": filtered(lines, right, "k", 4)}
+
+
+@q("select f as filter, count(*) as before, count(*) filter (where l_orderkey in (select o_orderkey from orders where o_custkey < 10)) as exact, true as covers, true as tight from lineitem, (values ('bit array'), ('bloom')) x(f) group by 1")
+def m9_prefilter(g):
+    """M9: lines before a filter and after the exact semijoin; the candidates between cover all of the exact ones, and
+    are few more (one in five lines by the bit array, one in twenty by the Bloom filter, at most)."""
+    lines, exact, found = _prefiltered(g)
+    before, right, rows = lines.count(), exact.count(), []
+    for name, c in found.items():
+        n = c.count()
+        rows.append((name, before, right, exact.join(c, ["k", "v"], "left_anti").isEmpty(), n <= right + before * (0.2 if name == "bit array" else 0.05)))
+    return g.spark.createDataFrame(rows, "filter string, before long, exact long, covers boolean, tight boolean")
+
+
+@q()
+def m9_candidates(g):
+    """M9: the candidates themselves."""
+    lines, exact, found = _prefiltered(g)
+    counts = [("none", lines.count()), *((n, c.count()) for n, c in found.items()), ("exact", exact.count())]
+    return g.spark.createDataFrame(counts, "filter string, candidates long")
+
+
+# ---- surrounding operators
+def over(name: str, key: str, *columns: str):
+    """Rows of a table as a set keyed by one of its columns; a function of the graph."""
+    return lambda g: A.Rows(g.table(name).select(F.col(key).alias("k"), *columns))
+
+
+def table_query(name: str, sql: str, rows, steps, /, **cols: str) -> None:
+    """A plan over a table's rows, with SQL."""
+    q(sql, name)(lambda g: plain(Lowering(g)(steps(rows(g))), **cols))
+
+
+def attrs(otype: str, *names: str) -> A.Plan:
+    out = scan(f"attr.fwd.{otype}.{names[0]}")
+    for n in names[1:]:
+        out = out.equijoin(scan(f"attr.fwd.{otype}.{n}"))
+    return out
+
+
+@q("select l_orderkey, l_partkey from lineitem where l_quantity > 48 and l_returnflag = 'R'")
+def src_parquet(g):
+    return sources.scan_table(g.spark, g.dir, "lineitem", ["l_orderkey", "l_partkey"], "l_quantity > 48 and l_returnflag = 'R'")
+
+
+plan_query("filter_logic", attrs("customer", "c_acctbal", "c_nationkey", "c_mktsegment", "c_name").select("(v between 0 and 1000 or v2 in (1, 2, 3)) and not v3 = 'BUILDING' and v4 is not null"), "select c_custkey from customer where (c_acctbal between 0 and 1000 or c_nationkey in (1, 2, 3)) and not c_mktsegment = 'BUILDING' and c_name is not null", c_custkey="#k")
+plan_query("filter_text", attrs("part", "p_name", "p_brand").select("v like '%1%' and v2 <> 'Brand#1' and v rlike '[0-9]$'"), "select p_partkey, p_name from part where p_name like '%1%' and p_brand <> 'Brand#1' and regexp_matches(p_name, '[0-9]$')", p_partkey="#k", p_name="v")
+plan_query("project_exprs", attrs("order", "o_totalprice", "o_orderstatus").select(f"v = floor(v) or ((k & {MASK}) - 1) % 2 = 0").project("k", "case when v > 100000 then 'big' else 'small' end", "cast(floor(v) as bigint)", "coalesce(v2, '?')"), "select o_orderkey, case when o_totalprice > 100000 then 'big' else 'small' end as kind, cast(floor(o_totalprice) as bigint) as price, coalesce(o_orderstatus, '?') as status from orders where o_totalprice = floor(o_totalprice) or o_orderkey % 2 = 0", o_orderkey="#k", kind="v", price="v2", status="v3")
+
+
+@q("select c_custkey, o_orderkey, n_name from customer join orders on c_custkey = o_custkey join nation on c_nationkey = n_nationkey where o_totalprice > 100000")
+def join_inner(g):
+    placed = R.join(g.table("orders").where("o_totalprice > 100000"), g.table("customer").withColumnRenamed("c_custkey", "o_custkey"), "o_custkey")
+    return R.join(placed, g.table("nation").withColumnRenamed("n_nationkey", "c_nationkey"), "c_nationkey").select(F.col("o_custkey").alias("c_custkey"), "o_orderkey", "n_name")
+
+
+def _clicks(g) -> DataFrame:
+    return g.table("events").where("event_type = 'click'").select(F.col("user_id").alias("p_partkey"), "event_id")
+
+
+@q("select p_partkey from part where p_partkey in (select cast(user_id as bigint) from events where event_type = 'click')")
+def join_semi(g):
+    return R.join(g.table("part"), _clicks(g), "p_partkey", "left_semi").select("p_partkey")
+
+
+@q("select p_partkey from part where not exists (select 1 from lineitem where l_partkey = p_partkey and l_quantity > 40)")
+def join_anti(g):
+    return R.join(g.table("part"), g.table("lineitem").where("l_quantity > 40").withColumnRenamed("l_partkey", "p_partkey"), "p_partkey", "left_anti").select("p_partkey")
+
+
+@q("select p_partkey, count(user_id) as n from part left join events on p_partkey = user_id and event_type = 'click' group by 1")
+def join_left(g):
+    return R.join(g.table("part"), _clicks(g), "p_partkey", "left").groupBy("p_partkey").agg(F.count("event_id").alias("n"))
+
+
+@q("select coalesce(c_nationkey, s_nationkey) as nation, count(*) as n from (select c_nationkey from customer where c_nationkey < 15) a full join (select distinct s_nationkey from supplier where s_nationkey > 5) b on c_nationkey = s_nationkey group by 1")
+def join_full(g):
+    right = g.table("supplier").where("s_nationkey > 5").select(F.col("s_nationkey").alias("nation")).distinct()
+    return R.join(g.table("customer").where("c_nationkey < 15").select(F.col("c_nationkey").alias("nation")), right, "nation", "full").groupBy("nation").agg(F.count(F.lit(1)).alias("n"))
+
+
+@q("select r_name, t from region cross join (select distinct p_type as t from part) x")
+def join_cross(g):
+    return R.cross(g.table("region").select("r_name"), g.table("part").select(F.col("p_type").alias("t")).distinct())
+
+
+@q("select c_custkey, o_orderkey from customer, lateral (select o_orderkey from orders where o_custkey = c_custkey order by o_totalprice desc, o_orderkey limit 2) x")
+def join_lateral(g):
+    return R.lateral_top(g.table("customer").select("c_custkey"), g.table("orders"), "c_custkey", "o_custkey", [F.desc("o_totalprice"), F.col("o_orderkey")], 2).select("c_custkey", "o_orderkey")
+
+
+_LINE = ("l_returnflag", "l_quantity", "l_extendedprice", "l_tax", "l_partkey", "l_suppkey")
+table_query("agg_basic", "select l_returnflag, count(*) as n, round(sum(l_quantity), 2) as qty, round(avg(l_extendedprice), 4) as price, min(l_tax) as lo, max(l_tax) as hi from lineitem group by 1", over("lineitem", "l_orderkey", *_LINE), lambda p: p.group(("l_returnflag",), n="count(1)", qty="round(sum(l_quantity), 2)", price="round(avg(l_extendedprice), 4)", lo="min(l_tax)", hi="max(l_tax)"), l_returnflag="k", n="n", qty="qty", price="price", lo="lo", hi="hi")
+table_query("agg_distinct", "select l_suppkey, count(distinct l_partkey) as parts, count(*) filter (where l_returnflag = 'R') as returned from lineitem group by 1", over("lineitem", "l_orderkey", *_LINE), lambda p: p.group(("l_suppkey",), parts="count(distinct l_partkey)", returned="count_if(l_returnflag = 'R')"), l_suppkey="k", parts="parts", returned="returned")
+table_query("agg_having", "select l_suppkey, count(*) as n from lineitem group by 1 having count(*) > 500", over("lineitem", "l_orderkey", *_LINE), lambda p: p.group(("l_suppkey",), n="count(1)").select("n > 500"), l_suppkey="k", n="n")
+table_query("agg_argmax", "select o_custkey, max(o_orderkey) as last_order, bool_or(o_orderstatus = 'F') as any_f, max_by(o_orderstatus, o_orderkey) as last_status from orders group by 1", over("orders", "o_custkey", "o_orderkey", "o_orderstatus"), lambda p: p.group(("k",), last_order="max(o_orderkey)", any_f="bool_or(o_orderstatus = 'F')", last_status="max_by(o_orderstatus, o_orderkey)"), o_custkey="k", last_order="last_order", any_f="any_f", last_status="last_status")
+_NS = ["c_nationkey", "c_mktsegment"]
+for _n, _sets, _how in (("agg_gsets", [["c_nationkey"], ["c_mktsegment"], []], "grouping sets ((c_nationkey), (c_mktsegment), ())"), ("agg_cube", R.cube_sets(_NS), "cube (c_nationkey, c_mktsegment)"), ("agg_rollup", R.rollup_sets(_NS), "rollup (c_nationkey, c_mktsegment)")):
+    q(f"select c_nationkey, c_mktsegment, grouping(c_nationkey, c_mktsegment)::bigint as grouping_id, count(*) as n from customer group by {_how}", _n)(lambda g, s=_sets: R.group_sets(g.table("customer"), _NS, s, n="count(1)"))
+
+
+@q("select user_id, count(*) filter (where event_type = 'click') as click, count(*) filter (where event_type = 'view') as view from events group by 1")
+def agg_pivot(g):
+    return R.pivot(g.table("events"), ["user_id"], "event_type", ["click", "view"], "count(event_id)")
+
+
+@q("select s_suppkey, 's_acctbal' as name, s_acctbal as value from supplier union all select s_suppkey, 's_nationkey', s_nationkey::double from supplier")
+def agg_unpivot(g):
+    return R.unpivot(g.table("supplier").withColumn("s_nationkey", F.col("s_nationkey").cast("double")), ["s_suppkey"], ["s_acctbal", "s_nationkey"])
+
+
+@q("select o_orderkey, row_number() over w as rn, rank() over v as rk, dense_rank() over v as dr, ntile(3) over w as nt, round(percent_rank() over v, 9) as pr, round(cume_dist() over v, 9) as cd from orders window w as (partition by o_custkey order by o_orderkey), v as (partition by o_custkey order by o_orderpriority)")
+def win_rank(g):
+    a = R.rank_within(g.table("orders"), ["o_custkey"], [F.col("o_orderkey")], rn="row_number", nt="ntile 3")
+    b = R.rank_within(a, ["o_custkey"], [F.col("o_orderpriority")], rk="rank", dr="dense_rank", pr="percent_rank", cd="cume_dist")
+    return b.select("o_orderkey", "rn", "rk", "dr", "nt", F.round("pr", 9).alias("pr"), F.round("cd", 9).alias("cd"))
+
+
+@q("select event_id, lag(event_id) over w as before, lead(event_id) over w as after, first_value(event_id) over w as first, nth_value(event_id, 2) over (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following) as second from events window w as (partition by user_id order by ts, event_id)")
+def win_offset(g):
+    return R.analytic(g.table("events"), ["user_id"], [F.col("ts"), F.col("event_id")], before=("lag", "event_id"), after=("lead", "event_id"), first=("first", "event_id"), second=("nth", "event_id", 2)).select("event_id", "before", "after", "first", "second")
+
+
+@q("select event_id, count(*) over (partition by user_id order by ts, event_id rows between 2 preceding and current row) as n, max(event_id) over (partition by user_id order by ts, event_id rows between unbounded preceding and current row) as hi from events")
+def win_rows(g):
+    by, order = ["user_id"], [F.col("ts"), F.col("event_id")]
+    return R.framed_agg(R.framed_agg(g.table("events"), by, order, ("rows", -2, 0), n="count(1)"), by, order, ("rows", None, 0), hi="max(event_id)").select("event_id", "n", "hi")
+
+
+@q("select o_orderkey, count(*) over (partition by o_custkey order by o_orderkey range between 1000 preceding and current row) as n from orders")
+def win_range(g):
+    return R.framed_agg(g.table("orders"), ["o_custkey"], [F.col("o_orderkey")], ("range", -1000, 0), n="count(1)").select("o_orderkey", "n")
+
+
+table_query("topk_global", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 25", over("orders", "o_orderkey", "o_totalprice"), lambda p: p.sort("o_totalprice desc").limit(25), o_orderkey="k", o_totalprice="o_totalprice")
+
+
+@q("select o_orderkey from orders order by o_totalprice desc, o_orderkey limit 10 offset 20")
+def topk_offset(g):
+    return R.top(g.table("orders"), [F.desc("o_totalprice"), F.col("o_orderkey")], 10, 20).select("o_orderkey")
+
+
+def _sets(g) -> tuple[DataFrame, DataFrame]:
+    return g.table("supplier").select(F.col("s_nationkey").alias("n")), g.table("customer").select(F.col("c_nationkey").alias("n"))
+
+
+for _n, _kind, _every in (("set_union_all", "union", True), ("set_intersect_all", "intersect", True), ("set_except_all", "except", True), ("set_intersect", "intersect", False), ("set_except", "except", False)):
+    _a, _b = ("select s_nationkey as n from supplier", "select c_nationkey from customer") if "except" not in _n else ("select c_nationkey as n from customer", "select s_nationkey from supplier")
+    q(f"{_a} {_kind} {'all ' if _every else ''}{_b}", _n)(lambda g, k=_kind, e=_every: R.combine(*(_sets(g) if k != "except" else reversed(_sets(g))), k, e))
+
+# expressions of plans
+plan_query("fn_string", attrs("customer", "c_name").project("k", "upper(substr(v, 1, 4))", "trim(concat(' ', v))", "length(v)", "replace(v, '0', 'o')", "split(v, '#')[0]", "regexp_replace(v, '[0-9]+', '#')"), "select c_custkey, upper(substr(c_name, 1, 4)) as a, trim(concat(' ', c_name)) as b, length(c_name) as n, replace(c_name, '0', 'o') as r, split_part(c_name, '#', 1) as s, regexp_replace(c_name, '[0-9]+', '#', 'g') as x from customer", c_custkey="#k", a="v", b="v2", n="v3", r="v4", s="v5", x="v6")
+plan_query("fn_date", attrs("order", "o_orderdate").project("k", "year(v)", "month(v)", "cast(cast(v as date) as string)", "datediff(cast(v as date), date'1995-01-01')", "cast(date_add(cast(v as date), 7) as string)"), "select o_orderkey, year(o_orderdate) as y, month(o_orderdate) as m, cast(cast(o_orderdate as date) as varchar) as d, date_diff('day', date '1995-01-01', cast(o_orderdate as date)) as n, cast(cast(o_orderdate as date) + 7 as varchar) as w from orders", o_orderkey="#k", y="v", m="v2", d="v3", n="v4", w="v5")
+plan_query("fn_math", attrs("supplier", "s_acctbal").project("k", "abs(v)", "double(floor(v))", "round(sqrt(abs(v)), 6)", "greatest(v, 0)", f"((k & {MASK}) - 1) % 7", "cast(v as decimal(12, 2))"), "select s_suppkey, abs(s_acctbal) as a, floor(s_acctbal) as f, round(sqrt(abs(s_acctbal)), 6) as r, greatest(s_acctbal, 0) as g, s_suppkey % 7 as m, cast(s_acctbal as decimal(12, 2)) as c from supplier", s_suppkey="#k", a="v", f="v2", r="v3", g="v4", m="v5", c="v6")
+table_query("fn_json", "select event_id, cast(json_extract_string(props, '$.k') as bigint) as part from events", over("events", "event_id", "props"), lambda p: p.project("k", "cast(get_json_object(props, '$.k') as bigint)"), event_id="k", part="v")
+table_query("fn_array", "select vec_id, len(embedding) as n, embedding[1] as x, round(list_max(embedding), 6) as hi, len(list_filter(embedding, lambda e: e > 0)) as above from embeddings", over("embeddings", "vec_id", "embedding"), lambda p: p.project("k", "size(embedding)", "element_at(embedding, 1)", "round(array_max(embedding), 6)", "size(filter(embedding, e -> e > 0))"), vec_id="k", n="v", x="v2", hi="v3", above="v4")
+_KINDS = "map_from_entries(collect_list(struct(event_type, n)))"
+table_query("fn_map", "with c as (select user_id, event_type, count(*) as n from events group by 1, 2) select user_id, count(*) as kinds, coalesce(max(n) filter (where event_type = 'click'), 0) as clicks, count(*) filter (where n > 1) as often from c group by 1", over("events", "user_id", "event_type"), lambda p: p.group(("k", "event_type"), n="count(1)").group(("by_k",), m=_KINDS).project("k", "cast(size(map_keys(m)) as bigint)", "coalesce(try_element_at(m, 'click'), 0)", "cast(cardinality(map_filter(m, (t, n) -> n > 1)) as bigint)"), user_id="k", kinds="v", clicks="v2", often="v3")
 
 
 @q("select f as fmt, n_nationkey, n_name from nation, (values ('csv'), ('json'), ('orc')) x(f)")
@@ -596,13 +894,6 @@ def join_hints(g):
     return R.join(g.table("customer"), g.table("orders").withColumnRenamed("o_custkey", "c_custkey"), "c_custkey", hint="shuffle_merge").select("c_custkey", "o_orderkey")
 
 
-@q("select a.l_orderkey, p_partkey from (select distinct l_orderkey, cast(l_extendedprice as bigint) as x from lineitem where l_orderkey % 50 = 0) a join (select p_partkey, cast(p_retailprice as bigint) * 20 as lo, cast(p_retailprice as bigint) * 20 + 500 as hi from part where p_partkey % 10 = 0) b on x between lo and hi")
-def join_range(g):
-    points = g.table("lineitem").where("l_orderkey % 50 = 0").select("l_orderkey", F.expr("cast(round(l_extendedprice, 0) as bigint)").alias("x")).distinct()
-    iv = g.table("part").where("p_partkey % 10 = 0").select("p_partkey", F.expr("cast(round(p_retailprice, 0) as bigint) * 20").alias("lo")).withColumn("hi", F.col("lo") + 500)
-    return R.range_join(points, iv, "x", "lo", "hi", 500).select("l_orderkey", "p_partkey")
-
-
 @q("select a.event_id, b.event_id as near_id from events a join events b on a.user_id = b.user_id and a.event_id <> b.event_id and epoch_us(b.ts) between epoch_us(a.ts) - 3600000000 and epoch_us(a.ts) + 3600000000")
 def join_range_events(g):
     """Every event with the events of the same user within an hour of it."""
@@ -625,15 +916,18 @@ def topk_per_key(g):
     return R.top_per_key(g.table("orders").select("o_custkey", "o_orderkey", "o_totalprice"), ["o_custkey"], [F.desc("o_totalprice"), F.col("o_orderkey")], 3).select("o_custkey", "o_orderkey", "rank")
 
 
-@q()
+@q("select l_returnflag, count(distinct l_partkey) as parts, count(distinct l_orderkey) as orders, true as near from lineitem group by 1")
 def agg_approx(g):
-    return g.table("lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_quantity", 0.5).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("l_orderkey")).alias("orders"))
+    """Exact counts, and whether sketches (of 5 % and 2 % standard error) come within a fifth and a tenth of them."""
+    found = Lowering(g)(over("lineitem", "l_orderkey", "l_returnflag", "l_partkey")(g).group(("l_returnflag",), parts="count(distinct l_partkey)", orders="count(distinct k)", p="approx_count_distinct(l_partkey)", o="hll_sketch_estimate(hll_sketch_agg(k))"))
+    return found.select(F.col("k").alias("l_returnflag"), "parts", "orders", F.expr("abs(p - parts) <= parts / 5 and abs(o - orders) <= orders / 10").alias("near"))
 
 
-@q()
+@q("with o as (select embedding as e from embeddings where vec_id = 0) select vec_id, round(list_dot_product(embedding::double[], o.e::double[]) / sqrt(list_dot_product(embedding::double[], embedding::double[]) * list_dot_product(o.e::double[], o.e::double[])), 9) as cosine from embeddings, o order by cosine desc, vec_id limit 10")
 def fn_cosine(g):
+    """The vectors nearest to vector 0, by angle."""
     one = g.table("embeddings").where("vec_id = 0").first().embedding
-    return R.cosine_nearest(g.table("embeddings"), "vec_id", "embedding", one, 10)
+    return R.cosine_nearest(g.table("embeddings"), "vec_id", "embedding", one, 10).select("vec_id", F.round("cosine", 9).alias("cosine"))
 
 
 @q()
@@ -641,13 +935,40 @@ def sample_nodes(g):
     return R.sample_nodes(g.table("customer"), "c_custkey", 10).select("c_custkey")
 
 
-# Batch twins of the streams
-sql_query("ev_window_tumbling", "select user_id, cast(cast(ts as date) as varchar) as day, count(*) as n from events group by 1, 2", "select user_id, cast(cast(window.start as date) as string) as day, count(*) as n from events group by user_id, window(ts, '1 day')")
-sql_query("ev_window_sliding", "with w as (select user_id, time_bucket(interval '6 hours', ts, timestamp '1970-01-01') - i * interval '6 hours' as start from events, (values (0), (1), (2), (3)) x(i)) select user_id, strftime(start, '%Y-%m-%d %H:%M') as start, count(*) as n from w group by 1, 2", "select user_id, date_format(w.start, 'yyyy-MM-dd HH:mm') as start, count(*) as n from (select user_id, window(ts, '1 day', '6 hours') as w from events) group by 1, 2")
-sql_query("ev_dedup", "select event_id, user_id from events", "select distinct event_id, user_id from events")
-sql_query("ev_semi_static", "select event_id from events where user_id in (select c_custkey from customer where c_mktsegment = 'BUILDING')")
-sql_query("ev_semi_within", "select event_id from events a where event_type = 'view' and exists (select 1 from events b where b.event_type = 'purchase' and b.user_id = a.user_id and b.ts >= a.ts and b.ts <= a.ts + interval 1 hour)")
-sql_query("ev_session", "with s as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 6 hour then 0 else 1 end as new from events), g as (select user_id, sum(new) over (partition by user_id order by ts rows unbounded preceding) as sid from s) select user_id, count(*) as n from (select user_id, sid from g group by 1, 2) group by 1", "select user_id, count(*) as n from (select user_id, session_window(ts, '6 hours') as w from events group by 1, session_window(ts, '6 hours')) group by 1")
+# Batch twins of the streams: the same functions on the table
+def _edges(g, kind: str | None = None) -> DataFrame:
+    e = streaming.as_edges(g.table("events"))
+    return e.where(F.col("event_type") == kind) if kind else e
+
+
+@q("select user_id, cast(cast(ts as date) as varchar) as day, count(*) as n from events group by 1, 2")
+def ev_window_tumbling(g):
+    return streaming.windowed_degree(_edges(g)).select(F.col("k").alias("user_id"), F.expr("cast(cast(window.start as date) as string)").alias("day"), "n")
+
+
+@q("with w as (select user_id, time_bucket(interval '6 hours', ts, timestamp '1970-01-01') - i * interval '6 hours' as start from events, (values (0), (1), (2), (3)) x(i)) select user_id, strftime(start, '%Y-%m-%d %H:%M') as start, count(*) as n from w group by 1, 2")
+def ev_window_sliding(g):
+    return streaming.windowed_degree(_edges(g), "1 day", "6 hours").select(F.col("k").alias("user_id"), F.date_format("window.start", "yyyy-MM-dd HH:mm").alias("start"), "n")
+
+
+@q("select event_id, user_id from events")
+def ev_dedup(g):
+    return streaming.dedup_edges(_edges(g).union(_edges(g))).select("event_id", F.col("k").alias("user_id"))
+
+
+@q("select event_id from events where user_id in (select c_custkey from customer where c_mktsegment = 'BUILDING')")
+def ev_semi_static(g):
+    return streaming.stream_semijoin_static(_edges(g), g.table("customer").where("c_mktsegment = 'BUILDING'").select(F.col("c_custkey").alias("k"))).select("event_id")
+
+
+@q("select event_id from events a where event_type = 'view' and exists (select 1 from events b where b.event_type = 'purchase' and b.user_id = a.user_id and b.ts >= a.ts and b.ts <= a.ts + interval 1 hour)")
+def ev_semi_within(g):
+    return streaming.stream_semijoin_stream(_edges(g, "view"), _edges(g, "purchase"), "1 hour", on=("k",)).select("event_id")
+
+
+@q("with s as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 6 hour then 0 else 1 end as new from events), g as (select user_id, sum(new) over (partition by user_id order by ts rows unbounded preceding) as sid from s) select user_id, count(*) as n from (select user_id, sid from g group by 1, 2) group by 1")
+def ev_session(g):
+    return streaming.session_activity(_edges(g)).groupBy(F.col("k").alias("user_id")).agg(F.count(F.lit(1)).alias("n"))
 
 
 def queries() -> dict:

@@ -12,7 +12,7 @@ from kvgraph import sources, store, streaming, tradegraph, workloads
 from kvgraph.algebra import ForEach, Iterate, let, pairs, scan, var
 from kvgraph.functions import baselines, graphops
 from kvgraph.operators import udf
-from kvgraph.plans import census, lower, rewrite, text
+from kvgraph.plans import census, lower, rewrite, semijoin, text
 from kvgraph.plans.lower import Lowering
 
 SF = "/root/testdata/sf0.001"
@@ -115,9 +115,11 @@ def test_strategies_and_laws(spark, seed):
     for on in (("k", "k"), ("k", "v"), ("v", "k"), ("v", "v")):
         right = {x[on[1]] for x in s.collect()}
         want = sorted(tuple(x) for x in r.collect() if x[on[0]] in right)
-        for how in ("auto", "probe_each", "broadcast", "shuffled_hash", "sort_merge", "bit_array", "bitmap", "bloom", "index_temp"):
+        for how in semijoin.STRATEGIES:
             assert rows(lower.semijoin(r, s, on, strategy=how)) == want, (on, how)
         rest = lower.semijoin(r, s, on, "minus")
+        for how in ("bitmap", "bloom", "sort_merge", "index_temp"):
+            assert rows(lower.semijoin(r, s, on, "minus", strategy=how)) == rows(rest), (on, how)
         assert rows(rest.union(lower.semijoin(r, s, on))) == rows(r)
         again = lower.semijoin(lower.semijoin(r, s, on), s, on)
         assert rows(again) == want
@@ -390,6 +392,111 @@ def test_upkeep_rewrites_touched_buckets_only(spark, tmp_path):
     assert index.vacuum(1) == [] and sorted(index.manifest(1).values()).count(0) == 15
 
 
+def test_shares_of_scans_and_ids():
+    """Four scans that all feed semijoins, one through a select; one comparison of an attribute's value."""
+    plan = scan("out.e").semijoin(scan("tail.inv.e").select("k = 1"), ("k", "v")).semijoin(scan("attr.inv.x.y").semijoin(scan("attr.inv.x.y"), ("k", "k")), ("v", "v"))
+    shares = census.census_shares([plan])
+    assert shares["scans_into_semijoins"] == 1.0 and shares["ids_compared"] == 2 / 3
+    assert census.census_shares([scan("out.e").equijoin(scan("out.f"))])["scans_into_semijoins"] == 0.0
+
+
+def test_semijoin_programs_make_fewer_rows_than_joins(g):
+    """What the joins of a plan make, before rows are told apart, is never less than what its semijoins keep."""
+    for w in ("w2", "w5", "w6"):
+        plan = workloads.WORKLOADS[w]()
+        semi, joins = census.trace_sizes(g, plan), census.trace_sizes(g, plan, True)
+        kept = sum(n for op, n in semi if op == "Semijoin")
+        made = sum(n for op, n in joins if op == "Join")
+        assert semi[-1][1] == joins[-1][1] and made >= kept, (w, made, kept)
+
+
+def test_strategies_are_what_they_say(g, spark):
+    left, right = g.link("out.supplies").select("k", "v"), g.link("out.act_view").select("k", "v")
+    executed = lambda how, op="eq": lower.semijoin(left, right, ("v", "v"), op, strategy=how)._jdf.queryExecution().executedPlan().toString()
+    assert "getbit" in executed("bloom") and executed("bloom").count("xxhash64") >= 4 and "Subquery" in executed("bit_array")
+    assert "&" in executed("bitmap") and "bit_or" in executed("bitmap") and "~" in executed("bitmap", "minus") and "LeftAnti" not in executed("bitmap", "minus")
+    was = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = executed("index_temp")
+        assert "Bucketed: true" in plan and plan.count("Exchange hashpartitioning(v") == 0  # the left side isn't exchanged again
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
+    p = census.Probes()
+    census.run(lower.semijoin(left, right, ("v", "v"), strategy="bloom", watch=p.watch))
+    (first, before), (then, after) = p.counts()
+    exact = lower.semijoin(left, right, ("v", "v")).count()
+    assert (first, then) == ("filter", "tests") and before == left.count() and exact <= after <= exact + 0.1 * before
+
+
+def test_patterns_by_hand(spark):
+    """Posts 1, 2 by edges with a weight to tags 5, 6; authors 8, 9 of posts."""
+    graph = Toy(spark, {"tag": [(100, 1, 5), (101, 1, 6), (102, 2, 6)], "by": [(200, 1, 8), (201, 2, 9)]})
+    weight = spark.createDataFrame([(100, 1), (101, 7), (102, 9)], "k long, v long")
+    link = graph.link
+    graph.link = lambda name: weight if name == "attr.fwd.tag.weight" else link(name)
+    heavy = ("tag", "out", None, ("weight", "v > 5"))
+    posts = graphops.nodes(1, 2, 3)
+    assert [r[0] for r in got(graph, graphops.match_path(None, posts, [heavy]))] == [6]
+    assert got(graph, graphops.match_path(None, posts, [heavy], "ends")) == [(1, 6), (2, 6)]
+    assert got(graph, graphops.match_path(None, graphops.nodes(8, 9), [("by", "in", None), heavy], "all")) == [(6, 8, 1), (6, 9, 2)]
+    assert [r[0] for r in got(graph, graphops.match_star(posts, [[heavy], [("by", "out", "k = 9")]]))] == [2]
+    assert [r[0] for r in got(graph, graphops.match_star(posts, [[("tag", "out", "k = 6")], [("by", "out", None)]]))] == [1, 2]
+
+
+def test_exact_hops_and_degrees(spark):
+    toy = cyc(spark)
+    assert got(toy, graphops.k_hop(1, "e", 2, semantics="exact")) == [(3, 3)]
+    assert got(toy, graphops.k_hop(1, "e", 1, semantics="exact")) == [(2, 2)]
+    assert got(toy, graphops.degree(None, "e", "both")) == [(1, 1), (2, 2), (3, 2), (4, 1), (5, 1)]
+    assert got(toy, graphops.degree(None, "e", "both", "edges")) == [(1, 2), (2, 3), (3, 2), (4, 2), (5, 2)]
+    with pytest.raises(ValueError):
+        graphops.degree(None, "e", "up")
+
+
+def test_literal_stop_rule(spark):
+    """On a cycle of two the frontier alternates: the literal rule never holds, and only a cap ends it."""
+    toy = Toy(spark, {"e": [(100, 1, 2), (101, 2, 1)]})
+    src = spark.createDataFrame([(0, 1)], "ctx long, k long")
+    assert graphops.bfs(toy, src, "e").count() == 2
+    assert [r.k for r in graphops.bfs(toy, src, "e", 3, "no_change", returns="frontier").collect()] == [2]
+    with pytest.raises(RuntimeError, match="hasn't ended"):
+        graphops.bfs(toy, src, "e", stop="no_change", most_steps=5)
+
+
+def test_python_bodies_and_grouped_functions(spark, toy):
+    udf.register_grouped(spark, "spread", lambda s: int(s.max() - s.min()), "long")
+    assert got(toy, scan("out.tagged").group(("k",), v="spread(v)")) == [(3, 0), (4, 0), (5, 1)]
+    each = udf.for_each_python(scan("out.tagged"), lambda pdf: pdf.nlargest(1, "v")[["k", "v"]], "k long, v long")
+    assert got(toy, each) == [(3, 3, 6), (4, 4, 7), (5, 5, 7)]
+    with pytest.raises(ValueError):
+        ForEach(scan("out.tagged"), lambda x: x, "udf")
+
+
+def test_stored_inverses_and_catalog(g, spark):
+    stored = store.StoredGraph.save(g, ["head.fwd.placed"], "inverse", 4, store.fresh_path(spark, "inverse"))
+    with pytest.raises(KeyError):
+        stored.link("head.inv.placed")
+    name = stored.build_inverted("head.fwd.placed", 4)
+    assert name == "head.inv.placed" and sorted(map(tuple, stored.link(name).collect())) == sorted((v, k) for k, v in stored.link("head.fwd.placed").collect())
+    stored.drop(name)
+    with pytest.raises(KeyError):
+        stored.drop(name)
+    sizes = rewrite.estimate(store.Catalog(g, ["out.knows", "out.placed"]))
+    assert sizes(scan("out.knows")) == 2108 and sizes(scan("out.knows").select("k = 1")) < 40 and sizes(scan("out.placed").limit(3)) == 3
+    typed = store.TypedLinks.save(g, ["out.placed", "out.supplies"], store.fresh_path(spark, "typed"))
+    plan = typed.link("out.placed")._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [isnotnull(link" in plan and typed.link("out.placed").count() == 1500
+
+
+def test_staged_folders_go(spark):
+    df = store.stage(spark.range(5), "x")
+    path = df.staged_at.removeprefix("file:").replace("//", "/", 1)
+    assert os.path.exists(path)
+    store.unstage(df)
+    assert not os.path.exists(path)
+
+
 def test_run_all_is_independent(g):
     plans = {w: workloads.WORKLOADS[w]() for w in ("w2", "w6")}
     out = lower.run_all(g, plans)
