@@ -2,11 +2,11 @@
 
 Overlapping labellers, each of a few heuristics, vote bad, good or abstain on every document.
 Expectation-maximisation over the counts of vote patterns (at most 3^m rows, counted over all documents)
-estimates each labeller's chances to vote either way on good and on bad text, and the share of good text. The posterior of a document's pattern labels
-it; a hashed linear scorer is fitted on a bounded sample (``SAMPLE`` documents) of these soft labels and scores
-every whole text.
+estimates each labeller's chances to vote either way on good and on bad text, and the share of good text. The
+posterior of a document's pattern labels it; a linear scorer over hashed n-grams and the votes is fitted on a bounded
+sample (``SAMPLE`` documents) of these soft labels and scores every whole text.
 
-Defined cases: null texts and texts without a word get score 0 and aren't kept; rows that repeat are separate
+Defined cases: null texts and texts without a word get posterior and score 0 and aren't kept; rows that repeat are separate
 rows; an empty table gives no rows; other columns are ignored, whatever their names.
 """
 
@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .features import bounded_sample, char_ngrams
 
-DIMS, SAMPLE, EPOCHS, KEEP = 1 << 14, 4000, 3, 0.4
+DIMS, SAMPLE, EPOCHS, KEEP = 1 << 14, 4000, 3, 0.5
 WORDS = re.compile(r"[^\W\d_]+")
 JUNK = re.compile(r"[#$%&*@^~|\\<>{}=_+]{2,}")
 
@@ -49,8 +49,9 @@ THRESHOLDS = {
     "repeated lines": ("repetition", 0.35, 0.05),
 }
 LABELLERS = list(dict.fromkeys(name for name, _, _ in THRESHOLDS.values()))
-#: What a labeller is taken to be before it is seen: of so many good texts it calls one bad.
-FALSE_ALARMS = 0.001
+#: What a labeller is taken to be before it is seen: of so many good texts it calls one bad; and the texts that this
+#: counts as, whatever the size of the corpus.
+FALSE_ALARMS, PSEUDO = 0.001, 200.0
 #: Marks of ordinary sentences, which are no symbols however short the text.
 ORDINARY = ".,;:?!'\"-()"
 
@@ -104,61 +105,101 @@ def unpack(p: int, m: int) -> list[int]:
     return [p // 3 ** (m - 1 - k) % 3 for k in range(m)]
 
 
-def expectation_maximisation(patterns: np.ndarray, counts: np.ndarray, rounds: int = 500, false_alarms: float | None = None) -> tuple[np.ndarray, np.ndarray, float]:
-    """Posterior chance of good for each pattern, chances[class, labeller, vote], share of good.
+def expectation_maximisation(patterns: np.ndarray, counts: np.ndarray, rounds: int = 2000, kinds: int = 1) -> tuple[np.ndarray, np.ndarray, float, float]:
+    """Posterior chance of good for each pattern, chances[class, labeller, vote] (bad, good), share of good, and the
+    logarithm of the likelihood.
 
-    Starts from the majority of the votes; a little is added to every count, so none becomes 0. With
-    false_alarms, bad text is of as many kinds as there are labellers, each starting with what its labeller
-    calls bad, and priors with the weight of as many texts as there are say what share of good text a labeller
-    calls bad, and what share of its own kind it misses (the same). Without, bad text is one class, and bad texts of which one labeller alone knows may
-    pass for good ones that it is wrong about.
+    kinds 1: bad text is one class, and the votes of a class are independent. As many kinds as labellers: bad text is
+    of so many classes, each starting with what its labeller calls bad, for kinds of bad text that exclude each other
+    aren't independent votes of one class. Priors weigh as much as PSEUDO texts a class, however large the corpus.
     """
-    one, total, m = np.eye(3)[patterns], counts.sum(), patterns.shape[1]  # one: pattern x labeller x vote
-    good = 1 / (1 + np.exp(-(patterns - 1).sum(1).astype(float)))
-    if false_alarms is None:
+    one, m = np.eye(3)[patterns], patterns.shape[1]  # one: pattern x labeller x vote
+    if kinds == 1:
+        good = 1 / (1 + np.exp(-(patterns - 1).sum(1).astype(float)))
         belongs = np.stack([1 - good, good])
     else:
         called = (patterns == 0).T.astype(float)
         good = np.where(called.any(0), 0.1, 0.9)
         belongs = np.concatenate([(1 - good) * np.where(called.any(0), called / np.maximum(1, called.sum(0)), 1 / m), good[None]])
+    prior = np.full((len(belongs), m, 3), 0.5)
+    if kinds > 1:
+        prior[-1] += PSEUDO * np.array([FALSE_ALARMS, (1 - FALSE_ALARMS) / 2, (1 - FALSE_ALARMS) / 2])
+        prior[range(m), range(m)] += PSEUDO * np.array([1 - FALSE_ALARMS, FALSE_ALARMS / 2, FALSE_ALARMS / 2])
     for _ in range(rounds):
         weight = belongs * counts
-        chances = np.tensordot(weight, one, 1) + 0.5  # class x labeller x vote
-        if false_alarms is not None:
-            rest = chances[-1, :, 1:] / chances[-1, :, 1:].sum(1, keepdims=True)
-            chances[-1] += total * np.concatenate([np.full((m, 1), false_alarms), (1 - false_alarms) * rest], axis=1)
-            chances[range(m), range(m)] += total * np.array([1 - false_alarms, false_alarms / 2, false_alarms / 2])
+        chances = np.tensordot(weight, one, 1) + prior  # class x labeller x vote
         chances /= chances.sum(2, keepdims=True)
-        share = (weight.sum(1) + 1) / (total + len(weight))
+        share = (weight.sum(1) + 1) / (counts.sum() + len(weight))
         logs = np.log(share)[:, None] + np.einsum("plv,clv->cp", one, np.log(chances))
-        then, belongs = belongs, np.exp(logs - logs.max(0))
+        top = logs.max(0)
+        then, belongs = belongs, np.exp(logs - top)
+        likelihood = float((counts * (top + np.log(belongs.sum(0)))).sum())
         belongs /= belongs.sum(0)
         if np.abs(belongs - then).max() < 1e-9:
             break
     bad = np.tensordot(share[:-1] / share[:-1].sum(), chances[:-1], 1)
-    return belongs[-1], np.stack([bad, chances[-1]]), float(share[-1])
+    return belongs[-1], np.stack([bad, chances[-1]]), float(share[-1]), likelihood
+
+
+def estimate(patterns: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
+    """Posterior, chances and share by the better of both models of bad text: the likelihood less what a model of so
+    many numbers gains by chance (half a logarithm of the number of texts for each), among those by which every
+    labeller calls bad text bad more often than good text."""
+    m, found = patterns.shape[1], []
+    for kinds in sorted({1, m}):
+        good, chances, share, likelihood = expectation_maximisation(patterns, counts, kinds=kinds)
+        numbers = (kinds + 1) * m * 2 + kinds
+        found.append((likelihood - numbers / 2 * np.log(max(2.0, counts.sum())), -kinds, good, chances, share))
+    # A labeller that calls good text bad more often than bad text is one whose sense the fit has turned around.
+    sound = [x for x in found if (x[3][0, :, 0] >= x[3][1, :, 0]).all()]
+    return max(sound or found, key=lambda x: x[:2])[2:]
 
 
 @dataclass
 class Scorer:
+    """A linear scorer over hashed n-grams and, behind them, the votes (three numbers a labeller)."""
+
     posterior: dict[int, float]
     weights: np.ndarray
     bias: float
+    dims: int
 
-    def features(self, text: str) -> tuple[np.ndarray, np.ndarray]:
-        i, n = char_ngrams(text, len(self.weights))
+    def features(self, text: str, votes_: int) -> tuple[np.ndarray, np.ndarray]:
+        i, n = char_ngrams(text, self.dims)
         v = np.log1p(n)
-        return i, v / (np.sqrt((v * v).sum()) or 1.0)
+        m = len(LABELLERS)
+        said = self.dims + 3 * np.arange(m) + np.array(unpack(votes_, m))
+        return np.concatenate([i, said]), np.concatenate([v / (np.sqrt((v * v).sum()) or 1.0), np.ones(m)])
 
-    def score(self, text: str | None) -> float:
-        if not text or not text.split():
-            return 0.0
-        i, v = self.features(text)
+    def score(self, i: np.ndarray, v: np.ndarray) -> float:
         return float(1 / (1 + np.exp(-np.clip(v @ self.weights[i] + self.bias, -50, 50))))
 
+    def judge(self, text: str | None) -> tuple[float, float]:
+        """Posterior of the votes, and score."""
+        p = pattern(text)
+        if p < 0:
+            return 0.0, 0.0
+        return self.posterior.get(p, 0.5), self.score(*self.features(text, p))
+
+
+def train(scorer: Scorer, data: list, seed: int) -> None:
+    """Fit the weights to rows of (indices, values, wanted score), in a random order, with rates by coordinate."""
+    seen, rng = np.full(len(scorer.weights), 1e-3), np.random.default_rng(seed)
+    w, b = scorer.weights, scorer.bias
+    for _ in range(EPOCHS):
+        for k in rng.permutation(len(data)):
+            i, v, y = data[k]
+            g = 1 / (1 + np.exp(-np.clip(v @ w[i] + b, -50, 50))) - y
+            seen[i] += (g * v) ** 2
+            w[i] -= 0.5 * g * v / np.sqrt(seen[i])
+            b -= 0.05 * g
+    scorer.bias = b
+
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample: int = SAMPLE, dims: int = DIMS, seed: int = 11) -> Scorer:
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    """The estimate over the votes on all documents, and a scorer fitted on a sample whose features, at most
+    ``sample`` times ``dims`` numbers, reach the driver; whole texts stay where they are."""
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
 
     def patterns(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: Counter = Counter()
@@ -167,24 +208,27 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample:
         yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.int32()), pa.array(list(seen.values()), pa.int64())], ["pattern", "n"])
 
     found = rows.select("text").mapInArrow(patterns, "pattern int, n long").groupBy("pattern").agg(F.sum("n")).where("pattern >= 0").collect()  # at most 3^m rows
-    scorer = Scorer({}, np.zeros(dims), 0.0)
+    m = len(LABELLERS)
+    scorer = Scorer({}, np.zeros(dims + 3 * m), 0.0, dims)
     if not found:
         return scorer
     found.sort()
-    m = len(LABELLERS)
-    good, _, _ = expectation_maximisation(np.array([unpack(p, m) for p, _ in found]), np.array([n for _, n in found], float), false_alarms=FALSE_ALARMS)
+    good, _, _ = estimate(np.array([unpack(p, m) for p, _ in found]), np.array([n for _, n in found], float))
     scorer.posterior = {p: float(g) for (p, _), g in zip(found, good, strict=True)}
-    picked = sorted(((r.doc_id is None, r.doc_id or 0, r.text) for r in bounded_sample(rows, "doc_id", sample, seed).collect() if r.text and r.text.split()), key=lambda r: r)
-    data = [(*scorer.features(t), scorer.posterior[pattern(t)]) for _, _, t in picked]
-    seen, rng, w, b = np.full(dims, 1e-3), np.random.default_rng(seed), scorer.weights, 0.0
-    for _ in range(EPOCHS):
-        for k in rng.permutation(len(data)):
-            i, v, y = data[k]
-            g = 1 / (1 + np.exp(-np.clip(v @ w[i] + b, -50, 50))) - y
-            seen[i] += (g * v) ** 2
-            w[i] -= 0.5 * g * v / np.sqrt(seen[i])
-            b -= 0.05 * g
-    scorer.bias = b
+
+    def featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out = []
+            for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                p = pattern(t)
+                if p >= 0:
+                    k, v = scorer.features(t, p)
+                    out.append({"doc_id": i, "pattern": p, "at": k.tolist(), "value": v.tolist()})
+            yield pa.RecordBatch.from_pylist(out, pa.schema([("doc_id", pa.int64()), ("pattern", pa.int32()), ("at", pa.list_(pa.int32())), ("value", pa.list_(pa.float64()))]))
+
+    picked = bounded_sample(rows, "doc_id", sample, seed).mapInArrow(featured, "doc_id long, pattern int, at array<int>, value array<double>").collect()
+    picked.sort(key=lambda r: (r.doc_id is None, r.doc_id or 0, r.at, r.value))
+    train(scorer, [(np.array(r["at"], np.int64), np.array(r["value"]), scorer.posterior[r.pattern]) for r in picked], seed)
     return scorer
 
 
@@ -193,10 +237,8 @@ def score_documents(docs: DataFrame, scorer: Scorer, id_col: str = "doc_id", tex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            texts = [t.as_py() for t in b.column(1)]
-            score = [scorer.score(t) for t in texts]
-            post = [scorer.posterior.get(pattern(t), 0.0) for t in texts]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(post, pa.float64()), pa.array(score, pa.float64()), pa.array([s >= keep for s in score], pa.bool_())], ["doc_id", "posterior", "score", "kept"])
+            out = [scorer.judge(t.as_py()) for t in b.column(1)]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([p for p, _ in out], pa.float64()), pa.array([s for _, s in out], pa.float64()), pa.array([s >= keep for _, s in out], pa.bool_())], ["doc_id", "posterior", "score", "kept"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     return rows.mapInArrow(run, "doc_id long, posterior double, score double, kept boolean")
