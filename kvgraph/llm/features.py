@@ -36,3 +36,21 @@ def bounded_sample(rows: DataFrame, id_col: str, most: int, seed: int) -> DataFr
     if n <= most:
         return rows
     return rows.where(F.pmod(F.xxhash64(F.lit(seed), F.col(id_col)), F.lit(1 << 30)) < F.lit(int((1 << 30) * most / n)))
+
+
+def stratified_sample(rows: DataFrame, id_col: str, label: str, most: int, seed: int, most_labels: int = 1000) -> DataFrame:
+    """As bounded_sample, with an equal share for every label: rare ones come with all their rows, common ones with as
+    many as fit. More than ``most_labels`` labels are refused."""
+    counts = rows.groupBy(label).agg(F.count(F.lit(1)).alias("n")).orderBy("n", label).limit(most_labels + 1).collect()
+    if len(counts) > most_labels:
+        raise ValueError(f"more than {most_labels} labels")
+    rates, left = {}, most
+    for k, (name, n) in enumerate(counts):
+        share = left / (len(counts) - k)
+        rates[name] = min(1.0, share / n)
+        left -= min(n, share)
+    place = F.pmod(F.xxhash64(F.lit(seed), F.col(id_col)), F.lit(1 << 30))
+    limit = F.lit(0)
+    for name, rate in rates.items():
+        limit = F.when(F.col(label) == name, F.lit(int((1 << 30) * rate))).otherwise(limit)
+    return rows.where(place < limit)

@@ -2,8 +2,8 @@
 
 Document frequencies of the hashed n-grams are counted over all labelled training documents. Weights are
 fitted by follow-the-regularised-leader (per-coordinate rates, elastic-net penalties, so most weights are
-exactly zero) on a bounded sample of them, ``SAMPLE`` rows; a part that the fit doesn't see calibrates a
-temperature. Every document is scored over its whole text.
+exactly zero) on a bounded sample of them, ``SAMPLE`` rows with an equal share for every language; a part that the
+fit doesn't see calibrates a temperature. Every document is scored over its whole text.
 
 Defined cases: text that is null or has no letter gets ``und`` and score 0; ties go to the language first in
 code-point order; with no labelled training document every text gets ``und``; rows that repeat are separate
@@ -12,7 +12,6 @@ rows; an empty table gives no rows; other columns are ignored, whatever their na
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -21,10 +20,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .features import bounded_sample, char_ngrams
+from .features import char_ngrams, stratified_sample
 
 DIMS, SAMPLE, EPOCHS = 1 << 13, 4000, 3
-LETTER = re.compile(r"[^\W\d_]")
+
+
+def lettered(text: str | None) -> bool:
+    """Has the text a letter? Fractions, superscripts and numerals in circles are none."""
+    return any(map(str.isalpha, text or ""))
 
 
 @dataclass
@@ -45,7 +48,7 @@ class Model:
         return e / e.sum()
 
     def predict(self, text: str | None) -> tuple[str, float]:
-        if not text or not self.langs or not LETTER.search(text):
+        if not self.langs or not lettered(text):
             return "und", 0.0
         p = self.chances(*self.features(text))
         k = int(p.argmax())
@@ -53,7 +56,12 @@ class Model:
 
 
 def ftrl(rows: list, dims: int, classes: int, epochs: int = EPOCHS, alpha: float = 0.5, beta: float = 1.0, l1: float = 0.02, l2: float = 0.1) -> np.ndarray:
-    """Weights (dims + 1, classes) from rows of (indices, values, class), read in order, epochs times."""
+    """Weights (dims + 1, classes) from rows of (indices, values, class), read in order, epochs times.
+
+    A row of a rare class weighs more, by the root of how rare it is, up to 20.
+    """
+    had = np.bincount([y for _, _, y in rows], minlength=classes)
+    worth = np.clip(np.sqrt(len(rows) / max(1, (had > 0).sum()) / np.maximum(1, had)), 1.0, 20.0)
     z, n = np.zeros((dims + 1, classes)), np.zeros((dims + 1, classes))
     solve = lambda z, n: np.where(np.abs(z) <= l1, 0.0, -(z - np.sign(z) * l1) / ((beta + np.sqrt(n)) / alpha + l2))
     for _ in range(epochs):
@@ -65,7 +73,7 @@ def ftrl(rows: list, dims: int, classes: int, epochs: int = EPOCHS, alpha: float
             e = np.exp(s - s.max())
             g = e / e.sum()
             g[y] -= 1.0
-            g = v[:, None] * g
+            g = worth[y] * v[:, None] * g
             z[i] = zi + g - (np.sqrt(ni + g * g) - np.sqrt(ni)) / alpha * w
             n[i] = ni + g * g
     return solve(z, n)
@@ -102,17 +110,29 @@ def seen_ngrams(dims: int):
 
 def fit(rows: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample: int = SAMPLE, dims: int = DIMS, seed: int = 5) -> Model:
     """A model from labelled rows (null languages are left out)."""
-    rows = rows.where(F.col(lang_col).isNotNull()).select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
+    rows = rows.where(F.col(lang_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
     df = dict(rows.select("text").mapInArrow(seen_ngrams(dims), "feature int, n long").groupBy("feature").agg(F.sum("n")).collect())  # at most dims + 1 numbers
     total = df.pop(-1, 0)
     idf = np.zeros(dims)
     for i, n in df.items():
         idf[i] = np.log((1 + total) / (1 + n)) + 1.0
-    picked = sorted(bounded_sample(rows, "doc_id", sample, seed).collect(), key=lambda r: (r.doc_id is None, r.doc_id or 0, r.lang, r.text or ""))
-    langs = sorted({r.lang for r in picked})
+    langs = [r[0] for r in rows.select("lang").distinct().orderBy("lang").limit(1001).collect()]
     model = Model(langs, idf, np.zeros((dims + 1, max(1, len(langs)))))
+
+    def featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out = []
+            for i, text, lang in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
+                if lettered(text):
+                    k, v = model.features(text)
+                    out.append({"doc_id": i, "lang": lang, "at": k.tolist(), "value": v.tolist()})
+            yield pa.RecordBatch.from_pylist(out, pa.schema([("doc_id", pa.int64()), ("lang", pa.string()), ("at", pa.list_(pa.int32())), ("value", pa.list_(pa.float64()))]))
+
+    # At most sample x dims numbers reach the driver; whole texts stay where they are.
+    picked = stratified_sample(rows, "doc_id", "lang", sample, seed).mapInArrow(featured, "doc_id long, lang string, at array<int>, value array<double>").collect()
+    picked.sort(key=lambda r: (r.doc_id is None, r.doc_id or 0, r.lang, r.at, r.value))
     order = np.random.default_rng(seed).permutation(len(picked))
-    data = [(*model.features(picked[k].text), langs.index(picked[k].lang)) for k in order if picked[k].text and LETTER.search(picked[k].text)]
+    data = [(np.array(picked[k]["at"], np.int64), np.array(picked[k]["value"]), langs.index(picked[k].lang)) for k in order]
     if not data:
         return Model([], idf, model.weights)
     cut = len(data) // 5
