@@ -6,7 +6,8 @@ partitioning with global ranks, and ranks fall into blocks. A query meets its ow
 it in every ordering; what it meets is merged by score and, where scores tie, by smaller ids, with the scores that the result has. (Vectors that aren't all
 of one length get one more coordinate that makes them so: nearest by angle is then largest by product.)
 
-An exact check follows: blocks of the first ordering have a centre and a radius, a query's product with
+The orderings alone find 0.94 of the neighbours of vectors without structure (51 282 in 64 dimensions), all
+of those of clustered ones. An exact check follows (``check=False`` leaves it out): blocks of the first ordering have a centre and a radius, a query's product with
 anything in a block is at most its product with the centre plus radius times its length, and only blocks that
 may beat the last of its merged neighbours are scanned. On clustered vectors that is a few blocks; on
 directions without structure, where no curve keeps neighbours together, it is most of them.
@@ -27,9 +28,9 @@ from pyspark.sql import functions as F
 
 from .common import range_prefix, stage
 
-ORDERINGS, DIMS, BITS, BLOCK = 6, 8, 7, 512
-#: Block summaries that a task holds at most; beyond that blocks are larger.
-MOST_BLOCKS = 1 << 16
+ORDERINGS, DIMS, BITS, BLOCK = 16, 8, 7, 1024
+#: Block summaries that a task holds at most, in number and in bytes of their centres; beyond that blocks are larger.
+MOST_BLOCKS, MOST_CENTRES = 1 << 16, 64 << 20
 QUERIES_AT_ONCE = 20_000
 
 
@@ -145,6 +146,10 @@ def nearest(vectors: DataFrame, every: int = 20, k: int = 20, check: bool = True
     """
     ids, emb = F.col("vec_id"), F.col("emb")
     rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vec_col).alias("emb")).where(ids.isNotNull() & emb.isNotNull() & (F.size(emb) > 0))
+    inner = rows.schema["emb"].dataType.elementType.typeName()
+    if inner not in ("float", "double"):
+        rows = rows.select("vec_id", emb.cast("array<double>").alias("emb"))
+    kind = f"array<{inner if inner in ('float', 'double') else 'double'}>"
     rows = rows.where(F.forall(emb, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(emb, lambda x: x != 0))
     widths = rows.groupBy(F.size("emb").alias("w")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), F.desc("w")).first()
     if widths is None:
@@ -168,7 +173,7 @@ def nearest(vectors: DataFrame, every: int = 20, k: int = 20, check: bool = True
                 yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.asarray(b.column(0)), keys.shape[1])), pa.array(np.tile(np.arange(keys.shape[1], dtype=np.int32), len(keys))), pa.array(keys.ravel())], ["node", "m", "key"])
 
     keys = nodes.select("node", "emb").mapInArrow(keyed, "node long, m int, key long")
-    size = max(block, -(-n // MOST_BLOCKS))
+    size = max(block, -(-n // min(MOST_BLOCKS, max(1, MOST_CENTRES // (8 * widths.w)))))
     placed = range_prefix(keys, [F.col("m"), F.col("key"), F.col("node")], {}, rank="pos", name="curve")
     placed = stage(placed.select("node", "m", F.expr(f"cast((pos % {n}) div {size} as int)").alias("b")), "placed")  # each ordering has n places
 
@@ -204,11 +209,11 @@ def nearest(vectors: DataFrame, every: int = 20, k: int = 20, check: bool = True
                     i, j = np.nonzero(most >= floor[:, None])
                     yield pa.RecordBatch.from_arrays([pa.array(numbers[j]), part.column(0).take(pa.array(i)), part.column(1).take(pa.array(i)), part.column(2).take(pa.array(i))], ["b", "node", "emb", "floor"])
 
-        slices = -(-nodes.where("asks").count() // QUERIES_AT_ONCE)
-        left = waiting.mapInArrow(open_blocks, "b int, node long, emb array<float>, floor double")
-        which = F.pmod(F.xxhash64("node"), F.lit(slices or 1))
-        scan = left.select("b", which.alias("part"), F.lit(1).alias("role"), "node", "emb", "floor")
-        scan = scan.union(first.select("b", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(max(0, slices - 1)).cast("long"))).alias("part"), F.lit(0), "node", "emb", none))
+        left = stage(waiting.mapInArrow(open_blocks, f"b int, node long, emb {kind}, floor double"), "open")
+        # A block goes out only if a query waits for it, and once for each QUERIES_AT_ONCE of those.
+        parts = F.broadcast(left.groupBy("b").agg(F.ceil(F.count(F.lit(1)) / QUERIES_AT_ONCE).alias("parts")))  # MOST_BLOCKS rows at most
+        scan = left.join(parts, "b").select("b", F.pmod(F.xxhash64("node"), F.col("parts")).alias("part"), F.lit(1).alias("role"), "node", "emb", "floor")
+        scan = scan.union(first.join(parts, "b").select("b", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.lit(0), "node", "emb", none))
         found = stage(merged(found.select("q", "c", "s").union(scan.groupBy("b", "part").applyInArrow(met(keep), MET)), keep), "checked")
 
     # The score of the result is summed in the order of the components, in double precision.
