@@ -1,23 +1,31 @@
 """Near-duplicate documents by dart-throwing weighted MinHash and banded joining.
 
-Every weighted element (a word shingle) owns a region of weight x rank. Darts fall on it as a Poisson process
-that is a function of the element alone: the gaps between a unit cell's darts are hashed exponentials, so
-whoever holds the cell sees the same darts. Each dart has a rank and a hashed coordinate; a signature keeps
-the earliest dart of each of k coordinates. Only ranks below (k ln k + 2k) / total weight are thrown, which
-fills all coordinates but rarely (then the limit doubles), so a document costs its size plus k log k, not
-their product. Two sets agree in a coordinate with a chance equal to their weighted Jaccard similarity.
-
-Documents whose shingle sets are equal are one node. Nodes that agree in a whole band share a bucket. In a
+Every weighted element owns a region of weight x rank, made of cells of weight 1 and a last one of what is left. Darts
+fall on a cell as a Poisson process that is a function of the cell alone: the gaps between its darts are hashed
+exponentials and each has a hashed height, so whoever holds the cell sees the same darts, and takes those below its
+weight. Each dart has a rank and a hashed coordinate; a signature keeps the earliest dart of each of k coordinates.
+Only ranks below (k ln k + 2k) / total weight are thrown, which fills all coordinates but rarely (then the limit
+doubles), so a document costs its size plus k log k, not their product. Two documents agree in a coordinate with a
+chance equal to their weighted Jaccard similarity: the sum of the lesser weights over the sum of the greater.
+
+Elements are word shingles. A shingle that a document says n times weighs 1 + ln n by default (``log``), so saying a
+passage again counts, but ever less; ``set`` and ``count`` weigh it 1 and n, and any other growth can be given.
+Links are decided by the weighted similarity, exactly.
+
+Documents whose weighted shingles are equal are one node. Nodes that agree in a whole band share a bucket. In a
 bucket every node meets the bucket's two leaders (least and greatest by a hash of bucket and node); links are
-checked exactly on the shingle sets. In buckets that still hold several components, all meet the two nodes
+checked exactly. In buckets that still hold several components, all meet the two nodes
 with least of their own; at last nodes outside a bucket's commonest component meet all of the
 bucket, so no pair of a bucket that could join two components stays untested, though a large group of
-near copies makes a number of pairs in proportion to its size. Before these meet, counts of their shared
-shingles by parts bound the overlap of two nodes, so variants too far from each other make no pairs.
-
-Defined cases: words are split at white space after lower-casing; a text of fewer than five words is one
-shingle; null texts, texts without a word and rows without an id are alone in their class; ids must be unique (rows repeated with
-id and text are harmless); an empty table gives no rows; other columns are ignored, whatever their names.
+near copies makes a number of pairs in proportion to its size. Before these meet, weights of their shared
+shingles by parts bound the overlap of two nodes, so variants too far from each other make no pairs; the meeting of a
+bucket is dealt over tasks by a salt and by classes of size.
+
+Defined cases: words are split at white space after lower-casing; a text of fewer than five words is one shingle; null
+texts, texts without a word and rows without an id are alone in their class in near_groups (of rows that share an id
+each is judged by its own text, and those of the class's least id are all kept); near_dedup numbers the rows itself, so there
+rows without an id and repeated ids are documents like others, and of rows with the same text one stays; rows without
+a word all stay; an empty table gives no rows; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -32,9 +40,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, stage
+from .common import components, range_prefix, stage
 
-BANDS, ROWS, WORDS, SIMILARITY, SPREAD = 25, 5, 5, 0.8, 128
+BANDS, ROWS, WORDS, SIMILARITY, SPREAD, MEETING = 25, 5, 5, 0.8, 128, 128
 M = np.uint64
 
 
@@ -70,37 +78,73 @@ class Shingler:
         return out
 
 
-def cells(shingles: np.ndarray, weight: str = "set") -> np.ndarray:
-    """Unit cells of the elements' regions: one an element ("set"), or one an occurrence ("count")."""
+LEVELS = 256
+
+
+def levels(weight: str | list[float]) -> np.ndarray:
+    """What a shingle's n-th occurrence adds to its weight, for n = 1, 2, ..., 255 (and all beyond, as 255); at most 1."""
+    n = np.arange(1, LEVELS, dtype=np.float64)
+    if isinstance(weight, str):
+        added = {"set": (n == 1) * 1.0, "count": np.ones(LEVELS - 1), "log": np.concatenate([[1.0], np.log(n[1:] / n[:-1])])}[weight]
+    else:
+        added = np.concatenate([np.asarray(weight, np.float64), np.full(LEVELS - 1, weight[-1])])[: LEVELS - 1]
+    if not ((added >= 0) & (added <= 1)).all() or added[0] <= 0:
+        raise ValueError("an occurrence adds a weight from 0 to 1, the first one more than 0")
+    return np.concatenate([[0.0], added])
+
+
+def cells(shingles: np.ndarray, weight: str | list[float] = "set") -> np.ndarray:
+    """Cells of the shingles' regions, one an occurrence that adds weight; the lowest byte of a cell tells which (level)."""
     values, counts = np.unique(shingles, return_counts=True)
-    if weight == "set":
-        return values
-    nth = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
-    return scramble(np.repeat(values, counts) ^ scramble(nth.astype(M)))
+    added = levels(weight)
+    if not added[2:].any():
+        return np.sort((values & ~M(255)) | M(1))
+    nth = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts) + 1
+    level = np.minimum(nth, LEVELS - 1).astype(M)
+    first = np.repeat(values, counts)
+    out = np.where(nth == 1, first, scramble(first ^ scramble(nth.astype(M))))
+    return np.unique(((out & ~M(255)) | level)[added[level.astype(np.int64)] > 0])
 
 
-def gaps(cell: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The j-th dart of each cell: its hash, and its distance in rank from the one before."""
+def weights(cell: np.ndarray, weight: str | list[float]) -> np.ndarray:
+    return levels(weight)[(cell & M(255)).astype(np.int64)]
+
+
+def regions(elements: np.ndarray, weight: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Cells and their weights for elements of any positive weights, such as frequencies times inverse document
+    frequencies: whole cells, and a last one of the rest."""
+    whole = np.ceil(weight).astype(np.int64)
+    nth = np.arange(whole.sum()) - np.repeat(np.cumsum(whole) - whole, whole)
+    cell = scramble(np.repeat(elements, whole) ^ scramble(nth.astype(M)))
+    return cell, np.minimum(1.0, np.repeat(weight, whole) - nth)
+
+
+def gaps(cell: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The j-th dart of each cell: its hash, its distance in rank from the one before, and its height from 0 to 1."""
     h = scramble(cell ^ scramble(j.astype(M)))
-    return h, -np.log(((scramble(h) >> M(11)).astype(np.float64) + 1.0) / 9007199254740993.0)
+    even = lambda x: ((scramble(x) >> M(11)).astype(np.float64) + 1.0) / 9007199254740993.0
+    return h, -np.log(even(h)), even(h ^ M(0x2545F4914F6CDD1D))
 
 
-def signature(cell: np.ndarray, k: int) -> np.ndarray:
-    """The earliest dart's hash at each of k coordinates, for a non-empty set of cells."""
-    limit = (k * math.log(k) + 2 * k) / len(cell)
+def signature(cell: np.ndarray, k: int, weight: np.ndarray | None = None) -> np.ndarray:
+    """The earliest dart's hash at each of k coordinates, for cells of weights from 0 to 1 (all 1 if not given)."""
+    most = np.ones(len(cell)) if weight is None else weight
+    limit = (k * math.log(k) + 2 * k) / most.sum()
     while True:
-        h, rank = gaps(cell, np.ones(1))
+        h, rank, height = gaps(cell, np.ones(1))
         near = rank <= limit
-        darts, ranks, live, last, j = [h[near]], [rank[near]], cell[near], rank[near], 2
+        hit = near & (height <= most)
+        darts, ranks, live, top, last, j = [h[hit]], [rank[hit]], cell[near], most[near], rank[near], 2
         while len(live):
             width = int(limit * 1.1) + 3
-            h, gap = gaps(live[:, None], np.arange(j, j + width)[None, :])
+            h, gap, height = gaps(live[:, None], np.arange(j, j + width)[None, :])
             rank = np.cumsum(np.concatenate([last[:, None], gap], axis=1), axis=1)[:, 1:]
             near = rank <= limit
-            darts.append(h[near])
-            ranks.append(rank[near])
+            hit = near & (height <= top[:, None])
+            darts.append(h[hit])
+            ranks.append(rank[hit])
             go = near[:, -1]
-            live, last, j = live[go], rank[go, -1], j + width
+            live, top, last, j = live[go], top[go], rank[go, -1], j + width
         h, rank = np.concatenate(darts), np.concatenate(ranks)
         order = np.argsort(rank, kind="stable")
         where, first = np.unique((scramble(h ^ M(0x5BD1E995)) % M(k)).astype(np.int64)[order], return_index=True)
@@ -117,51 +161,72 @@ def band_keys(sig: np.ndarray, bands: int, rows: int) -> np.ndarray:
     return out.view(np.int64)
 
 
-def signer(bands: int, rows: int, words: int, weight: str):
+def digest(cell: np.ndarray) -> np.ndarray:
+    """128 bits of a document's cells; the first 64 name its node."""
+    return np.frombuffer(xxhash.xxh3_128_digest(cell.tobytes()), np.int64)
+
+
+def signer(bands: int, rows: int, words: int, weight: str | list[float]):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         shingle = Shingler(words)
         for b in batches:
-            out = []
-            for i, text in zip(b["doc_id"], b["text"], strict=True):
+            out = {"d1": [], "d2": [], "n": [], "bands": []}
+            for text in b["text"]:
                 c = cells(shingle(text), weight)
                 if len(c):
-                    d = xxhash.xxh3_128_digest(c.tobytes())
-                    d1, d2 = np.frombuffer(d, np.int64)
-                    out.append((i, d1, d2, len(c), band_keys(signature(c, bands * rows), bands, rows)))
+                    w = weights(c, weight)
+                    found = (*map(int, digest(c)), float(w.sum()), band_keys(signature(c, bands * rows, w), bands, rows))
                 else:
-                    out.append((i, None, None, 0, None))
-            yield pd.DataFrame(out, columns=["doc_id", "d1", "d2", "n", "bands"]).astype({"d1": "Int64", "d2": "Int64"})
+                    found = (None, None, 0.0, None)
+                for name, x in zip(out, found, strict=True):
+                    out[name].append(x)
+            # Nullable integers from the start: by way of floats, digests beside a null would lose bits.
+            yield pd.DataFrame({"doc_id": b["doc_id"]} | out | {k: pd.array(out[k], dtype="Int64") for k in ("d1", "d2")})
 
     return run
 
 
-def cell_lists(words: int, weight: str):
+def cell_lists(words: int, weight: str | list[float]):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         shingle = Shingler(words)
         for b in batches:
-            yield pd.DataFrame({"tid": b["doc_id"], "cells": [cells(shingle(t), weight).view(np.int64) for t in b["text"]]})
+            found = [cells(shingle(t), weight) for t in b["text"]]
+            yield pd.DataFrame({"tid": [digest(c)[0] for c in found], "cells": [c.view(np.int64) for c in found]})
 
     return run
 
 
-def spread_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """How many of a node's shared cells fall in each of SPREAD parts: the sum of the lesser counts of two nodes
-    bounds their overlap, and what different ones of their shingles are missing adds up in it."""
-    for b in batches:
-        out = []
-        for cells_, alone in zip(b.column(1), b.column(2), strict=True):
-            c = np.asarray(cells_.values)
-            if alone.is_valid:
-                c = np.setdiff1d(c, np.asarray(alone.values), assume_unique=True)
-            out.append(np.bincount((c % SPREAD).astype(np.int64), minlength=SPREAD).astype(np.int32))
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.list_(pa.int32()))], ["tid", "spread"])
+def spread_weights(weight: str | list[float]):
+    """The weight of a node's shared cells in each of SPREAD parts: the sum of the lesser ones of two nodes bounds their
+    overlap, and what different ones of their shingles are missing adds up in it."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out = []
+            for cells_, alone in zip(b.column(1), b.column(2), strict=True):
+                c = np.asarray(cells_.values)
+                if alone.is_valid:
+                    c = np.setdiff1d(c, np.asarray(alone.values), assume_unique=True)
+                # The lowest byte is the level, so parts go by the bits above it.
+                out.append(np.bincount(((c >> 8) % SPREAD).astype(np.int64), weights(c.view(M), weight), minlength=SPREAD))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.list_(pa.float64()))], ["tid", "spread"])
 
-def checked(pairs: DataFrame, lists: DataFrame, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose cells overlap enough: intersection over union, exactly."""
-    left, right = lists.select(F.col("tid").alias("a"), F.col("cells").alias("ca")), lists.select(F.col("tid").alias("b"), F.col("cells").alias("cb"))
-    both = pairs.join(left, "a").join(right, "b").withColumn("common", F.size(F.array_intersect("ca", "cb")))
-    return both.where(F.col("common") >= similarity * (F.size("ca") + F.size("cb") - F.col("common"))).select("a", "b")
+    return run
+
+
+def checked(pairs: DataFrame, lists: DataFrame, similarity: float, weight: str | list[float]) -> DataFrame:
+    """The pairs (a, b) that are similar enough: weight of the common cells over that of all, exactly."""
+    left, right = lists.select(F.col("tid").alias("a"), F.col("cells").alias("ca"), F.col("n").alias("na")), lists.select(F.col("tid").alias("b"), F.col("cells").alias("cb"), F.col("n").alias("nb"))
+    common = F.array_intersect("ca", "cb")
+    added = levels(weight)
+    if (added[2:] == 0).all() or (added[1:] == 1).all():
+        shared = F.size(common) * F.lit(float(added[1]))
+    else:
+        table = F.array(*(F.lit(float(x)) for x in added))
+        above = F.aggregate(F.filter(common, lambda c: c.bitwiseAND(F.lit(255)) > 1), F.lit(0.0), lambda s, c: s + F.get(table, c.bitwiseAND(F.lit(255)).cast("int")) - F.lit(float(added[1])))
+        shared = F.size(common) * F.lit(float(added[1])) + above
+    both = pairs.join(left, "a").join(right, "b").withColumn("common", shared)
+    return both.where(F.col("common") >= similarity * (F.col("na") + F.col("nb") - F.col("common")) - 1e-9).select("a", "b")
 
 
 def labelled(members: DataFrame, label: DataFrame) -> DataFrame:
@@ -175,60 +240,86 @@ def unsettled(members: DataFrame) -> DataFrame:
     return members.join(split.where("labels > 1").drop("labels"), "key")
 
 
-def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS, words: int = WORDS, weight: str = "set") -> DataFrame:
+def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS, words: int = WORDS, weight: str | list[float] = "log") -> DataFrame:
     """One row per document: doc_id, class_id (least id of its class), class_size, kept (it is that one).
 
-    weight "set" compares sets of shingles, "count" multisets (weighted Jaccard).
+    weight: "set", "count", "log", or what a shingle's first, second, ... occurrence adds to its weight.
     """
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    signed = stage(source.where("doc_id is not null").mapInPandas(signer(bands, rows, words, weight), "doc_id long, d1 long, d2 long, n long, bands array<long>"), "signed")
-    nodes = stage(signed.where("d1 is not null").groupBy("d1", "d2").agg(F.min("doc_id").alias("tid"), F.first("n").alias("n"), F.first("bands").alias("bands")), "nodes")
+    signed = stage(source.where("doc_id is not null").mapInPandas(signer(bands, rows, words, weight), "doc_id long, d1 long, d2 long, n double, bands array<long>"), "signed")
+    nodes = signed.where("d1 is not null").groupBy(F.col("d1").alias("tid")).agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands"))
+    nodes = stage(nodes, "nodes")  # equal cells have equal bands
     buckets = nodes.select("tid", "n", F.explode("bands").alias("key")).withColumn("o", F.xxhash64("key", "tid"))
     led = buckets.groupBy("key").agg(F.count(F.lit(1)).alias("c"), F.min_by(F.struct("tid", "n"), "o").alias("l1"), F.max_by(F.struct("tid", "n"), "o").alias("l2")).where("c > 1").drop("c")
     members = stage(buckets.drop("o").join(led, "key"), "members")
 
-    like = F.least("n", "m") >= similarity * F.greatest("n", "m")
+    like = F.least("n", "m") >= similarity * F.greatest("n", "m") - 1e-9
     pair = lambda df: df.where((F.col("tid") != F.col("other")) & like).select(F.least("tid", "other").alias("a"), F.greatest("tid", "other").alias("b"))
     first = members.select("tid", "n", F.explode(F.array("l1", "l2")).alias("l")).select("tid", "n", F.col("l.tid").alias("other"), F.col("l.n").alias("m"))
     first = stage(pair(first).distinct(), "pairs")
 
-    wanted = members.select("tid").distinct()
-    lists = stage(source.join(wanted, source.doc_id == wanted.tid, "left_semi").mapInPandas(cell_lists(words, weight), "tid long, cells array<long>"), "cells")
-    links = stage(checked(first, lists, similarity), "links")
+    # Only documents that share a bucket with others are shingled again, to be checked.
+    wanted = stage(nodes.join(members.select("tid").distinct(), "tid", "left_semi").select("tid", "rep", "n"), "wanted")
+    texts = source.join(wanted.select("rep").distinct(), F.col("doc_id") == F.col("rep"), "left_semi")
+    lists = texts.mapInPandas(cell_lists(words, weight), "tid long, cells array<long>").join(wanted.drop("rep"), "tid")
+    lists = stage(lists.dropDuplicates(["tid"]), "cells")  # rows may share an id, with the same text or another one
+    links = stage(checked(first, lists, similarity, weight), "links")
 
     named = stage(labelled(members.select("key", "tid", "n"), components(links)), "named")
     open_ = stage(unsettled(named), "open")
     # A shingle that no other open node has is in no intersection; what is left bounds the overlap of any pair.
     shingles = lists.join(open_.select("tid").distinct(), "tid", "left_semi").select("tid", F.explode("cells").alias("cell"))
     alone = shingles.groupBy("cell").agg(F.count(F.lit(1)).alias("c"), F.min("tid").alias("tid")).where("c = 1").groupBy("tid").agg(F.collect_list("cell").alias("alone"))
-    marks = lists.join(open_.select("tid").distinct(), "tid", "left_semi").join(alone, "tid", "left").select("tid", "cells", "alone").mapInArrow(spread_counts, "tid long, spread array<int>")
+    marks = lists.join(open_.select("tid").distinct(), "tid", "left_semi").join(alone, "tid", "left").select("tid", "cells", "alone").mapInArrow(spread_weights(weight), "tid long, spread array<double>")
     bounded = stage(open_.drop("most").join(marks, "tid").withColumn("o", F.xxhash64("tid", "key")), "bounded")
     # Variants of one text lie nearest to those with least of their own: all meet the two most central nodes of the bucket.
-    total = lambda x: F.aggregate(x, F.lit(0), lambda s, v: s + v)
+    total = lambda x: F.aggregate(x, F.lit(0.0), lambda s, v: s + v)
     node, share = F.struct("tid", "n", "label", "spread"), total("spread") / F.col("n")
     central = bounded.groupBy("key").agg(F.max_by(node, F.struct(share, "o")).alias("l1"), F.max_by(node, F.struct(share, -F.col("o"))).alias("l2"))
     towards = bounded.join(central, "key").select("tid", "n", "label", "spread", F.explode(F.array("l1", "l2")).alias("l"))
     towards = towards.select("tid", "n", "label", "spread", F.col("l.tid").alias("other"), F.col("l.n").alias("m"), F.col("l.label").alias("olabel"), F.col("l.spread").alias("ospread"))
     overlap = total(F.zip_with("spread", "ospread", lambda a, b: F.least(a, b)))
-    may = (F.col("label") != F.col("olabel")) & like & (overlap >= similarity * (F.col("n") + F.col("m") - overlap))
+    may = (F.col("label") != F.col("olabel")) & like & (overlap >= similarity * (F.col("n") + F.col("m") - overlap) - 1e-9)
     central_pairs = stage(pair(towards.where(may)).distinct().join(first, ["a", "b"], "left_anti"), "central")
-    links = stage(links.union(checked(central_pairs, lists, similarity)), "links2")
+    links = stage(links.union(checked(central_pairs, lists, similarity, weight)), "links2")
 
     bounded = unsettled(labelled(bounded.drop("label", "o"), components(links)))
     bounded = stage(bounded, "still")
-    others = bounded.where("label <> most").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"), F.col("spread").alias("ospread"))
-    second = pair(bounded.join(others, "key").where(may)).distinct().join(first.union(central_pairs), ["a", "b"], "left_anti")
-    links = stage(links.union(checked(second, lists, similarity)), "alllinks")
+    # Nodes of like weight are in the same class of size or in neighbouring ones. A bucket's nodes are dealt by a salt,
+    # and those outside its commonest component go to all of it, so a large bucket is many small meetings.
+    size = F.floor(F.log("n") / F.lit(-math.log(min(similarity, 0.999)))).cast("int")
+    heavy = bounded.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / MEETING).alias("salts"))
+    others = bounded.where("label <> most").join(heavy, "key").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"), F.col("spread").alias("ospread"), size.alias("osize"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1)).alias("salt"))
+    others = others.withColumn("size", F.explode(F.array(F.col("osize") - 1, F.col("osize"), F.col("osize") + 1))).drop("osize")
+    dealt = bounded.join(heavy, "key").withColumn("salt", F.pmod(F.xxhash64("tid"), F.col("salts"))).withColumn("size", size)
+    second = pair(dealt.join(others, ["key", "salt", "size"]).where(may)).distinct().join(first.union(central_pairs), ["a", "b"], "left_anti")
+    links = stage(links.union(checked(second, lists, similarity, weight)), "alllinks")
 
     label = components(links)
-    classed = nodes.select("d1", "d2", "tid").join(label, nodes.tid == label.node, "left").select("d1", "d2", F.coalesce("label", "tid").alias("class_id"))
-    out = signed.select("doc_id", "d1", "d2").join(classed, ["d1", "d2"], "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
-    sizes = out.groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size"))
-    out = out.join(sizes, "class_id").select("doc_id", "class_id", "class_size", (F.col("doc_id") == F.col("class_id")).alias("kept"))
-    return out.union(source.where("doc_id is null").select("doc_id", F.lit(None).cast("long"), F.lit(1).cast("long"), F.lit(True)))
+    classed = stage(nodes.select("tid").join(label, nodes.tid == label.node, "left").select("tid", F.coalesce("label", "tid").alias("label")), "classed")
+    # A group of equal texts, or a class, may hold a third of all rows: those few meet their rows by broadcast.
+    common = signed.where("d1 is not null").groupBy(F.col("d1").alias("tid")).agg(F.count(F.lit(1)).alias("c"))
+    total_rows = common.agg(F.sum("c")).first()[0] or 0
+    many = max(64, total_rows // 50_000)  # so there are 50 000 of them at most
+    hot = F.broadcast(stage(common.where(F.col("c") > many).select("tid"), "hot"))
+    ids = signed.select("doc_id", F.col("d1").alias("tid"))
+    named = ids.join(hot, "tid", "left_anti").join(classed, "tid").select("doc_id", "label")
+    named = stage(named.union(ids.join(hot, "tid").join(F.broadcast(classed.join(hot, "tid")), "tid").select("doc_id", "label")), "classes")
+    classes = stage(named.groupBy("label").agg(F.min("doc_id").alias("class_id"), F.count(F.lit(1)).alias("class_size")), "sizes")
+    large = F.broadcast(classes.where(F.col("class_size") > many))
+    columns = ["doc_id", "class_id", "class_size"]
+    out = named.join(large.select("label"), "label", "left_anti").join(classes, "label").select(*columns).union(named.join(large, "label").select(*columns))
+    out = out.select(*columns, (F.col("doc_id") == F.col("class_id")).alias("kept"))
+    alone = ids.where("tid is null").select("doc_id").union(source.where("doc_id is null").select("doc_id"))
+    return out.union(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.lit(1).cast("long"), F.lit(True)))
 
 
 def near_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
-    """The documents that stay, one of each class, columns as they came; rows without an id all stay."""
-    gone = near_groups(docs, id_col, text_col, **how).where("not kept").select(F.col("doc_id").alias("__gone"))
-    return docs.join(gone, docs[id_col] == F.col("__gone"), "left_anti")
+    """The documents that stay, one of each class, that with the least id (null last); columns as they came.
+
+    Rows get numbers of their own, in the order of their ids, so repeated and missing ids don't matter.
+    """
+    columns = docs.columns
+    rows = stage(range_prefix(docs.select(F.struct(*columns).alias("row"), F.col(id_col).alias("__id"), F.col(text_col).alias("__text")), [F.col("__id").asc_nulls_last(), F.xxhash64("__text"), F.col("__text")], {}, rank="at", name="rows"), "rows")
+    gone = near_groups(rows, "at", "__text", **how).where("not kept").select(F.col("doc_id").alias("gone"))
+    return rows.join(gone, rows["at"] == F.col("gone"), "left_anti").select("row.*")
