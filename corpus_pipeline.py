@@ -18,22 +18,46 @@ from kvgraph.llm.pieces import encode_documents
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in a language that the model, learned from the labelled ones, recognises.
+
+    Null texts and texts without a letter go, as do scores below 0.4; repeated rows are judged one by one; without a
+    labelled document nothing is recognised; an empty table stays empty; all columns come out as they came.
+    """
     return keep_recognised(docs)
 
 
 def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each text (but for the case of A to Z): that with the largest id.
+
+    Null texts count as empty; rows without an id stay only if no copy has one; of rows that share id and text one
+    stays; an empty table stays empty; all columns come out as they came.
+    """
     return exact_dedup(docs)
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each class of near copies: that with the least id, null last.
+
+    Rows are told apart by numbers of their own, so null and repeated ids are like others; texts without a word all
+    stay; an empty table stays empty; all columns come out as they came.
+    """
     return near_dedup(docs)
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as the mix of sources takes them, three times at most.
+
+    Null sources are one source; texts without a word are never taken; repeated rows count each; an empty table stays
+    empty; all columns come out as they came.
+    """
     return apply_mix(docs, mix(docs))
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256: a row a row.
+
+    Null texts count as empty; an empty table gives no rows; other columns are left out.
+    """
     return encode_documents(docs, q.piece_model())
 
 
