@@ -1,6 +1,8 @@
 """The ten operators against plain versions, held-out labels, and odd inputs."""
 
+import binascii
 import hashlib
+import math
 import random
 from collections import Counter
 
@@ -131,6 +133,69 @@ def test_near_odd_rows(spark):
     assert neardup.near_dedup(odd_documents(spark)).columns == odd_documents(spark).columns
 
 
+def weighted_sets(rows, weight):
+    """Shingle -> weight by its count, by the plain definition."""
+    out = {}
+    for i, text in rows:
+        w = (text or "").lower().split()
+        counts = Counter(tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))) if w else Counter()
+        out[i] = {g: {"set": 1.0, "count": float(n), "log": 1 + math.log(n)}[weight] for g, n in counts.items()}
+    return out
+
+
+@pytest.mark.parametrize("weight", ["count", "log"])
+def test_near_groups_are_those_of_the_weighted_similarity(spark, weight):
+    """Texts that differ in how often they say their passages: sets are equal or alike, weights are not."""
+    rng = random.Random(3)
+    passages = [" ".join(f"p{a}w{i}" for i in range(12)) for a in range(6)]
+    rows = [(n, " ".join(p + f" end{j} of it here now" for j, p in enumerate(passages) for _ in range(rng.choice([1, 1, 2, 3, 9])))) for n in range(60)]
+    w, parent = weighted_sets(rows, weight), {n: n for n, _ in rows}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a in w:
+        for b in range(a):
+            low = sum(min(x, w[b].get(g, 0)) for g, x in w[a].items())
+            if low >= 0.8 * (sum(w[a].values()) + sum(w[b].values()) - low) - 1e-9:
+                x, y = find(a), find(b)
+                parent[max(x, y)] = min(x, y)
+    got = {r.doc_id: r.class_id for r in neardup.near_groups(spark.createDataFrame(rows, "doc_id long, text string"), weight=weight).collect()}
+    assert got == {n: find(n) for n in parent} and 1 < len(set(got.values())) < 60
+
+
+def test_signatures_of_any_weights_estimate_similarity():
+    """Elements with real weights, different in both documents."""
+    rng = np.random.default_rng(1)
+    elements = rng.integers(0, 1 << 60, 200).astype(np.uint64)
+    x, y = rng.gamma(1.0, 2.0, 200) + 0.01, rng.gamma(1.0, 2.0, 200) + 0.01
+    true = np.minimum(x, y).sum() / np.maximum(x, y).sum()
+    (ca, wa), (cb, wb) = neardup.regions(elements, x), neardup.regions(elements, y)
+    assert abs(wa.sum() - x.sum()) < 1e-9
+    same = (neardup.signature(ca, 3000, wa) == neardup.signature(cb, 3000, wb)).mean()
+    assert abs(same - true) < 0.04 and abs(true - 0.5) < 0.2
+
+
+def test_planted_near_copies_are_found(spark):
+    """Copies with words changed here and there: all that reach the similarity are with their original."""
+    rng = random.Random(5)
+    rows, near = [], 0
+    for n in range(150):
+        words = [f"w{rng.randrange(5000)}" for _ in range(rng.randrange(60, 400))]
+        copy = [f"x{rng.random()}" if rng.random() < 0.02 else x for x in words]
+        rows += [(2 * n, " ".join(words)), (2 * n + 1, " ".join(copy))]
+    sets = shingle_sets(rows)
+    got = {r.doc_id: r.class_id for r in neardup.near_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for n in range(0, 300, 2):
+        a, b = sets[n], sets[n + 1]
+        if len(a & b) >= 0.8 * len(a | b):
+            near += 1
+            assert got[n] == got[n + 1] == n
+    assert near > 60
+
+
 @pytest.mark.parametrize("weight", ["set", "count"])
 def test_signatures_estimate_similarity(weight):
     rng = np.random.default_rng(0)
@@ -181,6 +246,22 @@ def test_sharding_laws(spark):
     assert sorted(rows) == sorted(sharding.shard_rows(docs, 8).collect())
 
 
+def test_sharding_reruns_agree_on_a_large_table(spark):
+    """Whatever partitions the rows lie in; sizes and checksums by plain Python."""
+    docs = documents(spark, "/root/testdata/sf0.1")
+    first = sorted(sharding.shard_rows(docs, 8).collect())
+    assert first == sorted(sharding.shard_rows(docs.repartition(23, "source"), 8).collect())
+    want = sorted((r.doc_id, len((r.text or "").encode()) + 1, binascii.crc32((r.text or "").encode())) for r in docs.collect())
+    assert sorted((r.doc_id, r["size"], r.text_crc32) for r in first) == want
+
+
+def test_sharding_of_one_row_many_times(spark):
+    rows = sharding.shard_rows(spark.range(30_000).select(F.lit(7).cast("long").alias("doc_id"), F.lit("x").alias("text")), 7).collect()
+    n = Counter(r.shard for r in rows)
+    assert len(rows) == 30_000 and max(n.values()) - min(n.values()) <= 1
+    assert sorted((r.shard, r.slot) for r in rows) == sorted((s, k) for s in n for k in range(n[s]))
+
+
 def test_matrix_margins_and_distribution():
     rows, shards = [50, 30, 20], [34, 33, 33]
     lines = [sharding.communication_matrix(rows, shards, s) for s in range(3000)]
@@ -219,7 +300,7 @@ def test_prior_finds_bad_texts_that_one_labeller_knows():
     """Three kinds of bad text, each seen by one labeller only."""
     patterns = np.array([[2, 2, 2], [0, 2, 2], [2, 0, 2], [2, 2, 0], [0, 0, 2]])
     counts = np.array([900.0, 30, 30, 30, 10])
-    good, _, _ = quality.expectation_maximisation(patterns, counts, false_alarms=0.001)
+    good, _, _, _ = quality.expectation_maximisation(patterns, counts, kinds=3)
     assert good[0] > 0.9 and good[1:].max() < 0.1
 
 
@@ -229,12 +310,85 @@ def test_expectation_maximisation_finds_accuracies():
     right = [0.95, 0.9, 0.6, 0.8]
     votes = np.stack([np.where(rng.random(20_000) < 0.2, 1, np.where((rng.random(20_000) < p) == truth, 2, 0)) for p in right], 1)
     patterns, counts = np.unique(votes, axis=0, return_counts=True)
-    _, chances, share = quality.expectation_maximisation(patterns, counts.astype(float))
+    _, chances, share, _ = quality.expectation_maximisation(patterns, counts.astype(float))
     assert abs(share - 0.7) < 0.02
     for k, p in enumerate(right):
         assert abs(chances[1, k, 2] / (chances[1, k, 2] + chances[1, k, 0]) - p) < 0.03
 
 
+@pytest.mark.parametrize("n", [2000, 200_000])
+def test_estimates_do_not_depend_on_the_size(n):
+    """Three labellers that call a tenth of good text and four fifths of bad text bad, whatever the number of texts."""
+    rng = np.random.default_rng(0)
+    good = rng.random(n) < 0.8
+    votes = np.stack([np.where(rng.random(n) < np.where(good, 0.1, 0.8), 0, 2) for _ in range(3)], 1)
+    patterns, counts = np.unique(votes, axis=0, return_counts=True)
+    _, chances, share = quality.estimate(patterns, counts.astype(float))
+    assert abs(share - 0.8) < 0.03 and np.abs(chances[1, :, 0] - 0.1).max() < 0.03 and np.abs(chances[0, :, 0] - 0.8).max() < 0.08
+
+
+def test_quality_scores_equal_brute_force(spark):
+    """Features counted gram by gram, the product summed one by one; posteriors from the pattern table."""
+    docs = documents(spark)
+    scorer = quality.fit(docs)
+    some = docs.orderBy("doc_id").limit(40).collect()
+    got = as_dict(quality.score_documents(docs.where(F.col("doc_id") <= some[-1].doc_id), scorer), "doc_id")
+    for r in some:
+        grams = plain_grams(r.text, scorer.dims)
+        length = sum(math.log1p(c) ** 2 for c in grams.values()) ** 0.5 or 1.0
+        z = scorer.bias + sum(math.log1p(c) / length * scorer.weights[i] for i, c in grams.items())
+        said = [v + 1 for v in quality.votes(r.text)] if r.text and r.text.split() else None
+        if said is None:
+            assert got[r.doc_id].score == got[r.doc_id].posterior == 0.0
+            continue
+        z += sum(scorer.weights[scorer.dims + 3 * k + v] for k, v in enumerate(said))
+        assert abs(got[r.doc_id].score - 1 / (1 + math.exp(-z))) < 1e-9
+        assert got[r.doc_id].posterior == scorer.posterior[sum(v * 3 ** (len(said) - 1 - k) for k, v in enumerate(said))]
+
+
+def plain_grams(text, dims, longest=3):
+    """Counts of hashed character n-grams, gram by gram."""
+    codes, out, low = [ord(c) for c in (text or "").lower()], Counter(), (1 << 32) - 1
+    for n in range(1, longest + 1):
+        for at in range(len(codes) - n + 1):
+            h = 0
+            for c in codes[at : at + n]:
+                h = ((h * 0x01000193) & low) ^ ((c * 0x9E3779B1) & low)
+            h = ((h ^ (h >> 15)) * 0x85EBCA6B) & low
+            out[h >> (32 - dims.bit_length() + 1)] += 1
+    return out
+
+
+def test_language_scores_equal_brute_force(spark):
+    """Frequencies, weights by TF-IDF and the softmax, one by one, over a table of 200 documents."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    train = docs.where(~langid.held_out())
+    model = langid.fit(train)
+    rows = [r for r in train.collect() if r.lang is not None]
+    seen = Counter(i for r in rows for i in plain_grams(r.text, langid.DIMS))
+    idf = {i: math.log((1 + len(rows)) / (1 + n)) + 1 for i, n in seen.items()}
+    got = as_dict(langid.identify(docs, model), "doc_id")
+    assert model.langs == sorted({r.lang for r in rows})
+    for r in docs.collect():
+        if not any(c.isalpha() for c in r.text or ""):
+            assert got[r.doc_id].lang_pred == "und" and got[r.doc_id].score == 0
+            continue
+        v = {i: math.log1p(c) * idf.get(i, 0.0) for i, c in plain_grams(r.text, langid.DIMS).items()}
+        length = sum(x * x for x in v.values()) ** 0.5 or 1.0
+        z = [(sum(x / length * model.weights[i, k] for i, x in v.items()) + model.weights[-1, k]) / model.temperature for k in range(len(model.langs))]
+        e = [math.exp(x - max(z)) for x in z]
+        best = max(range(len(e)), key=lambda k: e[k])
+        assert got[r.doc_id].lang_pred == model.langs[best] and abs(got[r.doc_id].score - e[best] / sum(e)) < 1e-9
+
+
+def test_rare_languages_are_learned_and_signs_are_no_letters(spark):
+    rows = [(i, f"the words of a text number {i} are plain and long enough", "en") for i in range(9000)] + [(10_000 + i, f"тихий вечер над рекой номер {i}", "ru") for i in range(12)]
+    model = langid.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    assert model.langs == ["en", "ru"] and model.predict("тихая река")[0] == "ru" and model.predict("plain words")[0] == "en"
+    for text in ("½ ²", "① Ⅷ 12", "_ - !", "", None):
+        assert model.predict(text) == ("und", 0.0)
+
+
 def test_quality_odd_rows(spark):
     docs = odd_documents(spark)
     rows = quality.score_documents(docs, quality.fit(docs)).collect()
@@ -261,6 +415,37 @@ def test_directory_covers_keys(spark):
     assert held[1] == 20_000 and held[0] <= 100
 
 
+def test_exact_groups_come_through_the_index(spark):
+    """A directory that names the wrong buckets loses rows; owners number chains without another exchange."""
+    docs = documents(spark)
+    index = exactdup.build_index(docs, capacity=50)
+    assert index.found().count() == docs.count()
+    slots = index.slots.collect()
+    assert len({r.bucket for r in slots}) > 8 and max(r.local_depth for r in slots) <= slots[0].depth
+    index.slots = index.slots.withColumn("bucket", F.when(F.col("slot") % 2 == 0, F.lit(-1)).otherwise(F.col("bucket")))
+    assert index.found().count() < docs.count()
+
+
+def test_texts_of_one_key_become_a_chain(spark, monkeypatch):
+    """With a hash of eight values nearly all texts collide, and bytes alone tell them apart."""
+    real = F.xxhash64
+    monkeypatch.setattr(exactdup.F, "xxhash64", lambda *c: F.pmod(real(*c), F.lit(8)) if len(c) == 1 else real(*c))
+    rows = [(i, f"text {i % 40}".upper() if i % 2 else f"text {i % 40}") for i in range(200)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    index = exactdup.build_index(docs)
+    assert index.entries.agg(F.max("chain")).first()[0] >= 4 and index.entries.count() == 40
+    got = {r.doc_id: (r.keep_id, r.group_size) for r in exactdup.exact_groups(docs).collect()}
+    assert got == {i: (160 + i % 40, 5) for i in range(200)}
+
+
+def test_hot_texts_are_folded_before_they_move(spark):
+    docs = spark.range(5000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 3 == 0, F.lit("HOT text")).otherwise(F.concat(F.lit("t"), F.col("id") % 500)).alias("text"))
+    index = exactdup.build_index(docs)
+    assert index.hot.count() == 1
+    got = exactdup.exact_groups(docs)
+    assert got.where("keep_id = 4998").count() == 1667 == got.where("keep_id = 4998").first().group_size and got.where("kept").count() == 501
+
+
 # 7 pieces
 def test_pieces_equal_library(spark):
     import sentencepiece
@@ -360,7 +545,27 @@ def test_neighbours_recall_and_check(spark):
         return np.mean([len(set(r.l) & set(want[r.query_id])) / 20 for r in got])
 
     assert recall(ann.nearest(v)) > 0.999
-    assert recall(ann.nearest(v, check=False)) > 0.5
+    assert recall(ann.nearest(v, check=False, block=64)) > 0.9
+
+
+@pytest.mark.parametrize("clusters", [0, 300])
+def test_curves_alone_find_nine_in_ten(spark, clusters):
+    """Vectors without structure and in clusters, double components, the windows of the query's own parameters."""
+    rng = np.random.default_rng(2)
+    x = rng.normal(size=(30_000, 32))
+    if clusters:
+        x = rng.normal(size=(clusters, 32))[rng.integers(0, clusters, len(x))] + 0.2 * x
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    v = spark.createDataFrame(pd.DataFrame({"vec_id": np.arange(len(x)), "embedding": x.tolist(), "r": 0}))
+    got = {}
+    for r in ann.nearest(v, every=300, check=False).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    hits = []
+    for q in range(0, len(x), 300):
+        s = x @ x[q]
+        s[q] = -np.inf
+        hits.append(len(got[q] & set(np.argpartition(-s, 20)[:20])) / 20)
+    assert len(got) == 100 and np.mean(hits) > 0.9
 
 
 def test_neighbours_odd_rows(spark):
@@ -423,6 +628,23 @@ def test_pipeline_stages(spark):
     assert p.run(spark, BIG).count() == docs.count() > 500
 
 
+def test_pipeline_stages_on_odd_and_empty_tables(spark):
+    """Nulls in any column, repeated rows, clashing columns; a table without rows stays one."""
+    import corpus_pipeline as p
+
+    docs = odd_documents(spark).union(odd_documents(spark)).withColumn("row", F.lit(1)).withColumn("at", F.lit(2)).withColumn("h", F.lit("x"))
+    for name, step in p.STAGES:
+        out, none = step(spark, docs, BIG), step(spark, docs.limit(0), BIG)
+        assert none.count() == 0 and step.__doc__
+        if name != "encoded":
+            assert out.columns == none.columns == docs.columns
+        else:
+            assert out.count() == docs.count()
+    near = [r.text for r in p.near(spark, docs, BIG).collect()]
+    fold = Counter((t or "").lower() for t in near if t and t.split())
+    assert set(fold.values()) == {1}  # one of each, repeated rows and missing ids included
+
+
 def test_pipeline_stages_on_repeated_and_null_ids(spark):
     import corpus_pipeline as p
 
