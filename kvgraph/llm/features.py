@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,6 +27,19 @@ def char_ngrams(text: str, dims: int, longest: int = 3) -> tuple[np.ndarray, np.
     return i, counts[i].astype(np.float64)
 
 
+#: How features travel to the driver: 2-byte indices (up to 65 536 of them) and 4-byte values.
+PACKED = [("at", pa.binary()), ("value", pa.binary())]
+
+
+def packed(at: np.ndarray, value: np.ndarray) -> dict[str, bytes]:
+    return {"at": at.astype("<u2").tobytes(), "value": value.astype("<f4").tobytes()}
+
+
+def unpacked(row) -> tuple[np.ndarray, np.ndarray]:
+    """Indices and values, kept as small as they came: numpy widens them where they are used."""
+    return np.frombuffer(row["at"], "<u2"), np.frombuffer(row["value"], "<f4")
+
+
 def bounded_sample(rows: DataFrame, id_col: str, most: int, seed: int) -> DataFrame:
     """About ``most`` rows picked by a hash of their id (all, where there are no more), for fitting.
 

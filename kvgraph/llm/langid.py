@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .features import char_ngrams, stratified_sample
+from .features import PACKED, char_ngrams, packed, stratified_sample, unpacked
 
 DIMS, SAMPLE, EPOCHS = 1 << 13, 4000, 3
 
@@ -125,14 +125,14 @@ def fit(rows: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
             for i, text, lang in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
                 if lettered(text):
                     k, v = model.features(text)
-                    out.append({"doc_id": i, "lang": lang, "at": k.tolist(), "value": v.tolist()})
-            yield pa.RecordBatch.from_pylist(out, pa.schema([("doc_id", pa.int64()), ("lang", pa.string()), ("at", pa.list_(pa.int32())), ("value", pa.list_(pa.float64()))]))
+                    out.append({"doc_id": i, "lang": lang, **packed(k, v)})
+            yield pa.RecordBatch.from_pylist(out, pa.schema([("doc_id", pa.int64()), ("lang", pa.string()), *PACKED]))
 
-    # At most sample x dims numbers reach the driver; whole texts stay where they are.
-    picked = stratified_sample(rows, "doc_id", "lang", sample, seed).mapInArrow(featured, "doc_id long, lang string, at array<int>, value array<double>").collect()
+    # At most sample x dims numbers reach the driver, as bytes; whole texts stay where they are.
+    picked = stratified_sample(rows, "doc_id", "lang", sample, seed).mapInArrow(featured, "doc_id long, lang string, at binary, value binary").collect()
     picked.sort(key=lambda r: (r.doc_id is None, r.doc_id or 0, r.lang, r.at, r.value))
     order = np.random.default_rng(seed).permutation(len(picked))
-    data = [(np.array(picked[k]["at"], np.int64), np.array(picked[k]["value"]), langs.index(picked[k].lang)) for k in order]
+    data = [(*unpacked(picked[k]), langs.index(picked[k].lang)) for k in order]
     if not data:
         return Model([], idf, model.weights)
     cut = len(data) // 5

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .features import bounded_sample, char_ngrams
+from .features import PACKED, bounded_sample, char_ngrams, packed, unpacked
 
 DIMS, SAMPLE, EPOCHS, KEEP = 1 << 14, 4000, 3, 0.5
 WORDS = re.compile(r"[^\W\d_]+")
@@ -223,12 +223,12 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample:
                 p = pattern(t)
                 if p >= 0:
                     k, v = scorer.features(t, p)
-                    out.append({"doc_id": i, "pattern": p, "at": k.tolist(), "value": v.tolist()})
-            yield pa.RecordBatch.from_pylist(out, pa.schema([("doc_id", pa.int64()), ("pattern", pa.int32()), ("at", pa.list_(pa.int32())), ("value", pa.list_(pa.float64()))]))
+                    out.append({"doc_id": i, "pattern": p, **packed(k, v)})
+            yield pa.RecordBatch.from_pylist(out, pa.schema([("doc_id", pa.int64()), ("pattern", pa.int32()), *PACKED]))
 
-    picked = bounded_sample(rows, "doc_id", sample, seed).mapInArrow(featured, "doc_id long, pattern int, at array<int>, value array<double>").collect()
+    picked = bounded_sample(rows, "doc_id", sample, seed).mapInArrow(featured, "doc_id long, pattern int, at binary, value binary").collect()
     picked.sort(key=lambda r: (r.doc_id is None, r.doc_id or 0, r.at, r.value))
-    train(scorer, [(np.array(r["at"], np.int64), np.array(r["value"]), scorer.posterior[r.pattern]) for r in picked], seed)
+    train(scorer, [(*unpacked(r), scorer.posterior[r.pattern]) for r in picked], seed)
     return scorer
 
 
