@@ -109,8 +109,10 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row of each text, columns as they came: of rows that share id and text, too, one stays."""
     norm, given = normalised(text_col), F.col(id_col)
-    # Struct keys hold null equal to null, in joins as in windows.
-    keyed = docs.withColumn("__key", F.struct(F.xxhash64(norm).alias("h"), F.sha2(norm, 256).alias("text_sha256"), given.alias("id")))
+    # Struct keys hold null equal to null, in joins as in windows. Of one type with those of the index, read from files,
+    # they are exchanged once for both.
+    key = F.struct(F.xxhash64(norm).alias("h"), F.sha2(norm, 256).alias("text_sha256"), given.alias("id"))
+    keyed = docs.withColumn("__key", key.cast(f"struct<h:bigint,text_sha256:string,id:{docs.schema[id_col].dataType.simpleString()}>"))
     plain = [F.col(c) for c, kind in docs.dtypes if "map<" not in kind and "variant" not in kind]  # the others have no hash
     one = Window.partitionBy("__key").orderBy(F.col(text_col), F.xxhash64(*plain))
     keyed = keyed.withColumn("__copy", F.row_number().over(one)).where("__copy = 1")  # the limit acts before the exchange, so no key is hot
