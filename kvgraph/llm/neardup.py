@@ -23,9 +23,9 @@ bucket is dealt over tasks by a salt and by classes of size.
 
 Defined cases: words are split at white space after lower-casing; a text of fewer than five words is one shingle; null
 texts, texts without a word and rows without an id are alone in their class in near_groups (of rows that share an id
-each is judged by its own text, and those of the class's least id are all kept); near_dedup numbers the rows itself, so there
-rows without an id and repeated ids are documents like others, and of rows with the same text one stays; rows without
-a word all stay; an empty table gives no rows; other columns are ignored, whatever their names.
+each is judged by its own text, and those of the class's least id are all kept); in near_dedup rows without an id
+and repeated ids are documents like others, and of rows with the same text one stays; rows without a word all stay; an
+empty table gives no rows; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -37,10 +37,10 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import components, range_prefix, stage
+from .common import components, stage
 
 BANDS, ROWS, WORDS, SIMILARITY, SPREAD, MEETING = 25, 5, 5, 0.8, 128, 128
 M = np.uint64
@@ -181,7 +181,7 @@ def signer(bands: int, rows: int, words: int, weight: str | list[float]):
                 for name, x in zip(out, found, strict=True):
                     out[name].append(x)
             # Nullable integers from the start: by way of floats, digests beside a null would lose bits.
-            yield pd.DataFrame({"doc_id": b["doc_id"]} | out | {k: pd.array(out[k], dtype="Int64") for k in ("d1", "d2")})
+            yield pd.DataFrame({"doc_id": b["doc_id"].astype("Int64"), "text_hash": b["text_hash"]} | out | {k: pd.array(out[k], dtype="Int64") for k in ("d1", "d2")})
 
     return run
 
@@ -240,14 +240,11 @@ def unsettled(members: DataFrame) -> DataFrame:
     return members.join(split.where("labels > 1").drop("labels"), "key")
 
 
-def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS, words: int = WORDS, weight: str | list[float] = "log") -> DataFrame:
-    """One row per document: doc_id, class_id (least id of its class), class_size, kept (it is that one).
-
-    weight: "set", "count", "log", or what a shingle's first, second, ... occurrence adds to its weight.
-    """
-    source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    signed = stage(source.where("doc_id is not null").mapInPandas(signer(bands, rows, words, weight), "doc_id long, d1 long, d2 long, n double, bands array<long>"), "signed")
-    nodes = signed.where("d1 is not null").groupBy(F.col("d1").alias("tid")).agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands"))
+def classes(source: DataFrame, similarity: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS, words: int = WORDS, weight: str | list[float] = "log") -> tuple[DataFrame, DataFrame, int]:
+    """Of rows (doc_id, text_hash, text): doc_id, text_hash, label of each row, staged, the label being null for texts
+    without a word; nodes with the label of their class; and the number of rows from which a group counts as large."""
+    signed = stage(source.mapInPandas(signer(bands, rows, words, weight), "doc_id long, text_hash long, d1 long, d2 long, n double, bands array<long>"), "signed")
+    nodes = signed.where("d1 is not null").groupBy(F.col("d1").alias("tid")).agg(F.min("text_hash").alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands"))
     nodes = stage(nodes, "nodes")  # equal cells have equal bands
     buckets = nodes.select("tid", "n", F.explode("bands").alias("key")).withColumn("o", F.xxhash64("key", "tid"))
     led = buckets.groupBy("key").agg(F.count(F.lit(1)).alias("c"), F.min_by(F.struct("tid", "n"), "o").alias("l1"), F.max_by(F.struct("tid", "n"), "o").alias("l2")).where("c > 1").drop("c")
@@ -260,9 +257,9 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     # Only documents that share a bucket with others are shingled again, to be checked.
     wanted = stage(nodes.join(members.select("tid").distinct(), "tid", "left_semi").select("tid", "rep", "n"), "wanted")
-    texts = source.join(wanted.select("rep").distinct(), F.col("doc_id") == F.col("rep"), "left_semi")
+    texts = source.join(wanted.select("rep").distinct(), F.col("text_hash") == F.col("rep"), "left_semi").dropDuplicates(["text_hash"]).select("text")
     lists = texts.mapInPandas(cell_lists(words, weight), "tid long, cells array<long>").join(wanted.drop("rep"), "tid")
-    lists = stage(lists.dropDuplicates(["tid"]), "cells")  # rows may share an id, with the same text or another one
+    lists = stage(lists, "cells")
     links = stage(checked(first, lists, similarity, weight), "links")
 
     named = stage(labelled(members.select("key", "tid", "n"), components(links)), "named")
@@ -302,24 +299,52 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     total_rows = common.agg(F.sum("c")).first()[0] or 0
     many = max(64, total_rows // 50_000)  # so there are 50 000 of them at most
     hot = F.broadcast(stage(common.where(F.col("c") > many).select("tid"), "hot"))
-    ids = signed.select("doc_id", F.col("d1").alias("tid"))
-    named = ids.join(hot, "tid", "left_anti").join(classed, "tid").select("doc_id", "label")
-    named = stage(named.union(ids.join(hot, "tid").join(F.broadcast(classed.join(hot, "tid")), "tid").select("doc_id", "label")), "classes")
-    classes = stage(named.groupBy("label").agg(F.min("doc_id").alias("class_id"), F.count(F.lit(1)).alias("class_size")), "sizes")
-    large = F.broadcast(classes.where(F.col("class_size") > many))
+    ids = signed.select("doc_id", "text_hash", F.col("d1").alias("tid"))
+    out = ["doc_id", "text_hash", "label"]
+    cold = ids.where("tid is not null").join(hot, "tid", "left_anti").join(classed, "tid").select(*out)
+    none = ids.where("tid is null").select("doc_id", "text_hash", F.lit(None).cast("long").alias("label"))
+    named = cold.union(ids.join(hot, "tid").join(F.broadcast(classed.join(hot, "tid")), "tid").select(*out)).union(none)
+    return stage(named, "classes"), classed, many
+
+
+def prepared(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text_col).alias("text_hash"), F.col(text_col).alias("text"))
+
+
+def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
+    """One row per document: doc_id, class_id (least id of its class), class_size, kept (it is that one).
+
+    how: similarity, bands, rows, words; weight: "set", "count", "log", or what a shingle's first, second, ...
+    occurrence adds to its weight.
+    """
+    source = prepared(docs, id_col, text_col)
+    rows, _, many = classes(source.where("doc_id is not null"), **how)
+    named = rows.where("label is not null")
+    sizes = stage(named.groupBy("label").agg(F.min("doc_id").alias("class_id"), F.count(F.lit(1)).alias("class_size")), "sizes")
+    large = F.broadcast(sizes.where(F.col("class_size") > many))
     columns = ["doc_id", "class_id", "class_size"]
-    out = named.join(large.select("label"), "label", "left_anti").join(classes, "label").select(*columns).union(named.join(large, "label").select(*columns))
+    out = named.join(large.select("label"), "label", "left_anti").join(sizes, "label").select(*columns).union(named.join(large, "label").select(*columns))
     out = out.select(*columns, (F.col("doc_id") == F.col("class_id")).alias("kept"))
-    alone = ids.where("tid is null").select("doc_id").union(source.where("doc_id is null").select("doc_id"))
+    alone = rows.where("label is null").select("doc_id").union(source.where("doc_id is null").select("doc_id"))
     return out.union(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.lit(1).cast("long"), F.lit(True)))
 
 
 def near_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
-    """The documents that stay, one of each class, that with the least id (null last); columns as they came.
-
-    Rows get numbers of their own, in the order of their ids, so repeated and missing ids don't matter.
-    """
-    columns = docs.columns
-    rows = stage(range_prefix(docs.select(F.struct(*columns).alias("row"), F.col(id_col).alias("__id"), F.col(text_col).alias("__text")), [F.col("__id").asc_nulls_last(), F.xxhash64("__text"), F.col("__text")], {}, rank="at", name="rows"), "rows")
-    gone = near_groups(rows, "at", "__text", **how).where("not kept").select(F.col("doc_id").alias("gone"))
-    return rows.join(gone, rows["at"] == F.col("gone"), "left_anti").select("row.*")
+    """The documents that stay, one of each class: that with the least id, null last, and of equal ids the least hash
+    of the text; columns as they came. Texts without a word all stay."""
+    columns, kind = docs.columns, f"struct<doc_id:{docs.schema[id_col].dataType.simpleString()},text_hash:bigint>"
+    key = F.struct(F.col(id_col).alias("doc_id"), F.xxhash64(text_col).alias("text_hash")).cast(kind)
+    rows, _, _ = classes(prepared(docs, id_col, text_col), **how)
+    named = rows.where("label is not null").select("label", F.struct(F.col("doc_id").cast(docs.schema[id_col].dataType).alias("doc_id"), "text_hash").cast(kind).alias("key"), F.struct(F.col("doc_id").isNull(), "doc_id", "text_hash").alias("place"))
+    each = stage(named.groupBy("label", "key").agg(F.count(F.lit(1)).alias("copies"), F.first("place").alias("place")), "each")
+    first = each.groupBy("label").agg(F.min("place").alias("place"))
+    gone = each.join(first, ["label", "place"], "left_anti").select(F.col("key").alias("__gone"))
+    left = docs.withColumn("__key", key).join(gone, F.col("__key") == F.col("__gone"), "left_anti")
+    again = stage(each.where("copies > 1").select(F.col("key").alias("__again")), "again")
+    if again.isEmpty():
+        return left.select(*columns)
+    # Of rows that agree in id and text one stays; the limit acts before the exchange, so no key is hot.
+    plain = [F.col(c) for c, t in docs.dtypes if "map<" not in t and "variant" not in t]
+    one = Window.partitionBy("__key").orderBy(F.xxhash64(*plain))
+    some = left.join(again, F.col("__key") == F.col("__again"), "left_semi").withColumn("__copy", F.row_number().over(one)).where("__copy = 1")
+    return left.join(again, F.col("__key") == F.col("__again"), "left_anti").select(*columns).union(some.select(*columns))
