@@ -244,7 +244,7 @@ def classes(source: DataFrame, similarity: float = SIMILARITY, bands: int = BAND
     """Of rows (doc_id, text_hash, text): doc_id, text_hash, label of each row, staged, the label being null for texts
     without a word; nodes with the label of their class; and the number of rows from which a group counts as large."""
     signed = stage(source.mapInPandas(signer(bands, rows, words, weight), "doc_id long, text_hash long, d1 long, d2 long, n double, bands array<long>"), "signed")
-    nodes = signed.where("d1 is not null").groupBy(F.col("d1").alias("tid")).agg(F.min("text_hash").alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands"))
+    nodes = signed.where("d1 is not null").groupBy(F.col("d1").alias("tid")).agg(F.min(F.struct("text_hash", "doc_id")).alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands"))
     nodes = stage(nodes, "nodes")  # equal cells have equal bands
     buckets = nodes.select("tid", "n", F.explode("bands").alias("key")).withColumn("o", F.xxhash64("key", "tid"))
     led = buckets.groupBy("key").agg(F.count(F.lit(1)).alias("c"), F.min_by(F.struct("tid", "n"), "o").alias("l1"), F.max_by(F.struct("tid", "n"), "o").alias("l2")).where("c > 1").drop("c")
@@ -257,7 +257,13 @@ def classes(source: DataFrame, similarity: float = SIMILARITY, bands: int = BAND
 
     # Only documents that share a bucket with others are shingled again, to be checked.
     wanted = stage(nodes.join(members.select("tid").distinct(), "tid", "left_semi").select("tid", "rep", "n"), "wanted")
-    texts = source.join(wanted.select("rep").distinct(), F.col("text_hash") == F.col("rep"), "left_semi").dropDuplicates(["text_hash"]).select("text")
+    one = wanted.select(F.col("rep.text_hash").alias("__h"), F.col("rep.doc_id").alias("__i"))
+    mine = (F.col("text_hash") == F.col("__h")) & F.col("doc_id").eqNullSafe(F.col("__i"))
+    texts = source.join(one, mine, "left_semi").select("text_hash", "text")
+    # Only where rows repeat, id included, are their texts told apart; otherwise none moves.
+    if not signed.join(one, mine, "left_semi").groupBy("text_hash").count().where("count > 1").isEmpty():
+        texts = texts.dropDuplicates(["text_hash"])
+    texts = texts.select("text")
     lists = texts.mapInPandas(cell_lists(words, weight), "tid long, cells array<long>").join(wanted.drop("rep"), "tid")
     lists = stage(lists, "cells")
     links = stage(checked(first, lists, similarity, weight), "links")
