@@ -61,10 +61,29 @@ def sweep(spark: SparkSession) -> None:
     remove(spark, staged_root(spark))
 
 
+#: A setting of the session, not of the cluster: exchanged files go as soon as the query that made them ends.
+RELEASE = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def write_released(df: DataFrame, path: str) -> None:
+    """Write df as Parquet; what it exchanged goes with the end of the write instead of at some later collection of
+    the driver's garbage. The session's own choice is back afterwards."""
+    conf = df.sparkSession.conf
+    was = conf.get(RELEASE, None)
+    conf.set(RELEASE, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        if was is None:
+            conf.unset(RELEASE)
+        else:
+            conf.set(RELEASE, was)
+
+
 def stage(df: DataFrame, name: str) -> DataFrame:
     """df written as Parquet in the shared folder and read back; cuts lineage and survives lost executors."""
     path = fresh_path(df.sparkSession, name)
-    df.write.parquet(path)
+    write_released(df, path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out.staged_at = path
     return out
