@@ -246,9 +246,12 @@ def classes(source: DataFrame, similarity: float = SIMILARITY, bands: int = BAND
     signed = stage(source.mapInPandas(signer(bands, rows, words, weight), "doc_id long, text_hash long, d1 long, d2 long, n double, bands array<long>"), "signed")
     nodes = signed.where("d1 is not null").groupBy(F.col("d1").alias("tid")).agg(F.min(F.struct("text_hash", "doc_id")).alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands"))
     nodes = stage(nodes, "nodes")  # equal cells have equal bands
-    buckets = nodes.select("tid", "n", F.explode("bands").alias("key")).withColumn("o", F.xxhash64("key", "tid"))
-    led = buckets.groupBy("key").agg(F.count(F.lit(1)).alias("c"), F.min_by(F.struct("tid", "n"), "o").alias("l1"), F.max_by(F.struct("tid", "n"), "o").alias("l2")).where("c > 1").drop("c")
-    members = stage(buckets.drop("o").join(led, "key"), "members")
+    buckets = nodes.select("tid", "n", F.explode("bands").alias("key"))
+    # Most keys are one node's: they are counted bare, and only rows of the others are looked at for leaders.
+    met = stage(buckets.groupBy("key").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("key"), "met")
+    shared = stage(buckets.join(met, "key", "left_semi").withColumn("o", F.xxhash64("key", "tid")), "shared")
+    led = shared.groupBy("key").agg(F.min_by(F.struct("tid", "n"), "o").alias("l1"), F.max_by(F.struct("tid", "n"), "o").alias("l2"))
+    members = stage(shared.drop("o").join(led, "key"), "members")
 
     like = F.least("n", "m") >= similarity * F.greatest("n", "m") - 1e-9
     pair = lambda df: df.where((F.col("tid") != F.col("other")) & like).select(F.least("tid", "other").alias("a"), F.greatest("tid", "other").alias("b"))
