@@ -191,7 +191,7 @@ def cell_lists(words: int, weight: str | list[float]):
         shingle = Shingler(words)
         for b in batches:
             found = [cells(shingle(t), weight) for t in b["text"]]
-            yield pd.DataFrame({"tid": [digest(c)[0] for c in found], "cells": [c.view(np.int64) for c in found]})
+            yield pd.DataFrame({"tid": [digest(c)[0] for c in found], "cells": [c.view(np.int64) for c in found], "n": [float(weights(c, weight).sum()) for c in found]})
 
     return run
 
@@ -267,7 +267,7 @@ def classes(source: DataFrame, similarity: float = SIMILARITY, bands: int = BAND
     if not signed.join(one, mine, "left_semi").groupBy("text_hash").count().where("count > 1").isEmpty():
         texts = texts.dropDuplicates(["text_hash"])
     texts = texts.select("text")
-    lists = texts.mapInPandas(cell_lists(words, weight), "tid long, cells array<long>").join(wanted.drop("rep"), "tid")
+    lists = texts.mapInPandas(cell_lists(words, weight), "tid long, cells array<long>, n double")
     lists = stage(lists, "cells")
     links = stage(checked(first, lists, similarity, weight), "links")
 
