@@ -229,6 +229,12 @@ def checked(pairs: DataFrame, lists: DataFrame, similarity: float, weight: str |
     return both.where(F.col("common") >= similarity * (F.col("na") + F.col("nb") - F.col("common")) - 1e-9).select("a", "b")
 
 
+def among(lists: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The lists of nodes that are in a pair."""
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    return lists.join(ids, lists.tid == ids.node, "left_semi")
+
+
 def labelled(members: DataFrame, label: DataFrame) -> DataFrame:
     """Members with the label of their component; a node without links is its own."""
     return members.join(label, members.tid == label.node, "left").drop("node").withColumn("label", F.coalesce("label", "tid"))
@@ -287,7 +293,7 @@ def classes(source: DataFrame, similarity: float = SIMILARITY, bands: int = BAND
     overlap = total(F.zip_with("spread", "ospread", lambda a, b: F.least(a, b)))
     may = (F.col("label") != F.col("olabel")) & like & (overlap >= similarity * (F.col("n") + F.col("m") - overlap) - 1e-9)
     central_pairs = stage(pair(towards.where(may)).distinct().join(first, ["a", "b"], "left_anti"), "central")
-    links = stage(links.union(checked(central_pairs, lists, similarity, weight)), "links2")
+    links = stage(links.union(checked(central_pairs, among(lists, central_pairs), similarity, weight)), "links2")
 
     bounded = unsettled(labelled(bounded.drop("label", "o"), components(links)))
     bounded = stage(bounded, "still")
@@ -298,8 +304,8 @@ def classes(source: DataFrame, similarity: float = SIMILARITY, bands: int = BAND
     others = bounded.where("label <> most").join(heavy, "key").select("key", F.col("tid").alias("other"), F.col("n").alias("m"), F.col("label").alias("olabel"), F.col("spread").alias("ospread"), size.alias("osize"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1)).alias("salt"))
     others = others.withColumn("size", F.explode(F.array(F.col("osize") - 1, F.col("osize"), F.col("osize") + 1))).drop("osize")
     dealt = bounded.join(heavy, "key").withColumn("salt", F.pmod(F.xxhash64("tid"), F.col("salts"))).withColumn("size", size)
-    second = pair(dealt.join(others, ["key", "salt", "size"]).where(may)).distinct().join(first.union(central_pairs), ["a", "b"], "left_anti")
-    links = stage(links.union(checked(second, lists, similarity, weight)), "alllinks")
+    second = stage(pair(dealt.join(others, ["key", "salt", "size"]).where(may)).distinct().join(first.union(central_pairs), ["a", "b"], "left_anti"), "second")
+    links = stage(links.union(checked(second, among(lists, second), similarity, weight)), "alllinks")
 
     label = components(links)
     classed = stage(nodes.select("tid").join(label, nodes.tid == label.node, "left").select("tid", F.coalesce("label", "tid").alias("label")), "classed")
