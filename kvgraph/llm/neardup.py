@@ -40,6 +40,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.semijoin import HASHES, filtered
 from .common import components, stage
 
 BANDS, ROWS, WORDS, SIMILARITY, SPREAD, MEETING = 25, 5, 5, 0.8, 128, 128
@@ -268,7 +269,8 @@ def classes(source: DataFrame, similarity: float = SIMILARITY, bands: int = BAND
     wanted = stage(nodes.join(members.select("tid").distinct(), "tid", "left_semi").select("tid", "rep", "n"), "wanted")
     one = wanted.select(F.col("rep.text_hash").alias("__h"), F.col("rep.doc_id").alias("__i"))
     mine = (F.col("text_hash") == F.col("__h")) & F.col("doc_id").eqNullSafe(F.col("__i"))
-    texts = source.join(one, mine, "left_semi").select("text_hash", "text")
+    # A Bloom filter of the wanted hashes goes first, so texts that aren't wanted don't move; the exact join follows.
+    texts = filtered(source, one.select(F.col("__h").alias("__m0")), "text_hash", HASHES).join(one, mine, "left_semi").select("text_hash", "text")
     # Only where rows repeat, id included, are their texts told apart; otherwise none moves.
     if not signed.join(one, mine, "left_semi").groupBy("text_hash").count().where("count > 1").isEmpty():
         texts = texts.dropDuplicates(["text_hash"])
