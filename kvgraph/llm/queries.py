@@ -7,6 +7,7 @@ import os
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..store import fresh_path
 from . import ann, chat, exactdup, langid, mixing, neardup, pieces, quality, sharding, warc
 
 #: Where the public tokenizers' package lies if it isn't on the path.
@@ -42,8 +43,12 @@ def op3_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = sharding.shard_rows(table(spark, sf_dir, "documents"), shards=8)
-    return done.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+    docs, path = table(spark, sf_dir, "documents"), fresh_path(spark, "shards")
+    sharding.write_shards(docs, path, shards=8)
+    done = sharding.read_shards(spark, path, docs.schema["doc_id"].dataType.simpleString())
+    size = (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long").alias("size")
+    crc = F.coalesce(F.crc32("text"), F.lit(0)).cast("long").alias("text_crc32")
+    return done.select("doc_id", size, crc, F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

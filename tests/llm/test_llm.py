@@ -13,6 +13,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from kvgraph import store
 from kvgraph.llm import ann, chat, exactdup, langid, mixing, neardup, pieces, quality, queries, sharding, warc
 
 BIG = "/root/testdata/sf0.01"
@@ -278,6 +279,25 @@ def test_sharding_odd_rows(spark):
     assert sharding.shard_rows(odd_documents(spark).limit(0)).count() == 0
 
 
+def test_shards_hold_the_texts(spark):
+    """Each shard's folder has its rows whole, in order of their slots, repeated and null ones among them."""
+    docs = odd_documents(spark).unionByName(spark.range(9000).select(F.lit(7).cast("long").alias("doc_id"), F.lit("hot row").alias("text")), allowMissingColumns=True)
+    path = store.fresh_path(spark, "shards")
+    sharding.write_shards(docs, path, 5)
+    rows = sharding.read_shards(spark, path).collect()
+    assert Counter((r.doc_id, r.text) for r in rows) == Counter((r.doc_id, r.text) for r in docs.collect())
+    placed = {(r.shard, r.slot): (r.doc_id, r.text) for r in rows}
+    assert placed == {(r.shard, r.slot): (r.doc_id, r.text) for r in sharding.shard_rows(docs, 5).collect()} and len(placed) == len(rows)
+    for s in range(5):
+        one = spark.read.parquet(f"{path}/shard={s}")
+        assert sorted(r.slot for r in one.collect()) == list(range(one.count()))
+        stretches = one.groupBy(F.input_file_name()).agg(F.min("slot").alias("a"), F.max("slot").alias("b"), F.count(F.lit(1)).alias("n")).collect()
+        assert all(r.b - r.a + 1 == r.n for r in stretches)
+    none = store.fresh_path(spark, "shards")
+    sharding.write_shards(docs.limit(0), none, 5)
+    assert sharding.read_shards(spark, none).count() == 0
+
+
 # 5 quality
 def test_quality_agrees_with_labels(spark):
     d = "/root/testdata/sf0.1"
