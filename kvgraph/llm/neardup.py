@@ -32,6 +32,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -45,21 +46,34 @@ from .common import components, stage
 
 BANDS, ROWS, WORDS, SIMILARITY, SPREAD, MEETING = 25, 5, 5, 0.8, 128, 128
 M = np.uint64
+STEP, FACTORS, SHIFTS = M(0x9E3779B97F4A7C15), (M(0xBF58476D1CE4E5B9), M(0x94D049BB133111EB)), (M(30), M(27), M(31))
 
 
 def scramble(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (splitmix64); the multipliers and shifts are fixed values."""
-    x = (x + M(0x9E3779B97F4A7C15)).astype(M)
-    x = (x ^ (x >> M(30))) * M(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> M(27))) * M(0x94D049BB133111EB)
-    return x ^ (x >> M(31))
+    x = np.add(x, STEP, dtype=M)
+    y = x >> SHIFTS[0]
+    x ^= y
+    x *= FACTORS[0]
+    x ^= np.right_shift(x, SHIFTS[1], out=y)
+    x *= FACTORS[1]
+    x ^= np.right_shift(x, SHIFTS[2], out=y)
+    return x
+
+
+class Words(dict):
+    """Hashes of words, made when first asked for."""
+
+    def __missing__(self, word: str) -> int:
+        self[word] = found = xxhash.xxh64_intdigest(word.encode("utf-8", "surrogatepass"))
+        return found
 
 
 class Shingler:
     """Hashes of word runs; word hashes are remembered, up to a bound."""
 
     def __init__(self, words: int = WORDS, remember: int = 500_000):
-        self.words, self.remember, self.known = words, remember, {}
+        self.words, self.remember, self.known = words, remember, Words()
 
     def __call__(self, text: str | None) -> np.ndarray:
         found = (text or "").lower().split()
@@ -68,9 +82,6 @@ class Shingler:
         known = self.known
         if len(known) > self.remember:
             known.clear()
-        for w in set(found):
-            if w not in known:
-                known[w] = xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"))
         h = np.fromiter(map(known.__getitem__, found), M, len(found))
         n = max(1, len(h) - self.words + 1)
         out = np.full(n, len(h) if n == 1 else self.words, M)
@@ -84,6 +95,11 @@ LEVELS = 256
 
 def levels(weight: str | list[float]) -> np.ndarray:
     """What a shingle's n-th occurrence adds to its weight, for n = 1, 2, ..., 255 (and all beyond, as 255); at most 1."""
+    return _levels(weight if isinstance(weight, str) else tuple(weight))
+
+
+@lru_cache(maxsize=64)
+def _levels(weight: str | tuple[float, ...]) -> np.ndarray:
     n = np.arange(1, LEVELS, dtype=np.float64)
     if isinstance(weight, str):
         added = {"set": (n == 1) * 1.0, "count": np.ones(LEVELS - 1), "log": np.concatenate([[1.0], np.log(n[1:] / n[:-1])])}[weight]
@@ -91,7 +107,9 @@ def levels(weight: str | list[float]) -> np.ndarray:
         added = np.concatenate([np.asarray(weight, np.float64), np.full(LEVELS - 1, weight[-1])])[: LEVELS - 1]
     if not ((added >= 0) & (added <= 1)).all() or added[0] <= 0:
         raise ValueError("an occurrence adds a weight from 0 to 1, the first one more than 0")
-    return np.concatenate([[0.0], added])
+    out = np.concatenate([[0.0], added])
+    out.flags.writeable = False
+    return out
 
 
 def cells(shingles: np.ndarray, weight: str | list[float] = "set") -> np.ndarray:
@@ -120,11 +138,20 @@ def regions(elements: np.ndarray, weight: np.ndarray) -> tuple[np.ndarray, np.nd
     return cell, np.minimum(1.0, np.repeat(weight, whole) - nth)
 
 
-def gaps(cell: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The j-th dart of each cell: its hash, its distance in rank from the one before, and its height from 0 to 1."""
+def even(x: np.ndarray) -> np.ndarray:
+    """Numbers from 0 to 1 by hash."""
+    return ((scramble(x) >> M(11)).astype(np.float64) + 1.0) / 9007199254740993.0
+
+
+def gaps(cell: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The j-th dart of each cell: its hash, and its distance in rank from the one before."""
     h = scramble(cell ^ scramble(j.astype(M)))
-    even = lambda x: ((scramble(x) >> M(11)).astype(np.float64) + 1.0) / 9007199254740993.0
-    return h, -np.log(even(h)), even(h ^ M(0x2545F4914F6CDD1D))
+    return h, -np.log(even(h))
+
+
+def height(h: np.ndarray) -> np.ndarray:
+    """The height of a dart, from 0 to 1."""
+    return even(h ^ M(0x2545F4914F6CDD1D))
 
 
 def signature(cell: np.ndarray, k: int, weight: np.ndarray | None = None) -> np.ndarray:
@@ -132,18 +159,21 @@ def signature(cell: np.ndarray, k: int, weight: np.ndarray | None = None) -> np.
     most = np.ones(len(cell)) if weight is None else weight
     limit = (k * math.log(k) + 2 * k) / most.sum()
     while True:
-        h, rank, height = gaps(cell, np.ones(1))
+        h, rank = gaps(cell, np.ones(1))
         near = rank <= limit
-        hit = near & (height <= most)
-        darts, ranks, live, top, last, j = [h[hit]], [rank[hit]], cell[near], most[near], rank[near], 2
+        live, top, last, j = cell[near], most[near], rank[near], 2
+        hit = height(h[near]) <= top
+        darts, ranks = [h[near][hit]], [last[hit]]
         while len(live):
             width = int(limit * 1.1) + 3
-            h, gap, height = gaps(live[:, None], np.arange(j, j + width)[None, :])
-            rank = np.cumsum(np.concatenate([last[:, None], gap], axis=1), axis=1)[:, 1:]
+            h, gap = gaps(live[:, None], np.arange(j, j + width)[None, :])
+            gap[:, 0] = last + gap[:, 0]
+            rank = np.cumsum(gap, axis=1)
             near = rank <= limit
-            hit = near & (height <= top[:, None])
-            darts.append(h[hit])
-            ranks.append(rank[hit])
+            thrown = h[near]  # heights of darts that count only
+            hit = height(thrown) <= np.repeat(top, near.sum(axis=1))
+            darts.append(thrown[hit])
+            ranks.append(rank[near][hit])
             go = near[:, -1]
             live, top, last, j = live[go], top[go], rank[go, -1], j + width
         h, rank = np.concatenate(darts), np.concatenate(ranks)

@@ -208,6 +208,18 @@ def test_signatures_estimate_similarity(weight):
     assert abs((sa == sb).mean() - true) < 0.05
 
 
+def test_signatures_stay_and_heights_are_drawn_for_near_darts_only(monkeypatch):
+    """The digest is of the signatures before darts beyond the limit were left without a height."""
+    drawn, real = [], neardup.height
+    monkeypatch.setattr(neardup, "height", lambda h: drawn.append(h.size) or real(h))
+    out = hashlib.sha256()
+    for n in (1, 2, 40, 3000):
+        c = neardup.cells(np.arange(n, dtype=np.uint64) * np.uint64(977) // np.uint64(1500), "log")
+        out.update(c.tobytes() + neardup.signature(c, 125, neardup.weights(c, "log")).tobytes() + neardup.signature(c, 125).tobytes())
+    assert out.hexdigest()[:16] == "b1e49854d86a7ff9"
+    assert sum(drawn) < 1.5 * 8 * (125 * math.log(125) + 250)
+
+
 # 3 chat
 texts = st.lists(st.sampled_from([*"ab\\[]/<>sSYINTROLEX \n", "[INST]", "</s>", "é"]), max_size=40).map("".join)
 
